@@ -147,14 +147,13 @@ def pair_encoder(path: str) -> PairIndexEncoder:
 class TextCoder:
     """Whole texts to ids through the distinct pieces; the pieces' cache is bounded."""
 
-    def __init__(self, path: str, max_chars: int = 6_000_000):
+    def __init__(self, path: str, max_chars: int = 2_500_000):
         self.encoder = pair_encoder(path)
         self.max_chars = max_chars
         self.reset()
 
     def reset(self) -> None:
         self.index, self.chars = _Index(), 0
-        self.ids: list[list[int]] = []
 
     def numbers(self, texts: list[str]) -> list[np.ndarray]:
         number, split = self.index.__getitem__, self.encoder.splitter.split_any
@@ -165,7 +164,6 @@ class TextCoder:
         new, self.index.pending = self.index.pending, []
         made = self.encoder.encode(["" if isinstance(p, int) else p for p in new])
         made = [[p] if isinstance(p, int) else x for p, x in zip(new, made)]
-        self.ids += made
         self.chars += sum(1 if isinstance(p, int) else len(p) for p in new)
         return made
 
@@ -173,7 +171,7 @@ class TextCoder:
 CODES = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
-def encode_documents(df: DataFrame, tokenizer: str, id_column: str = "doc_id", text_column: str = "text", keep_ids: bool = False, batch_chars: int = 24_000_000) -> DataFrame:
+def encode_documents(df: DataFrame, tokenizer: str, id_column: str = "doc_id", text_column: str = "text", keep_ids: bool = False, batch_chars: int = 16_000_000) -> DataFrame:
     """Per document the count of ids and digests of ids and decoded text; `keep_ids` adds ids and text."""
     docs = df.select(F.col(id_column).cast("long").alias("doc_id"), text_or_empty(text_column).alias("text"))
     schema = CODES + (", ids array<int>, decoded string" if keep_ids else "")
@@ -182,27 +180,32 @@ def encode_documents(df: DataFrame, tokenizer: str, id_column: str = "doc_id", t
         coder = TextCoder(tokenizer)
         shown: list[str] = []  # ids of each piece as text
         decoded: list[str] = []
+        n_ids: list[int] = []
+        kept: list[list[int]] = []
         held: list[tuple] = []
         chars = 0
 
         def flush():
-            nonlocal shown, decoded, held, chars
+            nonlocal shown, decoded, n_ids, kept, held, chars
             for ids in coder.learn():
                 shown.append(" ".join(map(str, ids)))
                 decoded.append(coder.encoder.decode(ids))
-            sizes = np.fromiter(map(len, coder.ids), np.int64, len(coder.ids))
+                n_ids.append(len(ids))
+                if keep_ids:
+                    kept.append(ids)
+            sizes = np.array(n_ids, np.int64)
             rows = []
             for doc, pieces in held:
                 own = pieces[sizes[pieces] > 0].tolist()
                 a = hashlib.sha256(" ".join(map(shown.__getitem__, own)).encode()).hexdigest()
                 text = " ".join(map(decoded.__getitem__, own))
                 row = (doc, int(sizes[own].sum()), a, hashlib.sha256(text.encode()).hexdigest())
-                rows.append(row + (([i for p in own for i in coder.ids[p]], text) if keep_ids else ()))
+                rows.append(row + (([i for p in own for i in kept[p]], text) if keep_ids else ()))
             made = pd.DataFrame(rows, columns=[f.split()[0] for f in schema.split(", ")]).astype({"doc_id": "Int64"})
             held, chars = [], 0
             if coder.chars > coder.max_chars:
                 coder.reset()
-                shown, decoded = [], []
+                shown, decoded, n_ids, kept = [], [], [], []
             return made
 
         for frame in frames:

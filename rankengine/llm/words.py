@@ -107,7 +107,7 @@ class PieceEncoder:
     The cache is bounded: beyond `max_chars` characters of distinct pieces it starts anew.
     """
 
-    def __init__(self, path: str, max_chars: int = 8_000_000):
+    def __init__(self, path: str, max_chars: int = 3_000_000):
         from tokenizers import Tokenizer
 
         self.splitter = Splitter(path)
@@ -135,13 +135,18 @@ class PieceEncoder:
 
     def _learn(self) -> None:
         new, first = self.index.pending, len(self.index) - len(self.index.pending)
-        for at in range(0, len(new), 4096):
-            part = new[at : at + 4096]
-            ids = [e.ids for e in self.library.encode_batch_fast(part, add_special_tokens=False)]
-            counts = np.fromiter(map(len, ids), np.int64, len(ids))
-            total = int(counts.sum())
+        for at in range(0, len(new), 16_384):
+            part = new[at : at + 16_384]
+            # As words of pre-tokenized sequences many pieces share one result object.
+            made = self.library.encode_batch_fast([part[k : k + 1024] for k in range(0, len(part), 1024)], is_pretokenized=True, add_special_tokens=False)
+            counts = np.zeros(len(part), np.int64)
+            for k, e in enumerate(made):
+                own = np.array([-1 if w is None else w for w in e.word_ids], np.int64)
+                counts[1024 * k : 1024 * k + 1024] = np.bincount(own, minlength=min(1024, len(part) - 1024 * k))
+            ids = [i for e in made for i in e.ids]
+            total = len(ids)
             self.pool = self._room(self.pool, self.used + total)
-            self.pool[self.used : self.used + total] = np.fromiter((i for x in ids for i in x), np.int32, total)
+            self.pool[self.used : self.used + total] = ids
             a, b = first + at, first + at + len(part)
             self.start, self.count = self._room(self.start, b), self._room(self.count, b)
             self.count[a:b] = counts
