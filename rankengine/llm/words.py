@@ -137,13 +137,19 @@ class PieceEncoder:
         new, first = self.index.pending, len(self.index) - len(self.index.pending)
         for at in range(0, len(new), 16_384):
             part = new[at : at + 16_384]
-            # As words of pre-tokenized sequences many pieces share one result object.
-            made = self.library.encode_batch_fast([part[k : k + 1024] for k in range(0, len(part), 1024)], is_pretokenized=True, add_special_tokens=False)
-            counts = np.zeros(len(part), np.int64)
-            for k, e in enumerate(made):
-                own = np.array([-1 if w is None else w for w in e.word_ids], np.int64)
-                counts[1024 * k : 1024 * k + 1024] = np.bincount(own, minlength=min(1024, len(part) - 1024 * k))
-            ids = [i for e in made for i in e.ids]
+            # As words of pre-tokenized sequences many pieces share one result object; an added token belongs to no word.
+            groups = [part[k : k + 1024] for k in range(0, len(part), 1024)]
+            counts, ids = [], []
+            for group, made in zip(groups, self.library.encode_batch_fast(groups, is_pretokenized=True, add_special_tokens=False)):
+                of = made.word_ids
+                if None in of:
+                    single = [e.ids for e in self.library.encode_batch_fast(group, add_special_tokens=False)]
+                    counts.append(np.fromiter(map(len, single), np.int64, len(single)))
+                    ids += [i for x in single for i in x]
+                else:
+                    counts.append(np.bincount(np.array(of, np.int64), minlength=len(group)))
+                    ids += made.ids
+            counts = np.concatenate(counts)
             total = len(ids)
             self.pool = self._room(self.pool, self.used + total)
             self.pool[self.used : self.used + total] = ids
