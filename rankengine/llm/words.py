@@ -101,86 +101,172 @@ class _Index(dict):
         return number
 
 
+_LETTER, _NUMBER, _OTHER, _SPACE, _BLANK, _BREAK = range(1, 7)
+_MULTIPLIER = np.uint64(0xD6E8FEB86659FD93)
+
+
+def _random_values(n: int) -> np.ndarray:
+    """Fixed odd 64-bit values, the same in every process."""
+    x = (np.arange(n, dtype=np.uint64) + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15)
+    for shift, factor in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+        x = (x ^ (x >> np.uint64(shift))) * np.uint64(factor)
+    return (x ^ (x >> np.uint64(31))) | np.uint64(1)
+
+
+class ArraySplitter:
+    """Finds the pieces of many safe texts at once, as positions and 64-bit fingerprints in arrays.
+
+    A fingerprint is a polynomial over the characters, got from prefix sums; two of a worker's
+    distinct pieces (a million at most) share one with a chance of 1 in 10^7.
+    """
+
+    def __init__(self, splitter: Splitter):
+        self.attach = not splitter.lower  # a space joins the piece after it, and blanks are pieces
+        kinds = np.zeros(0x2100, np.uint8)
+        for c in map(chr, range(len(kinds))):
+            kind = unicodedata.category(c)[0]
+            kinds[ord(c)] = _SPACE if c == " " else _BLANK if c in "\t\n\r" else {"L": _LETTER, "N": _NUMBER}.get(kind, _OTHER)
+        kinds[0] = _BREAK
+        self.kinds, self.values = kinds, _random_values(len(kinds))
+        self._powers(1 << 16)
+
+    def _powers(self, n: int) -> None:
+        inverse = np.uint64(pow(int(_MULTIPLIER), -1, 1 << 64))
+        with np.errstate(over="ignore"):
+            self.power = np.concatenate(([np.uint64(1)], np.cumprod(np.full(n, _MULTIPLIER))))
+            self.inverse = np.concatenate(([np.uint64(1)], np.cumprod(np.full(n, inverse))))
+
+    def split(self, joined: str) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(starts, ends, fingerprints) in a string of texts with a zero character before and after each."""
+        codes = np.frombuffer(joined.encode("utf-16-le"), "<u2")
+        n = len(codes)
+        if n >= len(self.power):
+            self._powers(n)
+        kind = self.kinds[codes]
+        blank = (kind == _SPACE) | (kind == _BLANK)
+        start = np.ones(n, bool)
+        start[1:] = kind[1:] != kind[:-1]
+        if self.attach:
+            text = kind <= _OTHER
+            start[1:] &= ~((kind[:-1] == _SPACE) & text[1:])  # the space before is the start
+            inner = blank[1:] & blank[:-1]
+            start[1:][inner] = False
+            last = np.zeros(n, bool)
+            last[:-1] = blank[:-1] & text[1:]
+            start |= last
+        else:
+            start |= kind == _NUMBER
+        for at in np.nonzero((codes == 39) & start)[0].tolist():
+            two, one = joined[at + 1 : at + 3], joined[at + 1 : at + 2]
+            size = 2 if one and one in "stmd" else 3 if two in ("re", "ve", "ll") else 0
+            if size:
+                start[at + 1 : at + size] = False
+                if kind[at + size] == _LETTER:
+                    start[at + size] = True
+        starts = np.nonzero(start)[0]
+        ends = np.append(starts[1:], n)
+        keep = kind[starts] != _BREAK
+        if not self.attach:
+            keep &= ~blank[starts]
+        starts, ends = starts[keep], ends[keep]
+        sums = np.empty(n + 1, np.uint64)
+        sums[0] = 0
+        np.cumsum(self.values[codes] * self.power[:n], out=sums[1:])
+        return starts, ends, (sums[ends] - sums[starts]) * self.inverse[starts]
+
+
 class PieceEncoder:
     """Encodes texts with the tokenizers library, each distinct piece once.
 
-    The cache is bounded: beyond `max_chars` characters of distinct pieces it starts anew.
+    The cache is bounded: beyond `max_pieces` distinct pieces it starts anew.
     """
 
-    def __init__(self, path: str, max_chars: int = 3_000_000):
+    def __init__(self, path: str, max_pieces: int = 1_000_000):
         from tokenizers import Tokenizer
 
         self.splitter = Splitter(path)
+        self.arrays = ArraySplitter(self.splitter) if self.splitter.known else None
         self.library = Tokenizer.from_file(path)
         self.library.no_truncation()
         self.library.no_padding()
-        self.max_chars = max_chars
+        self.max_pieces = max_pieces
         self._reset()
 
     def _reset(self) -> None:
-        self.index = _Index()
-        self.chars = 0
+        self.known = np.empty(0, np.uint64)  # fingerprints in ascending order, and what number each has
+        self.number = np.empty(0, np.int64)
         self.pool = np.empty(1 << 16, np.int32)
         self.used = 0
-        self.start = np.empty(1 << 14, np.int64)
-        self.count = np.empty(1 << 14, np.int64)
-
-    @staticmethod
-    def _room(array: np.ndarray, size: int) -> np.ndarray:
-        if size <= len(array):
-            return array
-        grown = np.empty(max(size, 2 * len(array)), array.dtype)
-        grown[: len(array)] = array
-        return grown
-
-    def _learn(self) -> None:
-        new, first = self.index.pending, len(self.index) - len(self.index.pending)
+        self.start = np.empty(0, np.int64)
+        self.count = np.empty(0, np.int64)
+
+    def _learn(self, new: list[str]) -> None:
         for at in range(0, len(new), 16_384):
             part = new[at : at + 16_384]
-            # As words of pre-tokenized sequences many pieces share one result object; an added token belongs to no word.
+            # As words of pre-tokenized sequences many pieces share one result object.
             groups = [part[k : k + 1024] for k in range(0, len(part), 1024)]
-            counts, ids = [], []
-            for group, made in zip(groups, self.library.encode_batch_fast(groups, is_pretokenized=True, add_special_tokens=False)):
-                of = made.word_ids
-                if None in of:
-                    single = [e.ids for e in self.library.encode_batch_fast(group, add_special_tokens=False)]
-                    counts.append(np.fromiter(map(len, single), np.int64, len(single)))
-                    ids += [i for x in single for i in x]
-                else:
-                    counts.append(np.bincount(np.array(of, np.int64), minlength=len(group)))
-                    ids += made.ids
-            counts = np.concatenate(counts)
-            total = len(ids)
-            self.pool = self._room(self.pool, self.used + total)
-            self.pool[self.used : self.used + total] = ids
-            a, b = first + at, first + at + len(part)
-            self.start, self.count = self._room(self.start, b), self._room(self.count, b)
-            self.count[a:b] = counts
-            self.start[a:b] = self.used + np.cumsum(counts) - counts
-            self.used += total
-            self.chars += sum(map(len, part))
-        self.index.pending = []
-
-    def encode(self, texts: list[str], end: int | None = None) -> tuple[np.ndarray, np.ndarray]:
-        """All ids one after another, and the number of ids of each text; `end` closes each text."""
-        if self.chars > self.max_chars:
+            made = self.library.encode_batch(groups, is_pretokenized=True, add_special_tokens=False)
+            counts = np.concatenate([np.bincount(np.array(e.word_ids, np.int64), minlength=len(g)) for g, e in zip(groups, made)])
+            ids = np.concatenate([np.array(e.ids, np.int32) for e in made])
+            if self.used + len(ids) > len(self.pool):
+                self.pool = np.concatenate((self.pool[: self.used], np.empty(len(ids) + self.used, np.int32)))
+            self.pool[self.used : self.used + len(ids)] = ids
+            self.start = np.concatenate((self.start, self.used + np.cumsum(counts) - counts))
+            self.count = np.concatenate((self.count, counts))
+            self.used += len(ids)
+
+    def _numbers(self, joined: str, starts: np.ndarray, ends: np.ndarray, prints: np.ndarray) -> np.ndarray:
+        order = np.argsort(prints)
+        ordered = prints[order]
+        head = np.empty(len(ordered), bool)
+        head[:1], head[1:] = True, ordered[1:] != ordered[:-1]
+        distinct = ordered[head]
+        at = np.searchsorted(self.known, distinct)
+        found = at < len(self.known)
+        found[found] = self.known[at[found]] == distinct[found]
+        numbers = np.empty(len(distinct), np.int64)
+        numbers[found] = self.number[at[found]]
+        fresh = np.nonzero(~found)[0]
+        if len(fresh):
+            first = order[np.nonzero(head)[0][fresh]]
+            numbers[fresh] = len(self.count) + np.arange(len(fresh))
+            self.known = np.insert(self.known, at[fresh], distinct[fresh])
+            self.number = np.insert(self.number, at[fresh], numbers[fresh])
+            self._learn([joined[a:b] for a, b in zip(starts[first].tolist(), ends[first].tolist())])
+        out = np.empty(len(prints), np.int64)
+        out[order] = numbers[np.cumsum(head) - 1]
+        return out
+
+    def _safe(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        if len(self.known) > self.max_pieces:
             self._reset()
-        number, split = self.index.__getitem__, self.splitter.split
-        parts, n_pieces = [], np.zeros(len(texts), np.int64)
-        for k, text in enumerate(texts):
-            pieces = split(text)
-            n_pieces[k] = len(pieces)
-            parts.append(np.fromiter(map(number, pieces), np.int64, len(pieces)))
-        if self.index.pending:
-            self._learn()
-        pieces = np.concatenate(parts) if parts else np.empty(0, np.int64)
+        joined = "\0" + "\0".join(texts) + "\0"
+        if self.splitter.lower:
+            joined = joined.lower()
+        starts, ends, prints = self.arrays.split(joined)
+        borders = np.cumsum([0, *(len(t) + 1 for t in texts)])
+        at = np.searchsorted(starts, borders)
+        pieces = self._numbers(joined, starts, ends, prints) if len(starts) else np.empty(0, np.int64)
         counts = self.count[pieces]
-        ends = np.concatenate(([0], np.cumsum(counts)))
-        at = np.concatenate(([0], np.cumsum(n_pieces)))
-        n_tokens = ends[at[1:]] - ends[at[:-1]]
-        ids = self.pool[np.repeat(self.start[pieces] - ends[:-1], counts) + np.arange(ends[-1])]
+        before = np.concatenate(([0], np.cumsum(counts)))
+        ids = self.pool[np.repeat(self.start[pieces] - before[:-1], counts) + np.arange(before[-1])]
+        return ids, before[at[1:]] - before[at[:-1]]
+
+    def encode(self, texts: list[str], end: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """All ids one after another, and the number of ids of each text; `end` closes each text.
+
+        Texts that aren't safe to split here go to the library whole.
+        """
+        safe = [self.splitter.safe(t) for t in texts]
+        ids, n_safe = self._safe([t for t, ok in zip(texts, safe) if ok])
+        n_tokens = n_safe
+        if not all(safe):
+            own = iter(np.split(ids, np.cumsum(n_safe)[:-1]))
+            parts = [next(own) if ok else np.array(self.library.encode(t, add_special_tokens=False).ids, np.int32) for t, ok in zip(texts, safe)]
+            n_tokens = np.fromiter(map(len, parts), np.int64, len(parts))
+            ids = np.concatenate(parts)
         if end is not None:
-            ids = np.insert(ids, ends[at[1:]], end)
+            ids = np.insert(ids, np.cumsum(n_tokens), end)
             n_tokens = n_tokens + 1
         return ids, n_tokens
 
@@ -191,7 +277,7 @@ def piece_encoder(path: str) -> PieceEncoder:
     return PieceEncoder(path)
 
 
-def chunks(texts: list[str], chars: int = 1_000_000):
+def chunks(texts: list[str], chars: int = 500_000):
     """Slices of the list with about so many characters, one text at least."""
     at = size = 0
     for k, t in enumerate(texts):
