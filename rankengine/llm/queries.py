@@ -25,6 +25,12 @@ def op2_pair_index_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_documents(table(spark, sf_dir, "documents"), _tokenizer("word_bpe_49k.json"))
 
 
+def op3_tag_path_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .html_text import extract
+
+    return extract(table(spark, sf_dir, "pages"))
+
+
 def op4_vector_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .packing import pack
 
@@ -45,6 +51,12 @@ def op9_markov_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scan(docs, fit(docs))
 
 
+def op5_suffix_levels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .substring_dedup import remove_repeats
+
+    return remove_repeats(table(spark, sf_dir, "documents"))
+
+
 def op6_term_at_a_time_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .topk import top_k
 
