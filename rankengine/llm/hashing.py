@@ -32,7 +32,7 @@ _powers: dict[str, np.ndarray] = {}
 
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     if len(_powers.get("up", ())) < n:
-        size = max(n, 1 << 20)
+        size = max(n, 1 << 19)
         _powers["up"] = np.concatenate(([np.uint64(1)], np.cumprod(np.full(size - 1, MULTIPLIER))))
         _powers["down"] = np.concatenate(([np.uint64(1)], np.cumprod(np.full(size - 1, INVERSE))))
     return _powers["up"][:n], _powers["down"][:n]

@@ -31,14 +31,14 @@ from math import comb
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import materialize, pack, shuffle_partitions, text_or_empty, unpack
 from .components import components
 from .hashing import mix, set_print, shingle_sets
 
-BLOCK_BYTES = 24_000_000
+BLOCK_BYTES = 10_000_000
 CELL = 256
 
 
@@ -86,7 +86,7 @@ def _screen(docs: DataFrame, buckets: int, shingle: int, percent: int) -> DataFr
                 single, multiple = ~many, head & many
                 for values, who, kind in ((key[single], owner[single], 0), (key[multiple], None, 1)):
                     bucket = ((values >> np.uint64(40)) % np.uint64(buckets)).astype(np.int64)
-                    order = np.argsort(bucket, kind="stable")
+                    order = np.argsort(bucket, kind="stable") if who is None else np.lexsort((who, bucket))
                     cuts = np.searchsorted(bucket[order], np.arange(buckets + 1))
                     short = (values[order] >> np.uint64(8)).astype("<u4")
                     if kind == 0:
@@ -125,7 +125,7 @@ def _screen(docs: DataFrame, buckets: int, shingle: int, percent: int) -> DataFr
     return materialize(docs.withColumn("part", F.spark_partition_id()).mapInPandas(run, SCREEN), "screen")
 
 
-def _slices(texts: list[bytes], size: int = 1_000_000):
+def _slices(texts: list[bytes], size: int = 400_000):
     at = n = 0
     for k, t in enumerate(texts):
         n += len(t)
@@ -183,9 +183,6 @@ def _survivors(screened: DataFrame, percent: int) -> DataFrame:
 
 # ---------------------------------------------------------------- candidates
 
-_KEYS = "key long, id long, size int, place int"
-
-
 def subset_sizes(s: int, boundary: int, percent: int) -> list[int]:
     """Sizes of the subsets that a set of s names: what it shares with each size up to the boundary."""
     partners = [t for t in range(1, boundary + 1) if needed(s, t, percent) <= min(s, t)]
@@ -213,35 +210,94 @@ def choose_boundary(counts: dict[int, int], list_costs: dict[int, float], percen
     return min(range(most + 1), key=lambda b: (cost(b), b))
 
 
+_LISTS = "key long, id long, size int, place int, rest int, df int"
+
+
+def _rare_first(sets: DataFrame, percent: int, blocks: int) -> DataFrame:
+    """Each set's rarest shingles, so many that a linked set must share one of them.
+
+    Blocks of sets send their shingles to buckets, which answer with the number of sets that
+    have each; a shingle of one set alone is left out. `place` counts from the rarest, `rest`
+    is the number of shared shingles after it.
+    """
+    dealt = sets.select(F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("long").alias("block"), "id", "tokens")
+
+    def parts(rows: pd.DataFrame) -> tuple[pd.DataFrame, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        rows = rows.sort_values("id")
+        tokens = [unpack(x, "<u8") for x in rows["tokens"]]
+        key = np.concatenate(tokens)
+        owner = np.repeat(np.arange(len(rows)), [len(t) for t in tokens])
+        bucket = (mix(key) % np.uint64(blocks)).astype(np.int64)
+        order = np.argsort(bucket, kind="stable")
+        return rows, key[order], owner[order], np.searchsorted(bucket[order], np.arange(blocks + 1)), np.array([len(t) for t in tokens])
+
+    def send(rows: pd.DataFrame) -> pd.DataFrame:
+        _, key, _, cuts, _ = parts(rows)
+        full = [k for k in range(blocks) if cuts[k + 1] > cuts[k]]
+        return pd.DataFrame({"block": rows["block"].iloc[0], "bucket": full, "keys": [key[cuts[k] : cuts[k + 1]].tobytes() for k in full]}).astype({"bucket": "int32"})
+
+    def count(rows: pd.DataFrame) -> pd.DataFrame:
+        own = [unpack(x, "<u8") for x in rows["keys"]]
+        _, of, n = np.unique(np.concatenate(own), return_inverse=True, return_counts=True)
+        df = n[of].astype("<u4")
+        cuts = np.cumsum([len(x) for x in own])[:-1]
+        return pd.DataFrame({"block": rows["block"], "bucket": rows["bucket"], "df": [x.tobytes() for x in np.split(df, cuts)]})
+
+    def choose(rows: pd.DataFrame, counted: pd.DataFrame) -> pd.DataFrame:
+        rows, key, owner, _, sizes = parts(rows)
+        df = np.concatenate([unpack(x, "<u4") for x in counted.sort_values("bucket")["df"]]).astype(np.int64)
+        shared = df > 1
+        key, owner, df = key[shared], owner[shared], df[shared]
+        order = np.lexsort((key, df, owner))
+        key, owner, df = key[order], owner[order], df[order]
+        has = np.bincount(owner, minlength=len(rows))
+        place = np.arange(len(key)) - (np.cumsum(has) - has)[owner] + 1
+        alone = sizes - has
+        # Shingles of this set alone come first in its order, but can't match anything.
+        prefix = sizes - -(-percent * sizes // 100) + 1 - alone
+        keep = place <= prefix[owner]
+        key, owner, df, place = key[keep], owner[keep], df[keep], place[keep]
+        return pd.DataFrame({"key": key.view(np.int64), "id": rows["id"].to_numpy()[owner], "size": sizes[owner], "place": place, "rest": has[owner] - place, "df": df}).astype({"size": "int32", "place": "int32", "rest": "int32", "df": "int32"})
+
+    sent = dealt.groupBy("block").applyInPandas(send, "block long, bucket int, keys binary")
+    counted = sent.groupBy("bucket").applyInPandas(count, "block long, bucket int, df binary")
+    return dealt.groupBy("block").cogroup(counted.groupBy("block")).applyInPandas(choose, _LISTS)
+
+
 def _candidate_lists(sets: DataFrame, percent: int) -> DataFrame:
-    """(key, id, size, place) of all lists with more than one set; place 0 is a set's rarest list."""
-    tokens = sets.select("id", "size", F.explode(F.expr("unpacked")).alias("key"))
-    frequent = tokens.groupBy("key").agg(F.count("*").alias("df"))
-    ranked = tokens.join(frequent.where("df > 1"), "key")
-    rank = F.row_number().over(Window.partitionBy("id").orderBy("df", "key"))
-    # Shingles of this set alone come first in its order, but can't match anything.
-    alone = F.col("size") - F.count("*").over(Window.partitionBy("id"))
-    prefix = F.col("size") - F.ceil(F.col("size") * percent / F.lit(100)).cast("int") + 1
-    lists = ranked.select("key", "id", "size", "df", rank.alias("place"), alone.alias("alone")).where(F.col("place") + F.col("alone") <= prefix)
-    lists = materialize(lists.select("key", "id", "size", F.col("place").cast("int").alias("place"), "df"), "lists")
+    """(key, id, size, place, rest) of all lists with more than one set; place 1 is a set's rarest list."""
+    lists = materialize(_rare_first(sets, percent, shuffle_partitions(sets.sparkSession)), "lists")
     small = lists.where("size <= 16").groupBy("size").agg(F.sum("df").alias("cost")).collect()
     counts = {r["size"]: r["count"] for r in sets.where("size <= 16").groupBy("size").count().collect()}
     boundary = choose_boundary(counts, {r["size"]: float(r["cost"]) for r in small}, percent)
-    heavy = lists.where(F.col("size") > percent * (boundary + 1) // 100 - 1).select("key", "id", "size", "place") if boundary else lists.select("key", "id", "size", "place")
+    # A set whose partners are all light is in no inverted list.
+    heavy = lists.where(F.col("size") * 100 >= percent * (boundary + 1)).select("key", "id", "size", "place", "rest")
 
     def light(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
             for i, s, blob in zip(f["id"], f["size"], f["tokens"]):
                 keys = np.unique(subset_keys(unpack(blob, "<u8"), boundary, percent))
-                yield pd.DataFrame({"key": keys.view(np.int64), "id": i, "size": s, "place": np.arange(1, len(keys) + 1)}).astype({"size": "int32", "place": "int32"})
+                yield pd.DataFrame({"key": keys.view(np.int64), "id": i, "size": s, "place": np.arange(1, len(keys) + 1), "rest": s}).astype({"size": "int32", "place": "int32", "rest": "int32"})
 
     if boundary:
-        subsets = sets.where(F.col("size") <= boundary).select("id", "size", "tokens").mapInPandas(light, _KEYS)
+        subsets = sets.where(F.col("size") <= boundary).select("id", "size", "tokens").mapInPandas(light, "key long, id long, size int, place int, rest int")
         heavy = heavy.unionByName(subsets)
     both = heavy.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key")
     return materialize(heavy.join(both, "key"), "lists")
 
 
+def _can_link(x: str, y: str, percent: int):
+    """Whether sizes and places of a common key leave enough shingles to share.
+
+    Before the key both have at most the smaller place less one in common, after it the smaller
+    rest. (A subset's key has the whole size as its rest and never fails.)
+    """
+    col = lambda side, name: F.col(f"{side}.{name}")
+    most = F.least(col(x, "place"), col(y, "place")) + F.least(col(x, "rest"), col(y, "rest"))
+    total = col(x, "size") + col(y, "size")
+    return (F.least(col(x, "size"), col(y, "size")) * 100 >= F.greatest(col(x, "size"), col(y, "size")) * percent) & (most * (100 + percent) >= total * percent)
+
+
 # ---------------------------------------------------------------- verification
 
 _PAIRS = "a long, b long, shared int, size_a int, size_b int"
@@ -280,14 +336,13 @@ def _star(lists: DataFrame, seed: int, first_only: bool, percent: int) -> DataFr
     """Each set with the pivot of its lists: of the list's sets the one with the smallest hash."""
     # With one seed for all keys a group of near copies meets the same pivot in all its lists.
     salt = F.xxhash64("id", F.lit(seed)) if first_only else F.xxhash64("id", "key", F.lit(seed))
-    pivots = lists.groupBy("key").agg(F.min(F.struct(salt.alias("h"), F.col("id").alias("a"), F.col("size").alias("size_a"))).alias("p"))
-    own = lists.where("place <= 2") if first_only else lists
-    pairs = own.join(pivots.select("key", "p.a", "p.size_a"), "key").where("a <> id")
-    return pairs.where(_sizes_fit("size", "size_a", percent)).select("a", F.col("id").alias("b")).distinct()
-
-
-def _sizes_fit(s: str, t: str, percent: int):
-    return (F.least(s, t) * 100 >= F.greatest(s, t) * percent)
+    fields = ["id", "size", "place", "rest"] + [c for c in lists.columns if c == "label"]
+    pivots = lists.groupBy("key").agg(F.min(F.struct(salt.alias("h"), *fields)).alias("p"))
+    own = (lists.where("place <= 2") if first_only else lists).alias("x")
+    pairs = own.join(pivots, "key").where("x.id <> p.id").where(_can_link("x", "p", percent))
+    if "label" in fields:
+        pairs = pairs.where("x.label <> p.label")
+    return pairs.select(F.col("p.id").alias("a"), F.col("x.id").alias("b")).distinct()
 
 
 def find_links(lists: DataFrame, sets: DataFrame, percent: int, rounds: int = 2) -> DataFrame:
@@ -300,14 +355,10 @@ def find_links(lists: DataFrame, sets: DataFrame, percent: int, rounds: int = 2)
         lists = lists.drop("label").join(label.select("id", "label"), "id", "left").withColumn("label", F.coalesce("label", "id"))
         # Lists whose sets are all connected have nothing left to tell.
         open_keys = lists.groupBy("key").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("key")
-        lists = materialize(lists.join(open_keys, "key").select("key", "id", "size", "place", "label"), "lists")
+        lists = materialize(lists.join(open_keys, "key").select("key", "id", "size", "place", "rest", "label"), "lists")
         if lists.isEmpty():
             break
-        if seed <= rounds:
-            pairs = _star(lists, seed, False, percent)
-            pairs = pairs.join(lists.select(F.col("id").alias("a"), F.col("label").alias("x")).distinct(), "a").join(lists.select(F.col("id").alias("b"), F.col("label").alias("y")).distinct(), "b").where("x <> y").select("a", "b")
-        else:
-            pairs = _remaining(lists, _union(found), percent)
+        pairs = _star(lists, seed, False, percent) if seed <= rounds else _remaining(lists, _union(found), percent)
         done = _union(found).select("a", "b")
         pairs = pairs.join(done, ["a", "b"], "left_anti").join(done.select(F.col("b").alias("a"), F.col("a").alias("b")), ["a", "b"], "left_anti")
         found.append(materialize(_verify(pairs, sets, percent), "compared"))
@@ -329,12 +380,15 @@ def _remaining(lists: DataFrame, compared: DataFrame, percent: int) -> DataFrame
     """
     away = 1 - F.col("shared") / (F.col("size_a") + F.col("size_b") - F.col("shared"))
     to_pivot = compared.select(F.col("b").alias("id"), F.col("a").alias("pivot"), away.alias("d")).groupBy("id").agg(F.map_from_entries(F.collect_set(F.struct("pivot", "d"))).alias("far"))
+    # Of each list the component with the most sets is one side only: inside it nothing is open.
+    major = lists.groupBy("key", "label").agg(F.count("*").alias("n")).groupBy("key").agg(F.max_by("label", F.struct("n", "label")).alias("major"))
     x = lists.join(to_pivot, "id", "left")
-    pair = x.alias("l").join(x.alias("r"), F.expr("l.key = r.key and l.id < r.id and l.label <> r.label"))
-    pair = pair.where(_sizes_fit("l.size", "r.size", percent))
+    minor = x.join(major, "key").where("label <> major").drop("major")
+    pair = minor.alias("l").join(x.alias("r"), F.expr("l.key = r.key and l.label <> r.label") & _can_link("l", "r", percent))
     limit = 1 - percent / 100 + 1e-9
     apart = F.exists(F.map_entries("l.far"), lambda e: F.abs(e["value"] - F.try_element_at(F.col("r.far"), e["key"])) > limit)
-    return pair.where(~F.coalesce(apart, F.lit(False))).select(F.col("l.id").alias("a"), F.col("r.id").alias("b")).distinct()
+    left = pair.where(~F.coalesce(apart, F.lit(False))).select(F.least("l.id", "r.id").alias("a"), F.greatest("l.id", "r.id").alias("b"))
+    return left.distinct()
 
 
 # ---------------------------------------------------------------- the operator
@@ -367,22 +421,13 @@ def near_duplicates(df: DataFrame, percent: int = 75, shingle: int = 5, id_colum
     again = known.join(survivors, "id", "left_semi").mapInPandas(make_sets, "id long, size int, p long, q long, tokens binary")
     sets = again.groupBy("p", "q", "size").agg(F.min_by("tokens", "id").alias("tokens")).join(classes, ["p", "q", "size"]).select(F.col("class").alias("id"), "size", "tokens")
     sets = materialize(sets, "sets")
-    lists = _candidate_lists(_with_tokens(sets), percent)
+    lists = _candidate_lists(sets, percent)
     label = components(find_links(lists, sets, percent)).select(F.col("id").alias("class"), "label")
     named = members.join(classes, ["p", "q", "size"], "left").join(label, "class", "left")
     out = named.select(F.col("id").alias("doc_id"), F.col("size").cast("long").alias("n_shingles"), F.coalesce("label", "class", "id").alias("component_id"))
     return out.unionByName(_without_id(docs, shingle))
 
 
-def _with_tokens(sets: DataFrame) -> DataFrame:
-    """Adds `unpacked`: the shingles as an array of longs."""
-    @F.pandas_udf("array<long>")
-    def unpacked(blobs: pd.Series) -> pd.Series:
-        return blobs.map(lambda x: unpack(x, "<i8"))
-
-    return sets.withColumn("unpacked", unpacked("tokens"))
-
-
 def _without_id(docs: DataFrame, shingle: int) -> DataFrame:
     def sizes(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
