@@ -37,15 +37,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import materialize, pack, shuffle_partitions, text_or_empty, unpack
-from .hashing import join, prefix_sums, span_hashes
+from .hashing import BYTES, MULTIPLIER, join, mix, prefix_sums, span_hashes
 
 LENGTH, GRAM = 50, 24
-BLOCK_BYTES = 24_000_000
+BLOCK_BYTES = 12_000_000
 _HIGH = np.uint64(0xFFFFFFFF00000000)
 _LOW = np.uint64(0xFFFFFFFF)
 
 
-def slices(texts: list[bytes], size: int = 1_000_000):
+def slices(texts: list[bytes], size: int = 400_000):
     at = n = 0
     for k, t in enumerate(texts):
         n += len(t)
@@ -101,12 +101,57 @@ def short_key(keys: np.ndarray) -> np.ndarray:
     return (keys >> np.uint64(8)).astype("<u4")
 
 
+def content_prints(data: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """A number for the bytes of each short span, one byte of all spans at a time."""
+    out = np.zeros(len(starts), np.uint64)
+    factor, least, most = np.uint64(1), int(sizes.min()), int(sizes.max())
+    for k in range(most):
+        value = BYTES[data[np.minimum(starts + k, len(data) - 1)]] * factor
+        if k >= least:
+            value[sizes <= k] = 0
+        out += value
+        with np.errstate(over="ignore"):
+            factor = factor * MULTIPLIER
+    return mix(out)
+
+
+def grouped(data: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(first item of each distinct content, number of each item's content), compared byte by byte."""
+    if not len(starts):
+        return np.empty(0, np.int64), np.empty(0, np.int64)
+    prints = content_prints(data, starts, sizes)
+    _, first, of = np.unique(prints, return_index=True, return_inverse=True)
+    base = starts[first[of]]
+    same = bool((sizes[first[of]] == sizes).all())
+    for a in range(0, len(starts) if same else 0, 100_000):
+        own, other, n = starts[a : a + 100_000], base[a : a + 100_000], sizes[a : a + 100_000]
+        moved = np.nonzero(own != other)[0]
+        at = np.arange(int(n.max()))
+        for b in range(0, len(moved), 20_000):
+            k = moved[b : b + 20_000]
+            inside = at < n[k, None]
+            x, y = np.minimum(own[k, None] + at, len(data) - 1), np.minimum(other[k, None] + at, len(data) - 1)
+            same = same and bool(((data[x] == data[y]) | ~inside).all())
+    if not same:  # two contents share a fingerprint: number them by content
+        raw, number = data.tobytes(), {}
+        of = np.array([number.setdefault(raw[x : x + n], len(number)) for x, n in zip(starts.tolist(), sizes.tolist())])
+        _, first = np.unique(of, return_index=True)
+    return first, of
+
+
+def gathered(data: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """The bytes of the spans one after another."""
+    return data[np.repeat(starts - (np.cumsum(sizes) - sizes), sizes) + np.arange(int(sizes.sum()))]
+
+
 # ---------------------------------------------------------------- screening
 
 SCREEN = "block long, bucket int, singles binary, owners binary, multiples binary, ids binary"
 
 
 def _screen(docs: DataFrame, buckets: int, length: int, gram: int) -> DataFrame:
+    """A block's rows: one for each bucket (its keys), and one with a negative bucket (its documents)."""
+
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         ids: list[int] = []
         keys: list[np.ndarray] = []
@@ -117,7 +162,7 @@ def _screen(docs: DataFrame, buckets: int, length: int, gram: int) -> DataFrame:
             nonlocal ids, keys, owners, held, seq
             block = (part << 24) + seq
             key, owner = np.concatenate(keys), np.concatenate(owners)
-            order = np.lexsort((owner, key))
+            order = np.argsort(key, kind="stable")  # owners ascend already
             key, owner = key[order], owner[order]
             once = np.ones(len(key), bool)
             once[1:] = (key[1:] != key[:-1]) | (owner[1:] != owner[:-1])
@@ -139,9 +184,9 @@ def _screen(docs: DataFrame, buckets: int, length: int, gram: int) -> DataFrame:
                             row[2] = short[a:b].tobytes()
                         else:
                             row[0], row[1] = short[a:b].tobytes(), who[order[a:b]].astype("<u4").tobytes()
-            # What several documents of the block share is known here already.
             yield pd.DataFrame({"block": block, "bucket": list(rows), "singles": [r[0] for r in rows.values()], "owners": [r[1] for r in rows.values()], "multiples": [r[2] for r in rows.values()], "ids": None})
-            yield pd.DataFrame({"block": [block], "bucket": [-1], "singles": [short_key(key[many]).tobytes()], "owners": [owner[many].astype("<u4").tobytes()], "multiples": [None], "ids": [pack(ids, "<i8")]})
+            # What several documents of the block share is known here already.
+            yield pd.DataFrame({"block": [block], "bucket": [-1 - block % 1_000_003], "singles": [short_key(key[many]).tobytes()], "owners": [owner[many].astype("<u4").tobytes()], "multiples": [None], "ids": [pack(ids, "<i8")]})
             ids, keys, owners, held, seq = [], [], [], 0, seq + 1
 
         for frame in frames:
@@ -160,17 +205,22 @@ def _screen(docs: DataFrame, buckets: int, length: int, gram: int) -> DataFrame:
         if ids:
             yield from flush()
 
-    return materialize(docs.withColumn("part", F.spark_partition_id()).mapInPandas(run, SCREEN), "anchors")
+    return docs.withColumn("part", F.spark_partition_id()).mapInPandas(run, SCREEN)
+
+
+_MATCHED = "block long, keys binary, owners binary, ids binary"
 
 
 def _match_bucket(rows: pd.DataFrame) -> pd.DataFrame:
     """For each block its keys of this bucket that another block has as well, with their documents."""
+    if rows["bucket"].iloc[0] < 0:  # what the blocks know of their documents
+        return rows[["block", "singles", "owners", "ids"]].rename(columns={"singles": "keys"})
     singles = [unpack(x, "<u4") for x in rows["singles"]]
     multiples = [unpack(x, "<u4") for x in rows["multiples"]]
     key = np.concatenate(singles + multiples)
     weight = np.ones(len(key), np.int8)
     weight[sum(map(len, singles)) :] = 2
-    order = np.argsort(key, kind="stable")
+    order = np.argsort(key)
     ordered = key[order]
     head = np.nonzero(np.concatenate(([True], ordered[1:] != ordered[:-1])))[0]
     total = np.add.reduceat(weight[order].astype(np.int64), head)
@@ -181,72 +231,86 @@ def _match_bucket(rows: pd.DataFrame) -> pd.DataFrame:
         hit = shared[at : at + len(own)]
         at += len(own)
         if hit.any():
-            out.append((block, own[hit].tobytes(), unpack(owners, "<u4")[hit].tobytes()))
-    return pd.DataFrame(out, columns=["block", "keys", "owners"]).astype({"block": "int64"})
+            out.append((block, own[hit].tobytes(), unpack(owners, "<u4")[hit].tobytes(), None))
+    return pd.DataFrame(out, columns=["block", "keys", "owners", "ids"]).astype({"block": "int64"})
 
 
 def _marks(screened: DataFrame) -> DataFrame:
     """(id, keys) of the documents that have anchors in common with others."""
-    matched = screened.where("bucket >= 0").select("bucket", "block", "singles", "owners", "multiples").groupBy("bucket").applyInPandas(_match_bucket, "block long, keys binary, owners binary")
+    matched = screened.groupBy("bucket").applyInPandas(_match_bucket, _MATCHED)
 
-    def settle(members: pd.DataFrame, found: pd.DataFrame) -> pd.DataFrame:
-        m = members.iloc[0]
-        ids = unpack(m["ids"], "<i8")
-        keys = np.concatenate([unpack(m["singles"], "<u4"), *(unpack(x, "<u4") for x in found["keys"])])
-        owners = np.concatenate([unpack(m["owners"], "<u4"), *(unpack(x, "<u4") for x in found["owners"])])
+    def settle(rows: pd.DataFrame) -> pd.DataFrame:
+        ids = unpack(next(x for x in rows["ids"] if x is not None), "<i8")
+        keys = np.concatenate([unpack(x, "<u4") for x in rows["keys"]])
+        owners = np.concatenate([unpack(x, "<u4") for x in rows["owners"]])
         order = np.argsort(owners, kind="stable")
         keys, owners = keys[order], owners[order]
         docs, first = np.unique(owners, return_index=True)
         return pd.DataFrame({"id": ids[docs], "keys": [x.tobytes() for x in np.split(keys, first[1:])] if len(docs) else []})
 
-    members = screened.where("bucket = -1").select("block", "singles", "owners", "ids")
-    return members.groupBy("block").cogroup(matched.groupBy("block")).applyInPandas(settle, "id long, keys binary")
+    return matched.groupBy("block").applyInPandas(settle, "id long, keys binary")
 
 
 # ---------------------------------------------------------------- contexts and their index
 
 class Contexts:
-    """The distinct contexts of a block's marked anchors, in a fixed order, and where each occurs."""
+    """The distinct contexts of a block's marked anchors by bucket, and where each occurs.
 
-    def __init__(self, docs: pd.DataFrame, marks: pd.DataFrame, length: int, gram: int):
+    `spots`: for each occurrence the text, its first window there and the context's number;
+    `least`: for each context the smallest id that has it in this block.
+    """
+
+    def __init__(self, docs: pd.DataFrame, marks: pd.DataFrame, length: int, gram: int, buckets: int):
         docs = docs.sort_values(["id", "content"], kind="stable")
-        self.ids, self.texts = docs["id"].tolist(), docs["content"].tolist()
+        self.ids, self.texts = docs["id"].to_numpy(), docs["content"].tolist()
         known: dict[int, list[bytes]] = {}
         for i, k in zip(marks["id"].tolist(), marks["keys"]):
-            known.setdefault(i, []).append(k)
-        number: dict[bytes, int] = {}
-        self.least: list[int] = []
-        self.keys: list[int] = []
-        self.spots: list[tuple[int, int, int]] = []  # text, first window in it, context
-        for a, b in slices(self.texts):
-            found = Anchors(self.texts[a:b], length, gram)
-            short = short_key(found.key)
-            cuts = np.searchsorted(found.doc, np.arange(b - a + 1))
-            for k in range(b - a):
-                x, y = cuts[k], cuts[k + 1]
-                if self.ids[a + k] not in known or x == y:
-                    continue
-                marked = np.concatenate([unpack(z, "<u4") for z in known[self.ids[a + k]]])
-                hit = x + np.nonzero(np.isin(short[x:y], marked))[0]
-                start = int(found.borders[k])
-                text, doc = self.texts[a + k], self.ids[a + k]
-                for key, f, l in zip(found.key[hit].tolist(), (found.first[hit] - start).tolist(), (found.last[hit] - start).tolist()):
-                    content = text[f : l + length]
-                    c = number.get(content)
-                    if c is None:
-                        c = number[content] = len(number)
-                        self.least.append(doc)
-                        self.keys.append(key)
-                    elif doc < self.least[c]:
-                        self.least[c] = doc
-                    self.spots.append((a + k, f, c))
-        self.contents = list(number)
+            known.setdefault(int(i), []).append(k)
+        text, first, size, key, place = [], [], [], [], []
+        data: list[np.ndarray] = []
+        total = 0
+        marked = [k for k, i in enumerate(self.ids.tolist()) if i in known]
+        for a, b in slices([self.texts[k] for k in marked]):
+            own = marked[a:b]
+            found = Anchors([self.texts[k] for k in own], length, gram)
+            # One sorted list of (document, key) instead of a look-up for each document.
+            want = np.concatenate([(np.uint64(n) << np.uint64(32)) | unpack(z, "<u4").astype(np.uint64) for n, k in enumerate(own) for z in known[int(self.ids[k])]])
+            have = (found.doc.astype(np.uint64) << np.uint64(32)) | short_key(found.key).astype(np.uint64)
+            hit = np.nonzero(np.isin(have, want))[0]
+            text.append(np.array(own, np.int64)[found.doc[hit]])
+            first.append(found.first[hit] - found.borders[found.doc[hit]])
+            size.append(found.last[hit] - found.first[hit] + length)
+            key.append(found.key[hit])
+            place.append(found.first[hit] + total)
+            data.append(found.data)
+            total += len(found.data)
+        cat = lambda x, t: np.concatenate(x) if x else np.empty(0, t)
+        self.text, self.first, sizes, keys, places = cat(text, np.int64), cat(first, np.int64), cat(size, np.int64), cat(key, np.uint64), cat(place, np.int64)
+        self.data = cat(data, np.uint8)
+        lead, of = grouped(self.data, places, sizes)
+        # Contexts by bucket: a context's number is then known from its bucket and its place there.
+        bucket = bucket_of(keys[lead], buckets)
+        order = np.argsort(bucket, kind="stable")
+        rank = np.empty(len(order), np.int64)
+        rank[order] = np.arange(len(order))
+        self.context = rank[of]
+        lead = lead[order]
+        self.keys, self.sizes, self.starts = keys[lead], sizes[lead], places[lead]
+        self.cuts = np.searchsorted(bucket[order], np.arange(buckets + 1))
+        self.least = np.full(len(lead), np.iinfo(np.int64).max)
+        np.minimum.at(self.least, self.context, self.ids[self.text])
+
+    def sent(self, block: int) -> Iterator[tuple]:
+        for k in np.nonzero(np.diff(self.cuts))[0].tolist():
+            own = slice(self.cuts[k], self.cuts[k + 1])
+            columns = self.least[own].astype("<i8").view(np.uint8).reshape(-1, 8).T.tobytes()
+            yield block, k, len(self.sizes[own]), zlib.compress(short_key(self.keys[own]).tobytes() + self.sizes[own].astype("<u2").tobytes() + columns + gathered(self.data, self.starts[own], self.sizes[own]).tobytes(), 1)
 
 
 class SuffixLevels:
     """Levels of windows in suffix order, each with the smallest document of a window.
 
-    A batch enters as a level of its own; while the two smallest levels have the same order of
+    A batch enters as a level of its own; while the two last levels are of the same order of
     magnitude they merge, so there are as many levels as the logarithm of the batches.
     """
 
@@ -254,12 +318,10 @@ class SuffixLevels:
         self.length = length
         self.levels: list[tuple[np.ndarray, np.ndarray, int]] = []  # windows, documents, rank
 
-    def windows(self, contents: list[bytes]) -> np.ndarray:
-        data = np.frombuffer(b"".join(contents), np.uint8)
-        sizes = np.fromiter(map(len, contents), np.int64, len(contents))
-        starts = np.cumsum(sizes) - sizes
+    def windows(self, data: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+        """All windows of the contexts at `starts`."""
         n = sizes - self.length + 1
-        at = np.repeat(starts - (np.cumsum(n) - n), n) + np.arange(n.sum())
+        at = np.repeat(starts - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
         rows = np.lib.stride_tricks.sliding_window_view(data, self.length)[at]
         return np.ascontiguousarray(rows).view(f"S{self.length}").ravel()
 
@@ -273,13 +335,15 @@ class SuffixLevels:
     def add(self, windows: np.ndarray, docs: np.ndarray) -> None:
         if not len(windows):
             return
-        self.levels.append((*self._distinct(windows, docs), 0))
-        while len(self.levels) > 1 and self.levels[-1][2] == self.levels[-2][2]:
-            (w, d, r), (x, e, _) = self.levels.pop(), self.levels.pop()
-            self.levels.append((*self._distinct(np.concatenate((x, w)), np.concatenate((e, d))), r + 1))
+        rank = int(np.log2(len(windows)))
+        self.levels.append((*self._distinct(windows, docs), rank))
+        while len(self.levels) > 1 and self.levels[-1][2] >= self.levels[-2][2]:
+            (w, d, r), (x, e, q) = self.levels.pop(), self.levels.pop()
+            merged = self._distinct(np.concatenate((x, w)), np.concatenate((e, d)))
+            self.levels.append((*merged, max(r, q) + (r == q)))
 
     def least(self, windows: np.ndarray) -> np.ndarray:
-        """The smallest document over all levels; the windows come in suffix order for a merging scan."""
+        """The smallest document over all levels; each level is scanned in suffix order."""
         out = np.full(len(windows), np.iinfo(np.int64).max)
         order = np.argsort(windows, kind="stable")
         ordered = windows[order]
@@ -290,83 +354,68 @@ class SuffixLevels:
         return out
 
 
-CONTEXTS = "block long, bucket int, numbers binary, keys binary, least binary, sizes binary, contents binary"
-REPLIES = "block long, numbers binary, runs binary, lengths binary, docs binary"
-
-
-def _send_contexts(found: Contexts, block: int, buckets: int) -> Iterator[tuple]:
-    keys = np.array(found.keys, np.uint64)
-    bucket = bucket_of(keys, buckets)
-    order = np.argsort(bucket, kind="stable")
-    cuts = np.searchsorted(bucket[order], np.arange(buckets + 1))
-    least = np.array(found.least, "<i8")
-    for k, (a, b) in enumerate(zip(cuts[:-1].tolist(), cuts[1:].tolist())):
-        if b > a:
-            own = order[a:b]
-            contents = [found.contents[i] for i in own.tolist()]
-            yield block, k, own.astype("<u4").tobytes(), keys[own].tobytes(), least[own].tobytes(), pack(list(map(len, contents)), "<u4"), zlib.compress(b"".join(contents), 1)
+CONTEXTS = "block long, bucket int, n int, packed binary"
+REPLIES = "block long, bucket int, packed binary"
 
 
 def _resolve_bucket(length: int):
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values("block")
-        number: dict[bytes, int] = {}
-        least: list[int] = []
-        key_of: list[int] = []
-        batches: list[tuple[int, np.ndarray, np.ndarray, np.ndarray]] = []
-        fresh: list[tuple[int, int]] = []
-        for block, numbers, keys, docs, sizes, contents in zip(rows["block"], rows["numbers"], rows["keys"], rows["least"], rows["sizes"], rows["contents"]):
-            data, at = zlib.decompress(contents), 0
-            own, before = [], len(number)
-            for key, doc, size in zip(unpack(keys, "<u8").tolist(), unpack(docs, "<i8").tolist(), unpack(sizes, "<u4").tolist()):
-                content = data[at : at + size]
-                at += size
-                c = number.get(content)
-                if c is None:
-                    c = number[content] = len(number)
-                    least.append(doc)
-                    key_of.append(key)
-                elif doc < least[c]:
-                    least[c] = doc
-                own.append(c)
-            batches.append((block, unpack(numbers, "<u4"), np.array(own, np.int64), unpack(docs, "<i8")))
-            fresh.append((before, len(number)))
-        contents, least_of = list(number), np.array(least, np.int64)
-        keys = np.array(key_of, np.uint64)
-        _, of, n = np.unique(keys, return_inverse=True, return_counts=True)
-        several = n[of] > 1
+        counts = rows["n"].to_numpy()
+        keys, sizes, docs, contents = [], [], [], []
+        for n, packed in zip(counts.tolist(), rows["packed"]):
+            raw = zlib.decompress(packed)
+            keys.append(np.frombuffer(raw, "<u4", n))
+            sizes.append(np.frombuffer(raw, "<u2", n, 4 * n))
+            docs.append(np.ascontiguousarray(np.frombuffer(raw, np.uint8, 8 * n, 6 * n).reshape(8, n).T).view("<i8").ravel())
+            contents.append(np.frombuffer(raw, np.uint8, offset=14 * n))
+        batch = np.repeat(np.arange(len(rows)), counts)
+        key, size, doc, data = np.concatenate(keys), np.concatenate(sizes).astype(np.int64), np.concatenate(docs), np.concatenate(contents)
+        start = np.cumsum(size) - size
+        lead, of = grouped(data, start, size)
+        least = np.full(len(lead), np.iinfo(np.int64).max)
+        np.minimum.at(least, of, doc)
+        _, anchor, n = np.unique(key[lead], return_inverse=True, return_counts=True)
         # Only where an anchor has several contexts can windows have a smaller document than their context.
+        several = np.nonzero(n[anchor] > 1)[0]
         levels = SuffixLevels(length)
-        for a, b in fresh:
-            own = a + np.nonzero(several[a:b])[0]
-            if len(own):
-                sizes = np.array([len(contents[i]) - length + 1 for i in own.tolist()])
-                levels.add(levels.windows([contents[i] for i in own.tolist()]), np.repeat(least_of[own], sizes))
-        runs: dict[int, tuple[list[int], list[int]]] = {}
-        own = np.nonzero(several)[0]
-        for a in range(0, len(own), 50_000):
-            part = own[a : a + 50_000].tolist()
-            found = levels.least(levels.windows([contents[i] for i in part]))
-            at = 0
-            for i in part:
-                size = len(contents[i]) - length + 1
-                docs = found[at : at + size]
-                at += size
-                heads = np.nonzero(np.concatenate(([True], docs[1:] != docs[:-1])))[0]
-                runs[i] = np.diff(np.append(heads, size)).tolist(), docs[heads].tolist()
+        came = batch[lead[several]]
+        for b in np.unique(came).tolist():
+            own = several[came == b]
+            levels.add(levels.windows(data, start[lead[own]], size[lead[own]]), np.repeat(least[own], size[lead[own]] - length + 1))
+        runs: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+        for a in range(0, len(several), 20_000):
+            part = several[a : a + 20_000]
+            found = levels.least(levels.windows(data, start[lead[part]], size[lead[part]]))
+            n = size[lead[part]] - length + 1
+            begin = np.cumsum(n) - n
+            head = np.ones(len(found), bool)
+            head[1:] = found[1:] != found[:-1]
+            head[begin] = True
+            heads = np.nonzero(head)[0]
+            which = np.searchsorted(begin, heads, "right") - 1
+            spans = np.diff(np.append(heads, len(found)))
+            cuts = np.searchsorted(which, np.arange(len(part) + 1))
+            for k, c in enumerate(part.tolist()):
+                x, y = cuts[k], cuts[k + 1]
+                if y - x > 1 or found[heads[x]] != least[c]:
+                    runs[c] = spans[x:y], found[heads[x:y]]
+        odd = np.zeros(len(lead), bool)
+        odd[list(runs)] = True
         out = []
-        for block, numbers, own, docs in batches:
-            told, counts, lengths, values = [], [], [], []
-            for k, c, doc in zip(numbers.tolist(), own.tolist(), docs.tolist()):
-                run = runs.get(c) or ([len(contents[c]) - length + 1], [least[c]])
-                if run[1] != [doc]:  # else the block knows it
-                    told.append(k)
-                    counts.append(len(run[0]))
-                    lengths += run[0]
-                    values += run[1]
-            if told:
-                out.append((block, pack(told, "<u4"), pack(counts, "<u4"), pack(lengths, "<u4"), pack(values, "<i8")))
-        return pd.DataFrame(out, columns=["block", "numbers", "runs", "lengths", "docs"]).astype({"block": "int64"})
+        ends = np.cumsum(counts)
+        bucket = int(rows["bucket"].iloc[0])
+        for block, a, b in zip(rows["block"].tolist(), (ends - counts).tolist(), ends.tolist()):
+            own = of[a:b]
+            tell = np.nonzero(odd[own] | (least[own] != doc[a:b]))[0]
+            if not len(tell):
+                continue  # the block knows it
+            parts = [runs.get(c) or ((s,), (d,)) for c, s, d in zip(own[tell].tolist(), (size[a:b][tell] - length + 1).tolist(), least[own[tell]].tolist())]
+            n = np.fromiter((len(x[0]) for x in parts), np.int64, len(parts))
+            spans = np.concatenate([x[0] for x in parts])
+            values = np.concatenate([x[1] for x in parts])
+            out.append((block, bucket, zlib.compress(pack([len(tell)], "<u4") + pack(tell, "<u4") + pack(n, "<u4") + pack(spans, "<u4") + pack(values, "<i8"), 1)))
+        return pd.DataFrame(out, columns=["block", "bucket", "packed"]).astype({"block": "int64", "bucket": "int32"})
 
     return run
 
@@ -376,32 +425,56 @@ RESULT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 s
 
 def _remove(found: Contexts, replies: pd.DataFrame, length: int) -> Iterator[tuple[int, bytes, bytes, int]]:
     """(id, text, what is left of it, removed runs) of each of the block's texts."""
-    told: dict[int, tuple[list[int], list[int]]] = {}
-    for numbers, runs, lengths, docs in zip(replies["numbers"], replies["runs"], replies["lengths"], replies["docs"]):
-        lengths, docs, at = unpack(lengths, "<u4").tolist(), unpack(docs, "<i8").tolist(), 0
-        for k, n in zip(unpack(numbers, "<u4").tolist(), unpack(runs, "<u4").tolist()):
-            told[k] = lengths[at : at + n], docs[at : at + n]
-            at += n
-    spots: dict[int, list[tuple[int, int]]] = {}
-    for text, first, c in found.spots:
-        spots.setdefault(text, []).append((first, c))
-    sizes = [len(c) - length + 1 for c in found.contents]
-    for k, (doc, text) in enumerate(zip(found.ids, found.texts)):
-        cover: list[list[int]] = []
-        for first, c in sorted(spots.get(k, ())):
-            at = first
-            for n, least in zip(*(told.get(c) or ([sizes[c]], [found.least[c]]))):
-                if least < doc:
-                    if cover and at <= cover[-1][1]:
-                        cover[-1][1] = max(cover[-1][1], at + n - 1 + length)
-                    else:
-                        cover.append([at, at + n - 1 + length])
-                at += n
-        if cover:
-            kept = b"".join(text[a:b] for a, b in zip([0] + [y for _, y in cover], [x for x, _ in cover] + [len(text)]))
+    number, runs, spans, values = [np.empty(0, np.int64)], [np.empty(0, np.int64)], [np.empty(0, np.int64)], [np.empty(0, np.int64)]
+    for bucket, packed in zip(replies["bucket"].tolist(), replies["packed"]):
+        raw = zlib.decompress(packed)
+        n = int(np.frombuffer(raw, "<u4", 1)[0])
+        number.append(np.frombuffer(raw, "<u4", n, 4).astype(np.int64) + found.cuts[int(bucket)])
+        own = np.frombuffer(raw, "<u4", n, 4 + 4 * n).astype(np.int64)
+        runs.append(own)
+        total = int(own.sum())
+        spans.append(np.frombuffer(raw, "<u4", total, 4 + 8 * n).astype(np.int64))
+        values.append(np.frombuffer(raw, "<i8", total, 4 + 8 * n + 4 * total))
+    number, runs, spans, values = map(np.concatenate, (number, runs, spans, values))
+    # Runs of every context: those told, and one run of the block's own smallest id for the others.
+    m = len(found.sizes)
+    told = np.zeros(m, bool)
+    told[number] = True
+    rest = np.nonzero(~told)[0]
+    owner = np.concatenate((np.repeat(number, runs), rest))
+    spans = np.concatenate((spans, found.sizes[rest] - length + 1))
+    values = np.concatenate((values, found.least[rest]))
+    order = np.argsort(owner, kind="stable")
+    owner, spans, values = owner[order], spans[order], values[order]
+    begin = np.searchsorted(owner, np.arange(m + 1))
+    before = np.cumsum(spans) - spans
+    offset = before - before[begin[owner]] if len(owner) else before
+    n = (begin[1:] - begin[:-1])[found.context]
+    run = np.repeat(begin[found.context] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+    text = np.repeat(found.text, n)
+    low = np.repeat(found.first, n) + offset[run]
+    high = low + spans[run] - 1 + length
+    gone = values[run] < found.ids[text]
+    text, low, high = text[gone], low[gone], high[gone]
+    # On one axis with a gap between texts, the union of all spans is a running maximum.
+    sizes = np.fromiter(map(len, found.texts), np.int64, len(found.texts))
+    base = np.cumsum(sizes + 2) - (sizes + 2)
+    low, high = low + base[text], high + base[text]
+    order = np.argsort(low, kind="stable")
+    text, low, high = text[order], low[order], np.maximum.accumulate(high[order]) if len(order) else high
+    head = np.ones(len(low), bool)
+    head[1:] = low[1:] > high[:-1]
+    heads = np.nonzero(head)[0]
+    tails = np.append(heads[1:], len(low)) - 1 if len(heads) else heads
+    text, low, high = text[heads], low[heads] - base[text[heads]], high[tails] - base[text[heads]]
+    cuts = np.searchsorted(text, np.arange(len(found.texts) + 1)).tolist()
+    low, high = low.tolist(), high.tolist()
+    for k, (doc, content) in enumerate(zip(found.ids.tolist(), found.texts)):
+        a, b = cuts[k], cuts[k + 1]
+        if a == b:
+            yield doc, content, content, 0
         else:
-            kept = text
-        yield doc, text, kept, len(cover)
+            yield doc, content, b"".join([content[x:y] for x, y in zip([0, *high[a:b]], [*low[a:b], len(content)])]), b - a
 
 
 def remove_repeats(df: DataFrame, length: int = LENGTH, gram: int = GRAM, id_column: str = "doc_id", text_column: str = "text", keep_text: bool = False) -> DataFrame:
@@ -409,32 +482,30 @@ def remove_repeats(df: DataFrame, length: int = LENGTH, gram: int = GRAM, id_col
     n = shuffle_partitions(df.sparkSession)
     docs = df.select(F.col(id_column).cast("long").alias("id"), F.encode(text_or_empty(text_column), "UTF-8").alias("content"))
     known = docs.where("id is not null")
-    screened = _screen(known, n, length, gram)
     block = F.pmod(F.xxhash64("id"), F.lit(n)).cast("long").alias("block")
-    marks = materialize(_marks(screened).select(block, "id", "keys"), "marks")
-    marked = marks.select("id").distinct()
-    again = known.join(marked, "id", "left_semi").select(block, "id", "content")
+    marks = materialize(_marks(_screen(known, n, length, gram)).select(block, "id", "keys"), "marks")
+    # Both uses below share one exchange of the texts.
+    texts = known.select(block, "id", "content").groupBy("block")
 
     def send(key: tuple, texts: pd.DataFrame, own: pd.DataFrame) -> pd.DataFrame:
-        rows = list(_send_contexts(Contexts(texts, own, length, gram), int(key[0]), n)) if len(texts) else []
-        return pd.DataFrame(rows, columns=[c.split()[0] for c in CONTEXTS.split(", ")]).astype({"block": "int64", "bucket": "int32"})
+        rows = list(Contexts(texts, own, length, gram, n).sent(int(key[0]))) if len(texts) and len(own) else []
+        return pd.DataFrame(rows, columns=["block", "bucket", "n", "packed"]).astype({"block": "int64", "bucket": "int32", "n": "int32"})
 
-    sent = again.groupBy("block").cogroup(marks.groupBy("block")).applyInPandas(send, CONTEXTS)
+    sent = texts.cogroup(marks.groupBy("block")).applyInPandas(send, CONTEXTS)
     replies = sent.groupBy("bucket").applyInPandas(_resolve_bucket(length), REPLIES)
-    told = marks.select("block", "id", "keys", *(F.lit(None).cast("binary").alias(c) for c in ("numbers", "runs", "lengths", "docs"))).unionByName(replies.select("block", F.lit(None).cast("long").alias("id"), F.lit(None).cast("binary").alias("keys"), "numbers", "runs", "lengths", "docs"))
+    nothing = lambda kind, name: F.lit(None).cast(kind).alias(name)
+    told = marks.select("block", "id", "keys", nothing("int", "bucket"), nothing("binary", "packed")).unionByName(replies.select("block", nothing("long", "id"), nothing("binary", "keys"), "bucket", "packed"))
     schema = RESULT + (", kept binary" if keep_text else "")
 
     def finish(texts: pd.DataFrame, told: pd.DataFrame) -> pd.DataFrame:
         rows = []
         if len(texts):
             is_mark = told["keys"].notna()
-            own = told[is_mark]
-            found = Contexts(texts, own.astype({"id": "int64"}), length, gram)
+            found = Contexts(texts, told[is_mark], length, gram, n)
             for doc, text, kept, spans in _remove(found, told[~is_mark], length):
                 rows.append((doc, len(text), len(text) - len(kept), spans, hashlib.sha256(kept).hexdigest()) + ((kept,) if keep_text else ()))
         return pd.DataFrame(rows, columns=[c.split()[0] for c in schema.split(", ")]).astype({"doc_id": "int64"})
 
-    changed = again.groupBy("block").cogroup(told.groupBy("block")).applyInPandas(finish, schema)
-    rest = known.join(marked, "id", "left_anti").unionByName(docs.where("id is null"))
-    as_is = rest.select(F.col("id").alias("doc_id"), F.octet_length("content").cast("long").alias("n_bytes"), F.lit(0).cast("long").alias("n_removed"), F.lit(0).cast("long").alias("n_spans"), F.sha2("content", 256).alias("kept_sha256"), *([F.col("content").alias("kept")] if keep_text else []))
+    changed = texts.cogroup(told.groupBy("block")).applyInPandas(finish, schema)
+    as_is = docs.where("id is null").select(F.col("id").alias("doc_id"), F.octet_length("content").cast("long").alias("n_bytes"), F.lit(0).cast("long").alias("n_removed"), F.lit(0).cast("long").alias("n_spans"), F.sha2("content", 256).alias("kept_sha256"), *([F.col("content").alias("kept")] if keep_text else []))
     return changed.unionByName(as_is)
