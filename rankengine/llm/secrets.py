@@ -93,7 +93,8 @@ def default_samples(docs: DataFrame, text_column: str = "text", id_column: str =
     a, b, c, d = (pick(k) for k in range(4))
     made = ids.select(F.explode(F.array(F.concat_ws("_", a, b, c, d), F.concat(a, F.initcap(b), F.initcap(c), F.initcap(d)), F.upper(F.concat_ws("_", a, b, c, d)), F.concat_ws("-", a, b, c, d), F.concat_ws("/", a, b, c, d), F.concat(a, b, c, d), F.concat_ws("_", a, b, F.pmod("id", F.lit(100)).cast("string")))).alias("string"))
     lines = ids.where("id < 200").select(F.explode(F.array(*(F.lit(c * 24) for c in "-_+/xX0"))).alias("string"))
-    chosen = docs.select(F.col(id_column).cast("long").alias("_id"), text_or_empty(text_column).alias("_text")).orderBy(F.xxhash64("_id"), "_id").limit(max_docs)
+    least = docs.select(F.col(id_column).cast("long").alias("_id")).distinct().orderBy(F.xxhash64("_id"), "_id").limit(max_docs)
+    chosen = docs.select(F.col(id_column).cast("long").alias("_id"), text_or_empty(text_column).alias("_text")).join(F.broadcast(least), "_id", "left_semi")
     # What the base rules find is a secret; the other words of the sample are ordinary.
     clean = F.col("_text")
     for _, pattern, _, _ in RULES:
