@@ -34,6 +34,8 @@ from .common import materialize, pack, shuffle_partitions, text_or_empty, unpack
 NO_ID = np.iinfo(np.int64).max  # stands for a null id: it never wins against another
 BLOCK_CHARS = 32_000_000
 BUDGET = 48_000_000
+#: Ids up to which an anti-join broadcasts them (16 bytes each); beyond, both sides are shuffled.
+BROADCAST_IDS = 2_000_000
 
 
 def normalized(column: str = "text"):
@@ -212,6 +214,7 @@ def exact_groups(df: DataFrame, id_column: str = "doc_id", text_column: str = "t
 
 
 def deduplicate(df: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
-    """The rows that stay, with all columns of `df`; the id must be unique for that, as a primary key is."""
-    kept = exact_groups(df, id_column, text_column).where("kept").select(F.col("doc_id").alias("_kept_id"))
-    return df.join(kept, df[id_column].eqNullSafe(kept["_kept_id"]), "left_semi")
+    """The rows that stay, with all columns of `df`; the id must be unique and set for that, as a primary key is."""
+    dropped = materialize(exact_groups(df, id_column, text_column).where("not kept").select(F.col("doc_id").alias("_dropped")), "dropped")
+    few = dropped.count() <= BROADCAST_IDS
+    return df.join(F.broadcast(dropped) if few else dropped, df[id_column] == dropped["_dropped"], "left_anti")

@@ -40,6 +40,8 @@ from .hashing import mix, set_print, shingle_sets
 
 BLOCK_BYTES = 10_000_000
 CELL = 256
+#: Ids up to which a semi-join broadcasts them (16 bytes each); beyond, both sides are shuffled.
+BROADCAST_IDS = 2_000_000
 
 
 def needed(s: int, t: int, percent: int) -> int:
@@ -57,7 +59,11 @@ SCREEN = "block long, bucket int, singles binary, owners binary, multiples binar
 
 
 def _screen(docs: DataFrame, buckets: int, shingle: int, percent: int) -> DataFrame:
-    """Blocks' rows: one for each bucket (its keys), and one with bucket -1 (its documents)."""
+    """Rows of each block: one with its documents, and one for each bucket in which it found shared keys.
+
+    Before the match a block's rows are one for each bucket (its keys) and one with a negative
+    bucket (its documents), which passes through.
+    """
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         ids: list[int] = []
@@ -95,7 +101,7 @@ def _screen(docs: DataFrame, buckets: int, shingle: int, percent: int) -> DataFr
                         sent = [(*x, short[a:b].tobytes()) for x, a, b in zip(sent, cuts[:-1], cuts[1:])]
                 full = [(k, *x) for k, x in enumerate(sent) if x[0] or x[2]]
                 yield pd.DataFrame({"block": block, "bucket": [x[0] for x in full], "singles": [x[1] for x in full], "owners": [x[2] for x in full], "multiples": [x[3] for x in full], "ids": None, "sizes": None, "even": None, "shared": None, "prints": None})
-            yield pd.DataFrame({"block": [block], "bucket": [-1], "singles": [None], "owners": [None], "multiples": [None], "ids": [pack(ids, "<i8")], "sizes": [pack(sizes, "<i4")], "even": [pack(even, "<i4")], "shared": [pack(shared, "<i4")], "prints": [pack(prints, "<i8")]})
+            yield pd.DataFrame({"block": [block], "bucket": [-1 - block % 1_000_003], "singles": [None], "owners": [None], "multiples": [None], "ids": [pack(ids, "<i8")], "sizes": [pack(sizes, "<i4")], "even": [pack(even, "<i4")], "shared": [pack(shared, "<i4")], "prints": [pack(prints, "<i8")]})
             ids, sizes, prints, seen, tokens, owners, held, seq = [], [], [], {}, [], [], 0, seq + 1
 
         for frame in frames:
@@ -122,7 +128,8 @@ def _screen(docs: DataFrame, buckets: int, shingle: int, percent: int) -> DataFr
         if ids:
             yield from flush()
 
-    return materialize(docs.withColumn("part", F.spark_partition_id()).mapInPandas(run, SCREEN), "screen")
+    sent = docs.withColumn("part", F.spark_partition_id()).mapInPandas(run, SCREEN)
+    return materialize(sent.groupBy("bucket").applyInPandas(_match_bucket, MATCHED), "screen")
 
 
 def _slices(texts: list[bytes], size: int = 400_000):
@@ -136,38 +143,40 @@ def _slices(texts: list[bytes], size: int = 400_000):
         yield at, len(texts)
 
 
+MATCHED = "block long, found binary, ids binary, sizes binary, even binary, shared binary, prints binary"
+
+
 def _match_bucket(rows: pd.DataFrame) -> pd.DataFrame:
     """For each block, how many more shared keys each document has in this bucket."""
+    if rows["bucket"].iloc[0] < 0:
+        return rows.assign(found=None)[["block", "found", "ids", "sizes", "even", "shared", "prints"]]
     singles = [unpack(x, "<u4") for x in rows["singles"]]
     multiples = [unpack(x, "<u4") for x in rows["multiples"]]
     key = np.concatenate(singles + multiples)
     # A multiple counts as two, so that it is shared on its own.
     weight = np.concatenate([np.ones(sum(map(len, singles)), np.int8), np.full(sum(map(len, multiples)), 2, np.int8)])
-    order = np.argsort(key, kind="stable")
+    order = np.argsort(key)
     ordered = key[order]
-    head = np.nonzero(np.concatenate(([True], ordered[1:] != ordered[:-1])))[0] if len(key) else np.empty(0, np.int64)
-    total = np.add.reduceat(weight[order].astype(np.int64), head) if len(head) else np.empty(0, np.int64)
+    head = np.nonzero(np.concatenate(([True], ordered[1:] != ordered[:-1])))[0]
+    total = np.add.reduceat(weight[order].astype(np.int64), head)
     shared = np.empty(len(key), bool)
     shared[order] = np.repeat(total > 1, np.diff(np.append(head, len(key))))
-    blocks, found, at = [], [], 0
+    out, at = [], 0
     for block, own, owners in zip(rows["block"], singles, rows["owners"]):
         hit = unpack(owners, "<u4")[shared[at : at + len(own)]]
         at += len(own)
         if len(hit):
-            blocks.append(block)
-            found.append(hit.tobytes())
-    return pd.DataFrame({"block": blocks, "found": found}).astype({"block": "int64"})
+            out.append((block, hit.tobytes(), None, None, None, None, None))
+    return pd.DataFrame(out, columns=["block", "found", "ids", "sizes", "even", "shared", "prints"]).astype({"block": "int64"})
 
 
 def _survivors(screened: DataFrame, percent: int) -> DataFrame:
     """Ids of documents that may link; of identical sets in a block only the first."""
-    matched = screened.where("bucket >= 0").select("bucket", "block", "singles", "owners", "multiples").groupBy("bucket").applyInPandas(_match_bucket, "block long, found binary")
-
-    def settle(members: pd.DataFrame, found: pd.DataFrame) -> pd.DataFrame:
-        m = members.iloc[0]
+    def settle(rows: pd.DataFrame) -> pd.DataFrame:
+        m = rows[rows["ids"].notna()].iloc[0]
         ids, sizes, even, shared = (unpack(m[c], t) for c, t in (("ids", "<i8"), ("sizes", "<i4"), ("even", "<i4"), ("shared", "<i4")))
         shared = shared.astype(np.int64)
-        for x in found["found"]:
+        for x in rows["found"].dropna():
             shared += np.bincount(unpack(x, "<u4"), minlength=len(ids))
         prints = unpack(m["prints"], "<i8").reshape(-1, 2)
         _, first = np.unique(prints, axis=0, return_index=True)
@@ -177,8 +186,7 @@ def _survivors(screened: DataFrame, percent: int) -> DataFrame:
         stays &= (sizes > 0) & (shared >= even - allowed)
         return pd.DataFrame({"id": ids[stays]})
 
-    members = screened.where("bucket = -1").select("block", "ids", "sizes", "even", "shared", "prints")
-    return members.groupBy("block").cogroup(matched.groupBy("block")).applyInPandas(settle, "id long")
+    return screened.groupBy("block").applyInPandas(settle, "id long")
 
 
 # ---------------------------------------------------------------- candidates
@@ -332,39 +340,49 @@ def _linked(percent: int):
     return F.col("shared") * 100 >= (F.col("size_a") + F.col("size_b") - F.col("shared")) * percent
 
 
-def _star(lists: DataFrame, seed: int, first_only: bool, percent: int) -> DataFrame:
-    """Each set with the pivot of its lists: of the list's sets the one with the smallest hash."""
-    # With one seed for all keys a group of near copies meets the same pivot in all its lists.
-    salt = F.xxhash64("id", F.lit(seed)) if first_only else F.xxhash64("id", "key", F.lit(seed))
-    fields = ["id", "size", "place", "rest"] + [c for c in lists.columns if c == "label"]
-    pivots = lists.groupBy("key").agg(F.min(F.struct(salt.alias("h"), *fields)).alias("p"))
-    own = (lists.where("place <= 2") if first_only else lists).alias("x")
-    pairs = own.join(pivots, "key").where("x.id <> p.id").where(_can_link("x", "p", percent))
-    if "label" in fields:
-        pairs = pairs.where("x.label <> p.label")
-    return pairs.select(F.col("p.id").alias("a"), F.col("x.id").alias("b")).distinct()
-
-
-def find_links(lists: DataFrame, sets: DataFrame, percent: int, rounds: int = 2) -> DataFrame:
-    """Links (a, b) whose components are those of all pairs that reach the threshold."""
-    compared = materialize(_verify(_star(lists, 0, True, percent), sets, percent), "compared")
-    found = [compared]
-    for seed in range(1, rounds + 2):
-        links = _union(found).where(_linked(percent)).select("a", "b")
-        label = components(links)
-        lists = lists.drop("label").join(label.select("id", "label"), "id", "left").withColumn("label", F.coalesce("label", "id"))
-        # Lists whose sets are all connected have nothing left to tell.
-        open_keys = lists.groupBy("key").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("key")
-        lists = materialize(lists.join(open_keys, "key").select("key", "id", "size", "place", "rest", "label"), "lists")
+def _pivots(lists: DataFrame, seed: int) -> DataFrame:
+    """(key, p): of each list the set with the smallest hash.
+
+    With seed 0 the hash is of the set alone, so that a group of near copies meets the same
+    pivot in all its lists; other seeds give each list a pivot of its own.
+    """
+    salt = F.xxhash64("id", F.lit(seed)) if seed == 0 else F.xxhash64("id", "key", F.lit(seed))
+    return lists.groupBy("key").agg(F.min(F.struct(salt.alias("h"), "id", "size", "place", "rest", "label")).alias("p"))
+
+
+def find_links(lists: DataFrame, sets: DataFrame, percent: int, rounds: int = 3) -> DataFrame:
+    """Links (a, b) whose components are those of all pairs that reach the threshold.
+
+    In each round the sets of a list are compared with its pivot, which then leaves the list:
+    it has met all the others. What the rounds leave is compared pair by pair.
+    """
+    lists = lists.withColumn("label", F.col("id"))
+    found: list[DataFrame] = []
+    for seed in range(rounds):
+        met = lists.alias("x").join(_pivots(lists, seed), "key").where("x.id <> p.id")
+        pairs = met.where("x.label <> p.label").where(_can_link("x", "p", percent)).select(F.col("p.id").alias("a"), F.col("x.id").alias("b")).distinct()
+        found.append(materialize(_verify(_without(pairs, found), sets, percent), "compared"))
+        label = components(_union(found).where(_linked(percent)).select("a", "b"))
+        rest = met.select("key", "x.id", "x.size", "x.place", "x.rest")
+        rest = rest.join(label.select("id", "label"), "id", "left").withColumn("label", F.coalesce("label", "id"))
+        # A list whose sets are all connected has nothing left to tell.
+        open_keys = rest.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high").select("key")
+        lists = materialize(rest.join(open_keys, "key").select("key", "id", "size", "place", "rest", "label"), "lists")
         if lists.isEmpty():
-            break
-        pairs = _star(lists, seed, False, percent) if seed <= rounds else _remaining(lists, _union(found), percent)
-        done = _union(found).select("a", "b")
-        pairs = pairs.join(done, ["a", "b"], "left_anti").join(done.select(F.col("b").alias("a"), F.col("a").alias("b")), ["a", "b"], "left_anti")
-        found.append(materialize(_verify(pairs, sets, percent), "compared"))
+            return _union(found).where(_linked(percent)).select("a", "b")
+    pairs = materialize(_remaining(lists, found, percent), "pairs")
+    found.append(materialize(_verify(_without(pairs, found), sets, percent), "compared"))
     return _union(found).where(_linked(percent)).select("a", "b")
 
 
+def _without(pairs: DataFrame, found: list[DataFrame]) -> DataFrame:
+    """Pairs that weren't compared yet, in either order."""
+    if not found:
+        return pairs
+    done = _union(found).select("a", "b")
+    return pairs.join(done.unionByName(done.select(F.col("b").alias("a"), F.col("a").alias("b"))), ["a", "b"], "left_anti")
+
+
 def _union(frames: list[DataFrame]) -> DataFrame:
     out = frames[0]
     for f in frames[1:]:
@@ -372,23 +390,27 @@ def _union(frames: list[DataFrame]) -> DataFrame:
     return out
 
 
-def _remaining(lists: DataFrame, compared: DataFrame, percent: int) -> DataFrame:
+def _remaining(lists: DataFrame, found: list[DataFrame], percent: int) -> DataFrame:
     """All pairs of a list that sizes and components leave, less those too far apart.
 
     Both sets' distances to a pivot p that both were compared with bound their own from below:
     d(a, b) >= |d(a, p) - d(b, p)|.
     """
     away = 1 - F.col("shared") / (F.col("size_a") + F.col("size_b") - F.col("shared"))
-    to_pivot = compared.select(F.col("b").alias("id"), F.col("a").alias("pivot"), away.alias("d")).groupBy("id").agg(F.map_from_entries(F.collect_set(F.struct("pivot", "d"))).alias("far"))
+    to_pivot = lambda rows: rows.select(F.col("b").alias("id"), F.col("a").alias("pivot"), away.alias("d"))
+    # The first round's pivot is one number to look at before the map of all.
+    first = to_pivot(found[0]).groupBy("id").agg(F.min(F.struct("pivot", "d")).alias("near"))
+    every = to_pivot(_union(found)).groupBy("id").agg(F.map_from_entries(F.collect_set(F.struct("pivot", "d"))).alias("far"))
     # Of each list the component with the most sets is one side only: inside it nothing is open.
     major = lists.groupBy("key", "label").agg(F.count("*").alias("n")).groupBy("key").agg(F.max_by("label", F.struct("n", "label")).alias("major"))
-    x = lists.join(to_pivot, "id", "left")
+    x = lists.join(first, "id", "left").join(every, "id", "left")
     minor = x.join(major, "key").where("label <> major").drop("major")
-    pair = minor.alias("l").join(x.alias("r"), F.expr("l.key = r.key and l.label <> r.label") & _can_link("l", "r", percent))
     limit = 1 - percent / 100 + 1e-9
-    apart = F.exists(F.map_entries("l.far"), lambda e: F.abs(e["value"] - F.try_element_at(F.col("r.far"), e["key"])) > limit)
-    left = pair.where(~F.coalesce(apart, F.lit(False))).select(F.least("l.id", "r.id").alias("a"), F.greatest("l.id", "r.id").alias("b"))
-    return left.distinct()
+    near = F.coalesce((F.col("l.near.pivot") != F.col("r.near.pivot")) | (F.abs(F.col("l.near.d") - F.col("r.near.d")) <= limit), F.lit(True))
+    far = F.exists(F.map_entries("l.far"), lambda e: F.abs(e["value"] - F.try_element_at(F.col("r.far"), e["key"])) > limit)
+    met = F.coalesce(F.map_contains_key("l.far", F.col("r.id")), F.lit(False)) | F.coalesce(F.map_contains_key("r.far", F.col("l.id")), F.lit(False))
+    pair = minor.alias("l").join(x.alias("r"), F.expr("l.key = r.key and l.label <> r.label") & _can_link("l", "r", percent) & near & ~met & ~F.coalesce(far, F.lit(False)))
+    return pair.select(F.least("l.id", "r.id").alias("a"), F.greatest("l.id", "r.id").alias("b")).distinct()
 
 
 # ---------------------------------------------------------------- the operator
@@ -406,7 +428,7 @@ def near_duplicates(df: DataFrame, percent: int = 75, shingle: int = 5, id_colum
                 p = unpack(prints, "<i8").reshape(-1, 2)
                 yield pd.DataFrame({"id": unpack(ids, "<i8"), "size": unpack(sizes, "<i4"), "p": p[:, 0], "q": p[:, 1]})
 
-    members = screened.where("bucket = -1").select("ids", "sizes", "prints").mapInPandas(open_members, "id long, size int, p long, q long")
+    members = screened.where("ids is not null").select("ids", "sizes", "prints").mapInPandas(open_members, "id long, size int, p long, q long")
     classes = members.where("size > 0").groupBy("p", "q", "size").agg(F.min("id").alias("class"))
     survivors = materialize(_survivors(screened, percent).distinct(), "survivors")
 
@@ -418,7 +440,8 @@ def near_duplicates(df: DataFrame, percent: int = 75, shingle: int = 5, id_colum
                 prints = [set_print(x) for x in own]
                 yield pd.DataFrame({"id": f["id"].iloc[a:b].to_numpy(), "size": [len(x) for x in own], "p": [x[0] for x in prints], "q": [x[1] for x in prints], "tokens": [x.astype("<u8").tobytes() for x in own]})
 
-    again = known.join(survivors, "id", "left_semi").mapInPandas(make_sets, "id long, size int, p long, q long, tokens binary")
+    few = survivors.count() <= BROADCAST_IDS
+    again = known.join(F.broadcast(survivors) if few else survivors, "id", "left_semi").mapInPandas(make_sets, "id long, size int, p long, q long, tokens binary")
     sets = again.groupBy("p", "q", "size").agg(F.min_by("tokens", "id").alias("tokens")).join(classes, ["p", "q", "size"]).select(F.col("class").alias("id"), "size", "tokens")
     sets = materialize(sets, "sets")
     lists = _candidate_lists(sets, percent)
@@ -440,5 +463,6 @@ def _without_id(docs: DataFrame, shingle: int) -> DataFrame:
 def keep_one(df: DataFrame, id_column: str = "doc_id", **options) -> DataFrame:
     """All columns of the rows that stay: of each group of near duplicates the smallest id."""
     groups = near_duplicates(df, id_column=id_column, **options)
-    dropped = groups.where("component_id <> doc_id").select(F.col("doc_id").alias("_dropped")).distinct()
-    return df.join(dropped, df[id_column] == dropped["_dropped"], "left_anti")
+    dropped = materialize(groups.where("component_id <> doc_id").select(F.col("doc_id").alias("_dropped")).distinct(), "dropped")
+    few = dropped.count() <= BROADCAST_IDS
+    return df.join(F.broadcast(dropped) if few else dropped, df[id_column] == dropped["_dropped"], "left_anti")
