@@ -104,7 +104,7 @@ def _bag(text: str, buckets: int) -> tuple[np.ndarray, np.ndarray]:
     features, owners = word_features(list(words), buckets)
     found, at = np.unique(features, return_inverse=True)
     counts = np.bincount(at, weights=times[owners], minlength=len(found)) if len(found) else np.empty(0)
-    return found, counts
+    return found.astype(np.int32), counts.astype(np.float32)
 
 
 def train(texts: list[str], labels: list[int], buckets: int = 1 << 17, dim: int = 8, updates: int = 60_000, rate: float = 1.0, balance: float = 0.7, min_documents: int = 40, seed: int = 13) -> SubwordSoftmax:
@@ -122,7 +122,9 @@ def train(texts: list[str], labels: list[int], buckets: int = 1 << 17, dim: int
     bias = np.zeros(2)
     bags = [_bag(t, buckets) for t in texts]
     # Features of a few documents would only serve to learn those by heart; they stay zero.
-    documents = np.bincount(np.concatenate([f for f, _ in bags]), minlength=buckets)
+    documents = np.zeros(buckets, np.int64)
+    for features, _ in bags:
+        documents[features] += 1
     common = documents >= min(min_documents, max(1, len(bags) // 50))
     vectors[~common] = 0
     bags = [(f[common[f]], c[common[f]] / max(1, c.sum())) for f, c in bags]
@@ -156,16 +158,30 @@ def held_out(id_column: str):
     return F.coalesce(F.crc32(F.col(id_column).cast("string").cast("binary")) % 5 == 0, F.lit(False))
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, max_rows: int, id_column: str = "doc_id", text_column: str = "text", label_column: str = "toxic") -> tuple[list[str], list[int]]:
-    """At most `max_rows` labelled documents outside the held-out fold, in a fixed order."""
+def training_rows(docs: DataFrame, labels: DataFrame, max_rows: int, id_column: str = "doc_id", text_column: str = "text", label_column: str = "toxic") -> DataFrame:
+    """(_id, _text, _label) of at most `max_rows` labelled documents outside the held-out fold."""
     chosen = labels.select(F.col(id_column).cast("long").alias("_id"), F.col(label_column).cast("int").alias("_label")).where("_id is not null and _label is not null")
     chosen = chosen.where(~held_out("_id")).groupBy("_id").agg(F.max("_label").alias("_label")).orderBy(F.xxhash64("_id"), "_id").limit(max_rows)
-    rows = docs.select(F.col(id_column).cast("long").alias("_id"), text_or_empty(text_column).alias("_text")).join(F.broadcast(chosen), "_id").orderBy("_id", "_text").limit(max_rows).toPandas()
-    return rows["_text"].tolist(), rows["_label"].tolist()
+    rows = docs.select(F.col(id_column).cast("long").alias("_id"), text_or_empty(text_column).alias("_text")).join(F.broadcast(chosen), "_id")
+    return rows.orderBy("_id", "_text").limit(max_rows)
 
 
 def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 4000, **columns) -> SubwordSoftmax:
-    return train(*training_rows(docs, labels, max_rows, **columns))
+    """Trains in one task on the bounded sample; only the parameters reach the driver."""
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        texts: list[str] = []
+        labels: list[int] = []
+        for f in frames:
+            texts += f["_text"].tolist()
+            labels += f["_label"].tolist()
+        model = train(texts, labels)
+        yield pd.DataFrame({"vectors": [model.vectors.tobytes()], "weights": [model.weights.tobytes()], "bias": [model.bias.tobytes()]})
+
+    row = training_rows(docs, labels, max_rows, **columns).coalesce(1).mapInPandas(run, "vectors binary, weights binary, bias binary").first()
+    if row is None:  # no labelled rows at all
+        return train([], [])
+    weights = np.frombuffer(row["weights"], np.float64).reshape(2, -1)
+    return SubwordSoftmax(np.frombuffer(row["vectors"], np.float32).reshape(-1, weights.shape[1]), weights, np.frombuffer(row["bias"], np.float64))
 
 
 class Scorer:
