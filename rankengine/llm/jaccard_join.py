@@ -12,8 +12,8 @@
    is dropped.
 4. Links. First every set is compared with one pivot of each of its lists; then only sets
    that are not yet connected are compared, with further pivots, and finally all pairs of a
-   list that the components, the sizes and the triangle inequality of the Jaccard distance
-   leave open. A pair inside one component can't change the result.
+   list that the components, the sizes, bitmaps of the sets and the triangle inequality of the
+   Jaccard distance leave open. A pair inside one component can't change the result.
 5. Components of the links, then every document gets that of its set.
 
 Every comparison is exact on 64-bit shingle hashes.
@@ -40,6 +40,10 @@ from .hashing import mix, set_print, shingle_sets
 
 BLOCK_BYTES = 10_000_000
 CELL = 256
+#: Longs in a set's bitmap.
+BITS = 16
+#: Pivots that a group of near copies has in each round after the first.
+PIVOTS = 8
 #: Ids up to which a semi-join broadcasts them (16 bytes each); beyond, both sides are shuffled.
 BROADCAST_IDS = 2_000_000
 
@@ -344,9 +348,9 @@ def _pivots(lists: DataFrame, seed: int) -> DataFrame:
     """(key, p): of each list the set with the smallest hash.
 
     With seed 0 the hash is of the set alone, so that a group of near copies meets the same
-    pivot in all its lists; other seeds give each list a pivot of its own.
+    pivot in all its lists; other seeds spread a group's lists over a few pivots.
     """
-    salt = F.xxhash64("id", F.lit(seed)) if seed == 0 else F.xxhash64("id", "key", F.lit(seed))
+    salt = F.xxhash64("id", F.lit(seed)) if seed == 0 else F.xxhash64("id", F.pmod("key", F.lit(PIVOTS)), F.lit(seed))
     return lists.groupBy("key").agg(F.min(F.struct(salt.alias("h"), "id", "size", "place", "rest", "label")).alias("p"))
 
 
@@ -370,7 +374,7 @@ def find_links(lists: DataFrame, sets: DataFrame, percent: int, rounds: int = 3)
         lists = materialize(rest.join(open_keys, "key").select("key", "id", "size", "place", "rest", "label"), "lists")
         if lists.isEmpty():
             return _union(found).where(_linked(percent)).select("a", "b")
-    pairs = materialize(_remaining(lists, found, percent), "pairs")
+    pairs = materialize(_remaining(lists, sets, found, percent), "pairs")
     found.append(materialize(_verify(_without(pairs, found), sets, percent), "compared"))
     return _union(found).where(_linked(percent)).select("a", "b")
 
@@ -390,26 +394,34 @@ def _union(frames: list[DataFrame]) -> DataFrame:
     return out
 
 
-def _remaining(lists: DataFrame, found: list[DataFrame], percent: int) -> DataFrame:
-    """All pairs of a list that sizes and components leave, less those too far apart.
+def bitmap(tokens: np.ndarray) -> np.ndarray:
+    """BITS longs with the bit of each shingle set."""
+    bits = np.zeros(64 * BITS, np.uint8)
+    bits[((tokens >> np.uint64(20)) % np.uint64(64 * BITS)).astype(np.int64)] = 1
+    return np.packbits(bits, bitorder="little").view("<i8")
 
-    Both sets' distances to a pivot p that both were compared with bound their own from below:
-    d(a, b) >= |d(a, p) - d(b, p)|.
+
+def _remaining(lists: DataFrame, sets: DataFrame, found: list[DataFrame], percent: int) -> DataFrame:
+    """All pairs of a list that sizes and components leave, less those that surely fall short.
+
+    A bit that one bitmap has and the other has not stands for a shingle of one set alone, so
+    it bounds what they share. And both sets' distances to a pivot p that both were compared
+    with bound their own from below: d(a, b) >= |d(a, p) - d(b, p)|.
     """
     away = 1 - F.col("shared") / (F.col("size_a") + F.col("size_b") - F.col("shared"))
-    to_pivot = lambda rows: rows.select(F.col("b").alias("id"), F.col("a").alias("pivot"), away.alias("d"))
-    # The first round's pivot is one number to look at before the map of all.
-    first = to_pivot(found[0]).groupBy("id").agg(F.min(F.struct("pivot", "d")).alias("near"))
-    every = to_pivot(_union(found)).groupBy("id").agg(F.map_from_entries(F.collect_set(F.struct("pivot", "d"))).alias("far"))
+    first = found[0].select(F.col("b").alias("id"), F.col("a").alias("pivot"), away.alias("d")).groupBy("id").agg(F.min(F.struct("pivot", "d")).alias("near"))
     # Of each list the component with the most sets is one side only: inside it nothing is open.
     major = lists.groupBy("key", "label").agg(F.count("*").alias("n")).groupBy("key").agg(F.max_by("label", F.struct("n", "label")).alias("major"))
-    x = lists.join(first, "id", "left").join(every, "id", "left")
+    x = lists.join(first, "id", "left").join(sets.select("id", *(F.get("bits", F.lit(k)).alias(f"bits{k}") for k in range(BITS))), "id")
     minor = x.join(major, "key").where("label <> major").drop("major")
     limit = 1 - percent / 100 + 1e-9
     near = F.coalesce((F.col("l.near.pivot") != F.col("r.near.pivot")) | (F.abs(F.col("l.near.d") - F.col("r.near.d")) <= limit), F.lit(True))
-    far = F.exists(F.map_entries("l.far"), lambda e: F.abs(e["value"] - F.try_element_at(F.col("r.far"), e["key"])) > limit)
-    met = F.coalesce(F.map_contains_key("l.far", F.col("r.id")), F.lit(False)) | F.coalesce(F.map_contains_key("r.far", F.col("l.id")), F.lit(False))
-    pair = minor.alias("l").join(x.alias("r"), F.expr("l.key = r.key and l.label <> r.label") & _can_link("l", "r", percent) & near & ~met & ~F.coalesce(far, F.lit(False)))
+
+    def enough(x: str, y: str):
+        only = sum((F.bit_count(F.col(f"{x}.bits{k}").bitwiseAND(F.bitwise_not(F.col(f"{y}.bits{k}")))) for k in range(BITS)), F.lit(0))
+        return (F.col(f"{x}.size") - only) * (100 + percent) >= (F.col("l.size") + F.col("r.size")) * percent
+
+    pair = minor.alias("l").join(x.alias("r"), F.expr("l.key = r.key and l.label <> r.label") & _can_link("l", "r", percent) & near & enough("l", "r") & enough("r", "l"))
     return pair.select(F.least("l.id", "r.id").alias("a"), F.greatest("l.id", "r.id").alias("b")).distinct()
 
 
@@ -438,11 +450,11 @@ def near_duplicates(df: DataFrame, percent: int = 75, shingle: int = 5, id_colum
             for a, b in _slices(texts):
                 own = shingle_sets(texts[a:b], shingle)
                 prints = [set_print(x) for x in own]
-                yield pd.DataFrame({"id": f["id"].iloc[a:b].to_numpy(), "size": [len(x) for x in own], "p": [x[0] for x in prints], "q": [x[1] for x in prints], "tokens": [x.astype("<u8").tobytes() for x in own]})
+                yield pd.DataFrame({"id": f["id"].iloc[a:b].to_numpy(), "size": [len(x) for x in own], "p": [x[0] for x in prints], "q": [x[1] for x in prints], "tokens": [x.astype("<u8").tobytes() for x in own], "bits": [bitmap(x) for x in own]})
 
     few = survivors.count() <= BROADCAST_IDS
-    again = known.join(F.broadcast(survivors) if few else survivors, "id", "left_semi").mapInPandas(make_sets, "id long, size int, p long, q long, tokens binary")
-    sets = again.groupBy("p", "q", "size").agg(F.min_by("tokens", "id").alias("tokens")).join(classes, ["p", "q", "size"]).select(F.col("class").alias("id"), "size", "tokens")
+    again = known.join(F.broadcast(survivors) if few else survivors, "id", "left_semi").mapInPandas(make_sets, "id long, size int, p long, q long, tokens binary, bits array<long>")
+    sets = again.groupBy("p", "q", "size").agg(F.min_by("tokens", "id").alias("tokens"), F.min_by("bits", "id").alias("bits")).join(classes, ["p", "q", "size"]).select(F.col("class").alias("id"), "size", "tokens", "bits")
     sets = materialize(sets, "sets")
     lists = _candidate_lists(sets, percent)
     label = components(find_links(lists, sets, percent)).select(F.col("id").alias("class"), "label")
