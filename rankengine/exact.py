@@ -96,7 +96,7 @@ def rank(df: DataFrame, column: str, probes: list, weight: str | None = None) ->
 
     One aggregation to two numbers for each gap between probes; those meet at the driver.
     """
-    probes = sorted(set(probes))
+    probes = sorted({p.item() if hasattr(p, "item") else p for p in probes})  # numpy scalars too
     rows = df.where(F.col(column).isNotNull()).select(F.col(column).alias("value"), (F.col(weight) if weight else F.lit(1)).cast("long").alias("w"))
     counted = rows.withColumn("gap", locate(F.col("value"), probes))
     same = F.array(*(F.lit(p) for p in probes)) if probes else None
@@ -180,7 +180,8 @@ def multipass(df: DataFrame, column: str, phis, passes: int = 2, eps: float = 0.
 def _bracket(state, k: int, low, high) -> tuple:
     """Summary values whose rank intervals lie surely below and above position k."""
     lower, upper = state.bounds(k)
-    return (lower if lower is not None else low), (upper if upper is not None else high)
+    plain = lambda v: v.item() if hasattr(v, "item") else v
+    return (plain(lower) if lower is not None else low), (plain(upper) if upper is not None else high)
 
 
 def remaining(updates: DataFrame, item: str = "item", delta: str = "delta") -> DataFrame:

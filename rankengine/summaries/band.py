@@ -412,7 +412,7 @@ def build(df: DataFrame, column: str, eps: float, variant: str = "batch", by: li
 
     partial = rows.withColumn("pid", F.spark_partition_id()).mapInPandas(leaves, inner)
     some = partial.groupBy("part").applyInPandas(combine(2 * eps / 3, 0), inner)
-    return some.groupBy(F.lit(0)).applyInPandas(combine(eps, 0), inner).drop("part")
+    return some.groupBy().applyInPandas(combine(eps, 0), inner).drop("part")
 
 
 def collect(summary: DataFrame) -> Band:

@@ -74,7 +74,7 @@ def compress(nodes: DataFrame, log_u: int, eps: float, middle: int = 14) -> Data
     root = F.expr(f"shiftright(node, {middle} - level)")
     done = below.withColumn("root", root).groupBy("root").applyInPandas(lambda rows: low(rows), NODES)
     above = done.where(F.col("level") == middle).unionByName(nodes.where(F.col("level") >= middle))
-    top = above.groupBy(F.lit(0)).applyInPandas(high, NODES)  # at most 2^(log_u - middle) nodes
+    top = above.groupBy().applyInPandas(high, NODES)  # at most 2^(log_u - middle) nodes
     return done.where(F.col("level") < middle).unionByName(top).where("c > 0")
 
 

@@ -354,7 +354,7 @@ def build(df: DataFrame, column: str, eps: float, kind: str = "halving", seed: i
     if order_by:
         return partial.drop("part")
     some = partial.groupBy("part").applyInPandas(lambda key, rows: join(rows.to_dict("records"), (), int(key[0])), inner)
-    return some.groupBy(F.lit(0)).applyInPandas(lambda rows: join(rows.to_dict("records"), ()), inner).drop("part")
+    return some.groupBy().applyInPandas(lambda rows: join(rows.to_dict("records"), ()), inner).drop("part")
 
 
 def query(summary: DataFrame, phis) -> DataFrame:
