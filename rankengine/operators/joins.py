@@ -38,15 +38,16 @@ def rollup_quantiles(df: DataFrame, dims: list[str], column: str, eps: float, ph
     base = band.build(df, column, eps / 2, by=dims)
     schema = base.schema
     out = None
-    for k in range(len(dims), -1, -1):
-        own = dims[:k]
-
-        def join(key: tuple, rows: pd.DataFrame, own=own) -> pd.DataFrame:
+    def joiner(own: list[str]):
+        def join(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
             state = band.merge([band._state(r) for r in rows.to_dict("records")], eps)
             row = dict(zip(own, key)) | {d: None for d in dims if d not in own} | band._row(state, "band_rollup")
             return pd.DataFrame([row], columns=schema.fieldNames())
 
-        grouped = base.groupBy(*own) if own else base.groupBy()
-        one = band.query(grouped.applyInPandas(join, schema), phis).withColumn("depth", F.lit(k))
+        return join
+
+    for k in range(len(dims), -1, -1):
+        own = dims[:k]
+        one = band.query(base.groupBy(*own).applyInPandas(joiner(own), schema), phis).withColumn("depth", F.lit(k))
         out = one if out is None else out.unionByName(one)
     return out

@@ -142,7 +142,7 @@ class HeapBand(Band):
     """Drops at most one tuple after each insertion: the new one, else the least of a lazy heap."""
 
     def insert_all(self, items) -> None:
-        values, g, d = list(self.values), list(self.g), list(self.d)
+        values, g, d = list(self.values), self.g.tolist(), self.d.tolist()
         keys = list(range(len(values)))  # list positions shift, so tuples have numbers of their own
         number = len(keys)
         info = {k: [v, int(x), int(y)] for k, v, x, y in zip(keys, values, g, d)}
@@ -211,7 +211,7 @@ class TheoryBand(Band):
 
     def insert_all(self, items) -> None:
         period = max(1, int(1 / (2 * self.eps)))
-        values, g, d = list(self.values), list(self.g[:-1]), list(self.d[:-1])
+        values, g, d = list(self.values), self.g[:-1].tolist(), self.d[:-1].tolist()
         for x in items:
             i = bisect.bisect_right(values, x)
             full = self.cap - 1 if 0 < i < len(values) else 0

@@ -37,11 +37,13 @@ def uniform_sql(x: str, log_u: int) -> str:
 
 
 def normal_sql(x: str, log_u: int, per_mille: int) -> str:
-    """Twelve summed uniforms around the middle, scaled to a deviation of so many thousandths of the universe."""
+    """Twelve summed uniforms around the middle, scaled to a deviation of so many thousandths of the universe.
+
+    What lies beyond an end wraps around, so that no value piles up there.
+    """
     u = 1 << log_u
     total = " + ".join(f"(({_linear(x, k)}) % 65536)" for k in range(1, 13))
-    scaled = f"greatest(0, {u // 2 * 65536} + (({total}) - 393216) * {u * per_mille // 1000}) // 65536"
-    return f"least({u - 1}, {scaled})"
+    return f"(({(u // 2 + 8 * u) * 65536} + (({total}) - 393216) * {u * per_mille // 1000}) // 65536) % {u}"
 
 
 def uniform(spark: SparkSession, n: int, log_u: int) -> tuple[DataFrame, Domain]:
