@@ -38,7 +38,7 @@ from .common import materialize, pack, shuffle_partitions, text_or_empty, unpack
 from .components import components
 from .hashing import mix, set_print, shingle_sets
 
-BLOCK_BYTES = 10_000_000
+BLOCK_BYTES = 6_000_000
 CELL = 256
 #: Longs in a set's bitmap.
 BITS = 16
@@ -365,7 +365,8 @@ def find_links(lists: DataFrame, sets: DataFrame, percent: int, rounds: int = 3)
     for seed in range(rounds):
         met = lists.alias("x").join(_pivots(lists, seed), "key").where("x.id <> p.id")
         pairs = met.where("x.label <> p.label").where(_can_link("x", "p", percent)).select(F.col("p.id").alias("a"), F.col("x.id").alias("b")).distinct()
-        found.append(materialize(_verify(_without(pairs, found), sets, percent), "compared"))
+        pairs = materialize(_without(pairs, found), "pairs")
+        found.append(materialize(_verify(pairs, sets, percent), "compared"))
         label = components(_union(found).where(_linked(percent)).select("a", "b"))
         rest = met.select("key", "x.id", "x.size", "x.place", "x.rest")
         rest = rest.join(label.select("id", "label"), "id", "left").withColumn("label", F.coalesce("label", "id"))
@@ -374,8 +375,8 @@ def find_links(lists: DataFrame, sets: DataFrame, percent: int, rounds: int = 3)
         lists = materialize(rest.join(open_keys, "key").select("key", "id", "size", "place", "rest", "label"), "lists")
         if lists.isEmpty():
             return _union(found).where(_linked(percent)).select("a", "b")
-    pairs = materialize(_remaining(lists, sets, found, percent), "pairs")
-    found.append(materialize(_verify(_without(pairs, found), sets, percent), "compared"))
+    pairs = materialize(_without(_remaining(lists, sets, found, percent), found), "pairs")
+    found.append(materialize(_verify(pairs, sets, percent), "compared"))
     return _union(found).where(_linked(percent)).select("a", "b")
 
 
