@@ -24,11 +24,18 @@ def shared_dir(spark: SparkSession) -> str:
     return shared_dir.own
 
 
-def materialize(df: DataFrame, tag: str) -> DataFrame:
-    """Write `df` as Parquet into the shared folder and read it back; this cuts the lineage."""
+#: Rows of a narrow table that go into one file.
+FILE_ROWS = 250_000
+
+
+def materialize(df: DataFrame, tag: str, rows: int | None = None) -> DataFrame:
+    """Write `df` as Parquet into the shared folder and read it back; this cuts the lineage.
+
+    `rows`: about how many narrow rows to expect, so that a small table is few files.
+    """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/rankengine/{tag}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    (df if rows is None else df.coalesce(rows // FILE_ROWS + 1)).write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 

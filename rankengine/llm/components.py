@@ -13,18 +13,21 @@ from pyspark.sql import functions as F
 from .common import materialize
 
 
-def components(links: DataFrame, max_rounds: int = 60) -> DataFrame:
-    """(id, label) of every id in `links(a, b)`; the label is the smallest id that it reaches."""
+def components(links: DataFrame, rows: int | None = None, max_rounds: int = 60) -> DataFrame:
+    """(id, label) of every id in `links(a, b)`; the label is the smallest id that it reaches.
+
+    `rows`: about how many links there are.
+    """
     both = links.select("a", "b").unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).where("a <> b").distinct()
-    both = materialize(both, "links")
-    labels = materialize(both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("label")).withColumnRenamed("a", "id"), "labels")
+    both = materialize(both, "links", rows and 2 * rows)
+    labels = materialize(both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("label")).withColumnRenamed("a", "id"), "labels", rows)
     for _ in range(max_rounds):
         near = both.join(labels.select(F.col("id").alias("b"), F.col("label").alias("other")), "b").groupBy("a").agg(F.min("other").alias("other"))
         lower = labels.join(near, labels["id"] == near["a"]).select("id", F.col("label").alias("old"), F.least("label", "other").alias("label"))
         # The id that gives its name to a label may itself have a smaller one by now.
         jump = lower.groupBy("old").agg(F.min("label").alias("hop"))
         step = lower.join(jump.select(F.col("old").alias("label"), "hop"), "label", "left").select("id", "old", F.least("label", F.coalesce("hop", "label")).alias("label"))
-        new = materialize(step, "labels")
+        new = materialize(step, "labels", rows)
         changed = new.where("label <> old").count()
         labels = new.select("id", "label")
         if not changed:

@@ -361,19 +361,22 @@ def find_links(lists: DataFrame, sets: DataFrame, percent: int, rounds: int = 3)
     it has met all the others. What the rounds leave is compared pair by pair.
     """
     lists = lists.withColumn("label", F.col("id"))
+    n = lists.count()
     found: list[DataFrame] = []
     for seed in range(rounds):
         met = lists.alias("x").join(_pivots(lists, seed), "key").where("x.id <> p.id")
         pairs = met.where("x.label <> p.label").where(_can_link("x", "p", percent)).select(F.col("p.id").alias("a"), F.col("x.id").alias("b")).distinct()
         pairs = materialize(_without(pairs, found), "pairs")
         found.append(materialize(_verify(pairs, sets, percent), "compared"))
-        label = components(_union(found).where(_linked(percent)).select("a", "b"))
+        links = _union(found).where(_linked(percent)).select("a", "b")
+        label = components(links, links.count())
         rest = met.select("key", "x.id", "x.size", "x.place", "x.rest")
         rest = rest.join(label.select("id", "label"), "id", "left").withColumn("label", F.coalesce("label", "id"))
         # A list whose sets are all connected has nothing left to tell.
         open_keys = rest.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high").select("key")
-        lists = materialize(rest.join(open_keys, "key").select("key", "id", "size", "place", "rest", "label"), "lists")
-        if lists.isEmpty():
+        lists = materialize(rest.join(open_keys, "key").select("key", "id", "size", "place", "rest", "label"), "lists", n)
+        n = lists.count()
+        if not n:
             return _union(found).where(_linked(percent)).select("a", "b")
     pairs = materialize(_without(_remaining(lists, sets, found, percent), found), "pairs")
     found.append(materialize(_verify(pairs, sets, percent), "compared"))
@@ -458,7 +461,8 @@ def near_duplicates(df: DataFrame, percent: int = 75, shingle: int = 5, id_colum
     sets = again.groupBy("p", "q", "size").agg(F.min_by("tokens", "id").alias("tokens"), F.min_by("bits", "id").alias("bits")).join(classes, ["p", "q", "size"]).select(F.col("class").alias("id"), "size", "tokens", "bits")
     sets = materialize(sets, "sets")
     lists = _candidate_lists(sets, percent)
-    label = components(find_links(lists, sets, percent)).select(F.col("id").alias("class"), "label")
+    links = find_links(lists, sets, percent)
+    label = components(links, links.count()).select(F.col("id").alias("class"), "label")
     named = members.join(classes, ["p", "q", "size"], "left").join(label, "class", "left")
     out = named.select(F.col("id").alias("doc_id"), F.col("size").cast("long").alias("n_shingles"), F.coalesce("label", "class", "id").alias("component_id"))
     return out.unionByName(_without_id(docs, shingle))

@@ -117,7 +117,7 @@ def _with_spans(docs: DataFrame, ratios: list[float], text_column: str, threshol
     located = []
     for k, (name, pattern, least, group) in enumerate(RULES):
         own = F.when(F.size(f"_f_{name}") > 0, F.regexp_extract_all("_text", F.lit(pattern), F.lit(group))) if group else F.col(f"_f_{name}")
-        keep = F.transform(own, lambda x, least=least: F.length(x) >= least)
+        keep = F.transform(own, _at_least(least))
         located.append(_located("_text", pattern, f"_f_{name}", k, keep).alias(f"_s_{name}"))
     # A literal that the optimizer folds into one array, however many numbers it has.
     table = F.transform(F.split(F.lit(" ".join(f"{x:.6f}" for x in ratios)), " "), lambda x: x.cast("double"))
@@ -130,6 +130,10 @@ def _with_spans(docs: DataFrame, ratios: list[float], text_column: str, threshol
     return df.withColumn("_all", F.when(F.size("_s_model") > 0, F.array_sort(F.concat("_base", apart))).otherwise(F.col("_base")))
 
 
+def _at_least(n: int):
+    return lambda x: F.length(x) >= n
+
+
 def _at(s: Column, i: Column) -> Column:
     """Number of the i-th character in the alphabet, 0 if it isn't there."""
     return F.call_function("locate", F.call_function("substring", s, i, F.lit(1)), F.lit(ALPHABET))

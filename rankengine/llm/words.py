@@ -181,7 +181,7 @@ class PieceEncoder:
     The cache is bounded: beyond `max_pieces` distinct pieces it starts anew.
     """
 
-    def __init__(self, path: str, max_pieces: int = 1_000_000):
+    def __init__(self, path: str, max_pieces: int = 500_000):
         from tokenizers import Tokenizer
 
         self.splitter = Splitter(path)
