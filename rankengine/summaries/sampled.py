@@ -83,17 +83,18 @@ class Halving:
     def __post_init__(self):
         self.h, self.b, self.s = params(self.eps)
 
-    def level(self) -> int:
-        """Level at which new leaves are filled."""
-        if self.n <= self.s * 2 ** (self.h - 1):
+    def level(self, n: int | None = None) -> int:
+        """Level at which leaves are filled once n elements have come."""
+        n = self.n if n is None else n
+        if n <= self.s * 2 ** (self.h - 1):
             return 0
-        return max(0, ceil(log2(self.n / (self.s * 2 ** (self.h - 1)))))
+        return max(0, ceil(log2(n / (self.s * 2 ** (self.h - 1)))))
 
     def insert(self, batch: np.ndarray) -> None:
         at = 0
         while at < len(batch):
             if not self.leaf and not self.pending:
-                self.leaf_level = self.level()
+                self.leaf_level = self.level(self.n + 1)
             run = 1 << self.leaf_level
             room = (self.s - len(self.leaf)) * run - len(self.pending)
             take = batch[at : at + room]
