@@ -344,6 +344,10 @@ def _linked(percent: int):
     return F.col("shared") * 100 >= (F.col("size_a") + F.col("size_b") - F.col("shared")) * percent
 
 
+#: What a list has of a set.
+SET = ("id", "size", "place", "rest", "label")
+
+
 def _pivots(lists: DataFrame, seed: int) -> DataFrame:
     """(key, p): of each list the set with the smallest hash.
 
@@ -351,7 +355,7 @@ def _pivots(lists: DataFrame, seed: int) -> DataFrame:
     pivot in all its lists; other seeds spread a group's lists over a few pivots.
     """
     salt = F.xxhash64("id", F.lit(seed)) if seed == 0 else F.xxhash64("id", F.pmod("key", F.lit(PIVOTS)), F.lit(seed))
-    return lists.groupBy("key").agg(F.min(F.struct(salt.alias("h"), "id", "size", "place", "rest", "label")).alias("p"))
+    return lists.groupBy("key").agg(F.min(F.struct(salt.alias("h"), *SET)).alias("p"))
 
 
 def find_links(lists: DataFrame, sets: DataFrame, percent: int, rounds: int = 3) -> DataFrame:
@@ -364,13 +368,16 @@ def find_links(lists: DataFrame, sets: DataFrame, percent: int, rounds: int = 3)
     n = lists.count()
     found: list[DataFrame] = []
     for seed in range(rounds):
+        # One join tells both which pairs to compare and what stays of the lists.
         met = lists.alias("x").join(_pivots(lists, seed), "key").where("x.id <> p.id")
-        pairs = met.where("x.label <> p.label").where(_can_link("x", "p", percent)).select(F.col("p.id").alias("a"), F.col("x.id").alias("b")).distinct()
+        met = materialize(met.select("key", *(F.col(f"x.{c}").alias(c) for c in SET), *(F.col(f"p.{c}").alias(f"p_{c}") for c in SET)), "met", n)
+        own, pivot = F.struct(*SET).alias("x"), F.struct(*(F.col(f"p_{c}").alias(c) for c in SET)).alias("p")
+        pairs = met.where("label <> p_label").select(own, pivot).where(_can_link("x", "p", percent)).select(F.col("p.id").alias("a"), F.col("x.id").alias("b")).distinct()
         pairs = materialize(_without(pairs, found), "pairs")
         found.append(materialize(_verify(pairs, sets, percent), "compared"))
         links = _union(found).where(_linked(percent)).select("a", "b")
         label = components(links, links.count())
-        rest = met.select("key", "x.id", "x.size", "x.place", "x.rest")
+        rest = met.select("key", "id", "size", "place", "rest")
         rest = rest.join(label.select("id", "label"), "id", "left").withColumn("label", F.coalesce("label", "id"))
         # A list whose sets are all connected has nothing left to tell.
         open_keys = rest.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high").select("key")

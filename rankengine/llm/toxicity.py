@@ -107,8 +107,8 @@ def _bag(text: str, buckets: int) -> tuple[np.ndarray, np.ndarray]:
     return found.astype(np.int32), counts.astype(np.float32)
 
 
-def train(texts: list[str], labels: list[int], buckets: int = 1 << 17, dim: int = 8, updates: int = 60_000, rate: float = 1.0, balance: float = 0.7, min_documents: int = 40, seed: int = 13) -> SubwordSoftmax:
-    """Stochastic gradients with a step for each vector of its own (the root of its squared gradients)."""
+def train(texts: list[str], labels: list[int], buckets: int = 1 << 17, dim: int = 8, updates: int = 120_000, rate: float = 1.0, balance: float = 0.7, min_documents: int = 40, seed: int = 13) -> SubwordSoftmax:
+    """Stochastic gradients, at most 60 epochs, with a step for each vector of its own (the root of its squared gradients)."""
     rng = np.random.default_rng(seed)
     vectors = (rng.random((buckets, dim), np.float32) - 0.5) / dim
     weights = (rng.random((2, dim), np.float32) - 0.5).astype(np.float64)
@@ -130,7 +130,7 @@ def train(texts: list[str], labels: list[int], buckets: int = 1 << 17, dim: int
     bags = [(f[common[f]], c[common[f]] / max(1, c.sum())) for f, c in bags]
     seen = np.full(buckets, 1e-8, np.float32)
     seen_w, seen_b = np.full_like(weights, 1e-8), np.full(2, 1e-8)
-    for _ in range(-(-updates // len(bags))):
+    for _ in range(min(60, -(-updates // len(bags)))):
         for k in rng.permutation(len(bags)).tolist():
             features, counts = bags[k]
             if not len(features):
@@ -166,7 +166,7 @@ def training_rows(docs: DataFrame, labels: DataFrame, max_rows: int, id_column:
     return rows.orderBy("_id", "_text").limit(max_rows)
 
 
-def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 4000, **columns) -> SubwordSoftmax:
+def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 8000, **columns) -> SubwordSoftmax:
     """Trains in one task on the bounded sample; only the parameters reach the driver."""
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         texts: list[str] = []
