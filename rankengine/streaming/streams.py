@@ -91,6 +91,44 @@ def _join(a, b):
     return merged
 
 
+class RunningDigest:
+    """A tree digest behind `foreachBatch`; it is compressed when the stream has doubled, not at each batch."""
+
+    def __init__(self, item: str, log_u: int, eps: float):
+        self.item, self.log_u, self.eps = item, log_u, eps
+        self.nodes: dict[tuple[int, int], int] = {}
+        self.n = self.last = self.compressions = 0
+        self.seen: set[int] = set()
+
+    def __call__(self, batch: DataFrame, number: int) -> None:
+        from ..summaries import digest
+
+        if number in self.seen:
+            return
+        self.seen.add(number)
+        for level, node, c in digest.build(batch, self.item, self.log_u, self.eps / 2).collect():  # a digest's nodes
+            self.nodes[(level, node)] = self.nodes.get((level, node), 0) + c
+            self.n += c
+        if self.n >= 2 * self.last:
+            self.compress()
+
+    def compress(self) -> None:
+        import numpy as np
+
+        from ..summaries import digest
+
+        self.last, self.compressions = self.n, self.compressions + 1
+        if self.nodes:
+            keys = np.array(list(self.nodes), np.int64)
+            level, node, c = digest.fold(keys[:, 0], keys[:, 1], np.array(list(self.nodes.values()), np.int64), self.log_u, self.n // (2 * digest.factor(self.log_u, self.eps)))
+            self.nodes = {(int(l), int(v)): int(x) for l, v, x in zip(level, node, c) if x}
+
+    def digest(self, spark) -> DataFrame:
+        from ..summaries.digest import NODES
+
+        return spark.createDataFrame([(l, v, c) for (l, v), c in self.nodes.items()], NODES)
+
+
 def late_policy(df: DataFrame, ts: str, delay: str, key: str) -> DataFrame:
     """Drops repeats of a key inside the watermark; rows behind it are dropped by the engine."""
     marked = timed(df, ts, delay)
