@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_or_empty
+from .common import releasing, text_or_empty
 from .words import Splitter, _Index, chunks
 
 
@@ -218,4 +218,4 @@ def encode_documents(df: DataFrame, tokenizer: str, id_column: str = "doc_id", t
         if held:
             yield flush()
 
-    return docs.mapInPandas(run, schema)
+    return docs.mapInPandas(releasing(run), schema)

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import uuid
 
 import numpy as np
@@ -62,3 +64,26 @@ def pack(values, dtype) -> bytes:
 
 def unpack(blob: bytes, dtype) -> np.ndarray:
     return np.frombuffer(blob, dtype=dtype)
+
+
+def release() -> None:
+    """Give freed memory back to the system: a Python worker lives on after its task."""
+    gc.collect()
+    try:
+        import pyarrow
+
+        pyarrow.default_memory_pool().release_unused()
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def releasing(kernel):
+    """A kernel over batches that gives its memory back at its end."""
+    def run(batches):
+        try:
+            yield from kernel(batches)
+        finally:
+            release()
+
+    return run

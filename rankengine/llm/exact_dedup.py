@@ -29,7 +29,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, pack, shuffle_partitions, text_or_empty, unpack
+from .common import materialize, pack, releasing, shuffle_partitions, text_or_empty, unpack
 
 NO_ID = np.iinfo(np.int64).max  # stands for a null id: it never wins against another
 BLOCK_CHARS = 32_000_000
@@ -181,7 +181,7 @@ def exact_groups(df: DataFrame, id_column: str = "doc_id", text_column: str = "t
         if ids:
             yield from flush()
 
-    blocks = materialize(docs.mapInPandas(collapse, BLOCKS), "exact")
+    blocks = materialize(docs.mapInPandas(releasing(collapse), BLOCKS), "exact")
 
     def merge(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         rows = (row for f in frames for row in zip(f["h"].tolist(), map(bytes, f["content"]), f["block"].tolist(), f["number"].tolist(), f["doc"].tolist(), f["count"].tolist()))
@@ -194,7 +194,7 @@ def exact_groups(df: DataFrame, id_column: str = "doc_id", text_column: str = "t
         if held:
             yield pd.DataFrame(held, columns=["block", "number", "keep_id", "group_size", "wins"])
 
-    verdicts = blocks.where("kind = 0").select("h", "content", "block", "number", "doc", "count").repartition(n, "h").mapInPandas(merge, VERDICT)
+    verdicts = blocks.where("kind = 0").select("h", "content", "block", "number", "doc", "count").repartition(n, "h").mapInPandas(releasing(merge), VERDICT)
 
     def settle(members: pd.DataFrame, verdict: pd.DataFrame) -> pd.DataFrame:
         v = verdict.sort_values("number")

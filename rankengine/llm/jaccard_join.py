@@ -34,7 +34,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, pack, shuffle_partitions, text_or_empty, unpack
+from .common import materialize, pack, releasing, shuffle_partitions, text_or_empty, unpack
 from .components import components
 from .hashing import mix, set_print, shingle_sets
 
@@ -132,7 +132,7 @@ def _screen(docs: DataFrame, buckets: int, shingle: int, percent: int) -> DataFr
         if ids:
             yield from flush()
 
-    sent = docs.withColumn("part", F.spark_partition_id()).mapInPandas(run, SCREEN)
+    sent = docs.withColumn("part", F.spark_partition_id()).mapInPandas(releasing(run), SCREEN)
     return materialize(sent.groupBy("bucket").applyInPandas(_match_bucket, MATCHED), "screen")
 
 
@@ -464,7 +464,7 @@ def near_duplicates(df: DataFrame, percent: int = 75, shingle: int = 5, id_colum
                 yield pd.DataFrame({"id": f["id"].iloc[a:b].to_numpy(), "size": [len(x) for x in own], "p": [x[0] for x in prints], "q": [x[1] for x in prints], "tokens": [x.astype("<u8").tobytes() for x in own], "bits": [bitmap(x) for x in own]})
 
     few = survivors.count() <= BROADCAST_IDS
-    again = known.join(F.broadcast(survivors) if few else survivors, "id", "left_semi").mapInPandas(make_sets, "id long, size int, p long, q long, tokens binary, bits array<long>")
+    again = known.join(F.broadcast(survivors) if few else survivors, "id", "left_semi").mapInPandas(releasing(make_sets), "id long, size int, p long, q long, tokens binary, bits array<long>")
     sets = again.groupBy("p", "q", "size").agg(F.min_by("tokens", "id").alias("tokens"), F.min_by("bits", "id").alias("bits")).join(classes, ["p", "q", "size"]).select(F.col("class").alias("id"), "size", "tokens", "bits")
     sets = materialize(sets, "sets")
     lists = _candidate_lists(sets, percent)

@@ -23,7 +23,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_or_empty
+from .common import releasing, text_or_empty
 from .words import chunks, piece_encoder
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
@@ -189,4 +189,4 @@ def pack(df: DataFrame, tokenizer: str, end: int = 2, id_column: str = "doc_id",
         if (made := out()) is not None:
             yield made
 
-    return docs.mapInPandas(run, schema)
+    return docs.mapInPandas(releasing(run), schema)

@@ -36,7 +36,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, pack, shuffle_partitions, text_or_empty, unpack
+from .common import materialize, pack, release, releasing, shuffle_partitions, text_or_empty, unpack
 from .hashing import BYTES, MULTIPLIER, join, mix, prefix_sums, span_hashes
 
 LENGTH, GRAM = 50, 24
@@ -205,7 +205,7 @@ def _screen(docs: DataFrame, buckets: int, length: int, gram: int) -> DataFrame:
         if ids:
             yield from flush()
 
-    return docs.withColumn("part", F.spark_partition_id()).mapInPandas(run, SCREEN)
+    return docs.withColumn("part", F.spark_partition_id()).mapInPandas(releasing(run), SCREEN)
 
 
 _MATCHED = "block long, keys binary, owners binary, ids binary"
@@ -489,6 +489,7 @@ def remove_repeats(df: DataFrame, length: int = LENGTH, gram: int = GRAM, id_col
 
     def send(key: tuple, texts: pd.DataFrame, own: pd.DataFrame) -> pd.DataFrame:
         rows = list(Contexts(texts, own, length, gram, n).sent(int(key[0]))) if len(texts) and len(own) else []
+        release()
         return pd.DataFrame(rows, columns=["block", "bucket", "n", "packed"]).astype({"block": "int64", "bucket": "int32", "n": "int32"})
 
     sent = texts.cogroup(marks.groupBy("block")).applyInPandas(send, CONTEXTS)
@@ -504,6 +505,7 @@ def remove_repeats(df: DataFrame, length: int = LENGTH, gram: int = GRAM, id_col
             found = Contexts(texts, told[is_mark], length, gram, n)
             for doc, text, kept, spans in _remove(found, told[~is_mark], length):
                 rows.append((doc, len(text), len(text) - len(kept), spans, hashlib.sha256(kept).hexdigest()) + ((kept,) if keep_text else ()))
+        release()
         return pd.DataFrame(rows, columns=[c.split()[0] for c in schema.split(", ")]).astype({"doc_id": "int64"})
 
     changed = texts.cogroup(told.groupBy("block")).applyInPandas(finish, schema)

@@ -26,7 +26,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, shuffle_partitions, text_or_empty
+from .common import materialize, releasing, shuffle_partitions, text_or_empty
 from .words import chunks, piece_encoder
 
 BLOCK = 256
@@ -191,7 +191,7 @@ def write_tokens(df: DataFrame, tokenizer: str, end: int = 0, id_column: str = "
         if kept:
             yield flush()
 
-    return materialize(ordered.mapInPandas(run, SHARDS), "tokens")
+    return materialize(ordered.mapInPandas(releasing(run), SHARDS), "tokens")
 
 
 def read_tokens(shards: DataFrame) -> DataFrame:
@@ -215,4 +215,4 @@ def read_tokens(shards: DataFrame) -> DataFrame:
                 crc = np.array([zlib.crc32(ids[a:b].data) for a, b in zip(at[:-1], at[1:])], np.int64)
                 yield pd.DataFrame({"doc_id": pd.array(shard.doc_ids, "Int64"), "start": first[part] + int(in_part) + at[:-1], "n_tokens": counts, "ids_crc32": crc})
 
-    return shards.select("part", "start_in_part", "shard").mapInPandas(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return shards.select("part", "start_in_part", "shard").mapInPandas(releasing(run), "doc_id long, start long, n_tokens long, ids_crc32 long")

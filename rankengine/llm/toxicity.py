@@ -27,7 +27,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_or_empty
+from .common import release, releasing, text_or_empty
 from .words import _Index, chunks
 
 _WORD = re.compile(r"[^\W\d_]+")
@@ -177,7 +177,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 8000, **columns) ->
         model = train(texts, labels)
         yield pd.DataFrame({"vectors": [model.vectors.tobytes()], "weights": [model.weights.tobytes()], "bias": [model.bias.tobytes()]})
 
-    row = training_rows(docs, labels, max_rows, **columns).coalesce(1).mapInPandas(run, "vectors binary, weights binary, bias binary").first()
+    row = training_rows(docs, labels, max_rows, **columns).coalesce(1).mapInPandas(releasing(run), "vectors binary, weights binary, bias binary").first()
     if row is None:  # no labelled rows at all
         return train([], [])
     weights = np.frombuffer(row["weights"], np.float64).reshape(2, -1)
@@ -224,6 +224,8 @@ def score(docs: DataFrame, model: SubwordSoftmax, id_column: str = "doc_id", tex
         for texts in batches:
             texts = texts.fillna("").tolist()
             yield pd.Series(np.concatenate([scorer.score(texts[a:b]) for a, b in chunks(texts)] or [np.empty(0)]))
+        del scorer
+        release()
 
     value = scores(text_or_empty(text_column))
     if keep:
