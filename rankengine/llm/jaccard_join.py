@@ -421,19 +421,28 @@ def _remaining(lists: DataFrame, sets: DataFrame, found: list[DataFrame], percen
     """
     away = 1 - F.col("shared") / (F.col("size_a") + F.col("size_b") - F.col("shared"))
     first = found[0].select(F.col("b").alias("id"), F.col("a").alias("pivot"), away.alias("d")).groupBy("id").agg(F.min(F.struct("pivot", "d")).alias("near"))
-    # Of each list the component with the most sets is one side only: inside it nothing is open.
-    major = lists.groupBy("key", "label").agg(F.count("*").alias("n")).groupBy("key").agg(F.max_by("label", F.struct("n", "label")).alias("major"))
-    x = lists.join(first, "id", "left").join(sets.select("id", *(F.get("bits", F.lit(k)).alias(f"bits{k}") for k in range(BITS))), "id")
-    minor = x.join(major, "key").where("label <> major").drop("major")
+    bits = sets.select("id", *(F.get("bits", F.lit(k)).alias(f"bits{k}") for k in range(BITS)))
+    x = lists.join(first, "id", "left").join(bits, "id")
     limit = 1 - percent / 100 + 1e-9
-    near = F.coalesce((F.col("l.near.pivot") != F.col("r.near.pivot")) | (F.abs(F.col("l.near.d") - F.col("r.near.d")) <= limit), F.lit(True))
 
     def enough(x: str, y: str):
         only = sum((F.bit_count(F.col(f"{x}.bits{k}").bitwiseAND(F.bitwise_not(F.col(f"{y}.bits{k}")))) for k in range(BITS)), F.lit(0))
         return (F.col(f"{x}.size") - only) * (100 + percent) >= (F.col("l.size") + F.col("r.size")) * percent
 
-    pair = minor.alias("l").join(x.alias("r"), F.expr("l.key = r.key and l.label <> r.label") & _can_link("l", "r", percent) & near & enough("l", "r") & enough("r", "l"))
-    return pair.select(F.least("l.id", "r.id").alias("a"), F.greatest("l.id", "r.id").alias("b")).distinct()
+    def pairs(rows: DataFrame, key: str, other) -> DataFrame:
+        # Of each group the component with the most sets is one side only: inside it nothing is open.
+        major = rows.groupBy(key, "label").agg(F.count("*").alias("n")).groupBy(key).agg(F.max_by("label", F.struct("n", "label")).alias("major"))
+        minor = rows.join(major, key).where("label <> major").drop("major")
+        pair = minor.alias("l").join(rows.alias("r"), F.expr(f"l.{key} = r.{key} and l.label <> r.label") & other & enough("l", "r") & enough("r", "l"))
+        return pair.select(F.least("l.id", "r.id").alias("a"), F.greatest("l.id", "r.id").alias("b"))
+
+    # Sets that met the same pivot first, as a group of near copies does, form their pairs once
+    # there; only the others form them in each list that they share.
+    same = F.coalesce(F.col("l.near.pivot") == F.col("r.near.pivot"), F.lit(False))
+    by_list = pairs(x, "key", ~same & _can_link("l", "r", percent))
+    met = x.where("near is not null").select("id", "size", "label", F.col("near.pivot").alias("pivot"), F.col("near.d").alias("d"), *(f"bits{k}" for k in range(BITS))).dropDuplicates(["id"])
+    by_pivot = pairs(met, "pivot", F.abs(F.col("l.d") - F.col("r.d")) <= limit)
+    return by_list.unionByName(by_pivot).distinct()
 
 
 # ---------------------------------------------------------------- the operator
