@@ -51,13 +51,13 @@ def factor(log_u: int, eps: float) -> int:
     return ceil(log_u / eps)
 
 
-def build(df: DataFrame, item: str, log_u: int, eps: float, middle: int = 14, weight: str | None = None) -> DataFrame:
+def build(df: DataFrame, item: str, log_u: int, eps: float, middle: int = 18, weight: str | None = None) -> DataFrame:
     """(level, node, c) of the digest of all items."""
     counted = df.where(F.col(item).isNotNull()).groupBy(F.col(item).cast("long").alias("node")).agg((F.sum(weight) if weight else F.count("*")).cast("long").alias("c")).withColumn("level", F.lit(0))
     return compress(counted.select("level", "node", "c"), log_u, eps, middle)
 
 
-def compress(nodes: DataFrame, log_u: int, eps: float, middle: int = 14) -> DataFrame:
+def compress(nodes: DataFrame, log_u: int, eps: float, middle: int = 18) -> DataFrame:
     n = nodes.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n")).first()["n"]
     threshold = n // factor(log_u, eps)
     middle = min(middle, log_u)
