@@ -420,7 +420,9 @@ def _remaining(lists: DataFrame, sets: DataFrame, found: list[DataFrame], percen
     with bound their own from below: d(a, b) >= |d(a, p) - d(b, p)|.
     """
     away = 1 - F.col("shared") / (F.col("size_a") + F.col("size_b") - F.col("shared"))
-    first = found[0].select(F.col("b").alias("id"), F.col("a").alias("pivot"), away.alias("d")).groupBy("id").agg(F.min(F.struct("pivot", "d")).alias("near"))
+    # Of the pivots that a set met, the one that met most sets: a group of near copies agrees on it.
+    popular = found[0].groupBy("a").agg(F.count("*").alias("n"))
+    first = found[0].join(popular, "a").select(F.col("b").alias("id"), F.col("a").alias("pivot"), away.alias("d"), "n").groupBy("id").agg(F.max(F.struct("n", "pivot", "d")).alias("near"))
     bits = sets.select("id", *(F.get("bits", F.lit(k)).alias(f"bits{k}") for k in range(BITS)))
     x = lists.join(first, "id", "left").join(bits, "id")
     limit = 1 - percent / 100 + 1e-9
