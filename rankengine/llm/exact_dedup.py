@@ -14,7 +14,7 @@ other task reads them. The blocks of step 1 are written to the shared folder onc
 Defined cases: null texts count as empty; texts are equal when identical after each run of
 white space became one space; of equal texts the smallest doc_id stays, a null doc_id only if
 all are null, and of repeated ids one row; an empty table gives no rows; other columns are
-ignored.
+ignored. `deduplicate` keeps one row of each group by the same rules, decided for each row.
 """
 
 from __future__ import annotations
@@ -133,15 +133,19 @@ def _spilled(path: str) -> Iterator[tuple]:
                 return
 
 
-BLOCKS = "kind int, block long, h long, content binary, number int, doc long, count long, docs binary, classes binary, digests binary"
+BLOCKS = "kind int, block long, h long, content binary, number int, doc long, count long, docs binary, classes binary, digests binary, rows binary"
 VERDICT = "block long, number int, keep_id long, group_size long, wins boolean"
 GROUPS = "doc_id long, keep_id long, group_size long, kept boolean, text_sha256 string"
 
 
-def exact_groups(df: DataFrame, id_column: str = "doc_id", text_column: str = "text", budget: int = BUDGET, block_chars: int = BLOCK_CHARS) -> DataFrame:
-    """One row for each document: doc_id, keep_id, group_size, kept, text_sha256."""
+def exact_groups(df: DataFrame, id_column: str = "doc_id", text_column: str = "text", budget: int = BUDGET, block_chars: int = BLOCK_CHARS, row_column: str | None = None) -> DataFrame:
+    """One row for each document: doc_id, keep_id, group_size, kept, text_sha256.
+
+    `row_column`: a long that tells the rows of `df` apart; it comes last in the answer, as `row`.
+    """
     n = shuffle_partitions(df.sparkSession)
-    docs = df.select(F.col(id_column).cast("long").alias("doc"), F.encode(normalized(text_column), "UTF-8").alias("content")).select("doc", "content", F.xxhash64("content").alias("h"), F.unhex(F.sha2("content", 256)).alias("digest"), F.spark_partition_id().alias("part"))
+    marks = [F.col(row_column).cast("long").alias("row")] if row_column else []
+    docs = df.select(F.col(id_column).cast("long").alias("doc"), F.encode(normalized(text_column), "UTF-8").alias("content"), *marks).select("doc", "content", F.xxhash64("content").alias("h"), F.unhex(F.sha2("content", 256)).alias("digest"), F.spark_partition_id().alias("part"), *(["row"] if row_column else []))
 
     def collapse(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         part = seq = chars = 0
@@ -151,19 +155,22 @@ def exact_groups(df: DataFrame, id_column: str = "doc_id", text_column: str = "t
         of: list[tuple[int, bytes]] = []
         ids: list[int] = []
         classes: list[int] = []
+        rows: list[int] = []
 
         def flush():
-            nonlocal number, best, count, of, ids, classes, chars, seq
+            nonlocal number, best, count, of, ids, classes, rows, chars, seq
             block = (part << 24) + seq
             contents, m = list(number), len(number)
             # The first of the documents with the smallest id is the block's candidate.
             for at in range(0, m, 4096):
                 b = min(m, at + 4096)
-                yield pd.DataFrame({"kind": 0, "block": block, "h": [x[0] for x in of[at:b]], "content": contents[at:b], "number": range(at, b), "doc": best[at:b], "count": count[at:b], "docs": None, "classes": None, "digests": None})
-            yield pd.DataFrame({"kind": [1], "block": [block], "h": [0], "content": [None], "number": [0], "doc": [0], "count": [0], "docs": [pack(ids, "<i8")], "classes": [pack(classes, "<i4")], "digests": [b"".join(x[1] for x in of)]})
-            number, best, count, of, ids, classes, chars, seq = {}, [], [], [], [], [], 0, seq + 1
+                yield pd.DataFrame({"kind": 0, "block": block, "h": [x[0] for x in of[at:b]], "content": contents[at:b], "number": range(at, b), "doc": best[at:b], "count": count[at:b], "docs": None, "classes": None, "digests": None, "rows": None})
+            yield pd.DataFrame({"kind": [1], "block": [block], "h": [0], "content": [None], "number": [0], "doc": [0], "count": [0], "docs": [pack(ids, "<i8")], "classes": [pack(classes, "<i4")], "digests": [b"".join(x[1] for x in of)], "rows": [pack(rows, "<i8")]})
+            number, best, count, of, ids, classes, rows, chars, seq = {}, [], [], [], [], [], [], 0, seq + 1
 
         for frame in frames:
+            if row_column:
+                numbers = iter(frame["row"].tolist())
             for doc, content, h, digest, part in zip(frame["doc"].astype("Int64").fillna(NO_ID).tolist(), frame["content"], frame["h"].tolist(), frame["digest"], frame["part"].tolist()):
                 k = number.get(content)
                 if k is None:
@@ -176,6 +183,8 @@ def exact_groups(df: DataFrame, id_column: str = "doc_id", text_column: str = "t
                 best[k] = min(best[k], doc)
                 ids.append(doc)
                 classes.append(k)
+                if row_column:
+                    rows.append(next(numbers))
                 if chars + 16 * len(ids) >= block_chars:
                     yield from flush()
         if ids:
@@ -207,14 +216,23 @@ def exact_groups(df: DataFrame, id_column: str = "doc_id", text_column: str = "t
         kept = np.zeros(len(ids), bool)
         kept[candidates[first]] = True
         known = lambda x: pd.Series(x, dtype="Int64").mask(x == NO_ID)
-        return pd.DataFrame({"doc_id": known(ids), "keep_id": known(keep[classes]), "group_size": size[classes], "kept": kept, "text_sha256": [digests[64 * k : 64 * k + 64] for k in classes.tolist()]})
+        made = pd.DataFrame({"doc_id": known(ids), "keep_id": known(keep[classes]), "group_size": size[classes], "kept": kept, "text_sha256": [digests[64 * k : 64 * k + 64] for k in classes.tolist()]})
+        return made.assign(row=unpack(members["rows"].iloc[0], "<i8")) if row_column else made
 
-    members = blocks.where("kind = 1").select("block", "docs", "classes", "digests")
-    return members.groupBy("block").cogroup(verdicts.groupBy("block")).applyInPandas(settle, GROUPS)
+    members = blocks.where("kind = 1").select("block", "docs", "classes", "digests", "rows")
+    return members.groupBy("block").cogroup(verdicts.groupBy("block")).applyInPandas(settle, GROUPS + (", row long" if row_column else ""))
 
 
 def deduplicate(df: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
-    """The rows that stay, with all columns of `df`; the id must be unique and set for that, as a primary key is."""
-    dropped = materialize(exact_groups(df, id_column, text_column).where("not kept").select(F.col("doc_id").alias("_dropped")), "dropped")
+    """The rows that stay, with all columns of `df`.
+
+    Rows are told apart by a number written beside them once, so repeated and null ids lose just
+    the rows that `exact_groups` doesn't keep, also where `df` would come in another order again.
+    """
+    row = "_row"
+    while row in map(str.lower, df.columns):
+        row += "_"
+    numbered = materialize(df.withColumn(row, F.monotonically_increasing_id()), "numbered")
+    dropped = materialize(exact_groups(numbered, id_column, text_column, row_column=row).where("not kept").select(F.col("row").alias("_dropped")), "dropped")
     few = dropped.count() <= BROADCAST_IDS
-    return df.join(F.broadcast(dropped) if few else dropped, df[id_column] == dropped["_dropped"], "left_anti")
+    return numbered.join(F.broadcast(dropped) if few else dropped, numbered[row] == dropped["_dropped"], "left_anti").drop(row)

@@ -337,6 +337,18 @@ def test_exact_copies_of_repeated_and_null_ids(spark):
     assert sorted(r.doc_id for r in deduplicate(spark.createDataFrame([(1, "x"), (2, "x "), (3, "x")], "doc_id long, text string")).collect()) == [1, 2]
 
 
+def test_deduplicate_decides_for_each_row(spark):
+    from rankengine.llm.exact_dedup import deduplicate
+
+    rows = [(5, "a", 1), (5, "a", 2), (5, " b", 3), (4, " b", 4), (None, "a", 5), (None, None, 6), (None, "", 7), (9, "c", 8), (None, "c", 9), (6, "d", 10)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, _row long").repartition(4)
+    out = deduplicate(df)
+    got = sorted((r.text or "", r.doc_id) for r in out.collect())
+    assert out.columns == df.columns and got == [("", None), (" b", 4), ("a", 5), ("c", 9), ("d", 6)]
+    assert {r._row for r in out.collect()} <= {x[2] for x in rows}
+    assert deduplicate(df.limit(0)).collect() == []
+
+
 def test_grace_compares_contents():
     from rankengine.llm.exact_dedup import grace
 
