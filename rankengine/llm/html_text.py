@@ -3,8 +3,12 @@
 A page is read as a sequence of text blocks, each with the path of block-level tags from the
 root. For every path the lengths of its texts, their punctuation and their link texts are
 summed and divided by the number of its blocks. Both ratios are smoothed over the blocks in
-page order, fused into one score for each path, and paths over a threshold are content. A
-container (article, main or the parent of the blocks) with content paths keeps all its blocks.
+page order, fused into one score for each path, and paths over a threshold are content; what
+stands in an article or main only scores higher. The text is the smallest element that holds
+all content blocks, or the article or main around it, so that titles, lists, quotes, tables and
+short sections between content stay whatever they score. If just the body holds all of them,
+it is what stands from the first to the last of its children with content. Paths that are links by four fifths go, except in an article or
+main. What scores low and stands in a container of its own after that element is not found.
 
 Menus, headers, footers, sidebars, notices, adverts, forms, scripts, styles and comments are
 left out by their tags, roles, and class or id words, whatever their ratios.
@@ -48,8 +52,9 @@ _WHITE = re.compile(r"\s+")
 @dataclass
 class Block:
     path: str
-    container: int  # number of the nearest article or main, else of the parent element
-    declared: bool  # whether that is an article or main
+    tags: tuple[str, ...]  # of the open elements, the root first
+    inside: tuple[int, ...]  # numbers of the open elements, the root first
+    declared: int  # number of the outermost article or main, 0 without one
     text: str
     link_chars: int
 
@@ -60,8 +65,7 @@ class _Open:
     number: int
     dropped: bool
     label: str
-    container: int
-    declared: bool
+    declared: int
 
 
 @dataclass
@@ -89,7 +93,7 @@ def _is_dropped(tag: str, attributes: dict[str, str], inside_declared: bool) ->
 
 def read_blocks(page: str) -> list[Block]:
     """The page's text blocks outside what is always left out, in page order."""
-    stack = [_Open("", 0, False, "", 0, False)]
+    stack = [_Open("", 0, False, "", 0)]
     inline: list[str] = []  # open inline tags, for links
     reader = _Reader()
     number = 0
@@ -99,7 +103,7 @@ def read_blocks(page: str) -> list[Block]:
         text = _WHITE.sub(" ", "".join(reader.text)).strip()
         if text:
             top = stack[-1]
-            reader.blocks.append(Block("/".join(o.label for o in stack[1:]), top.container, top.declared, text, reader.link_chars))
+            reader.blocks.append(Block("/".join(o.label for o in stack[1:]), tuple(o.tag for o in stack), tuple(o.number for o in stack), top.declared, text, reader.link_chars))
         reader.text, reader.link_chars = [], 0
 
     def say(raw: str) -> None:
@@ -183,23 +187,20 @@ def read_blocks(page: str) -> list[Block]:
             if tag in BLOCK_TAGS:
                 flush()
             number += 1
-            if tag in ("article", "main") or attributes.get("role") in ("article", "main") or attributes.get("itemprop") == "articleBody":
-                container, declared = number, True
-            elif top.declared:
-                container, declared = top.container, True
-            else:
-                container, declared = top.number, False
+            declared = top.declared
+            if not declared and (tag in ("article", "main") or attributes.get("role") in ("article", "main") or attributes.get("itemprop") == "articleBody"):
+                declared = number
             names = (attributes.get("class") or "").split()
             if not m[4].rstrip().endswith("/") or tag in BLOCK_TAGS:
-                stack.append(_Open(tag, number, dropped, tag + (f".{names[0]}" if names else ""), container, declared))
+                stack.append(_Open(tag, number, dropped, tag + (f".{names[0]}" if names else ""), declared))
         elif tag == "a":
             links += 1
     flush()
     return reader.blocks
 
 
-def path_scores(blocks: list[Block], radius: int = 2) -> dict[str, float]:
-    """One score for each path: smoothed text ratio and punctuation ratio, fused; link texts count against it."""
+def path_scores(blocks: list[Block], radius: int = 2) -> tuple[dict[str, float], dict[str, float]]:
+    """For each path its score, smoothed text and punctuation ratio fused, and its share of link text, which counts against it."""
     paths = {p: k for k, p in enumerate(dict.fromkeys(b.path for b in blocks))}
     of = np.array([paths[b.path] for b in blocks])
     count = np.bincount(of)
@@ -216,27 +217,36 @@ def path_scores(blocks: list[Block], radius: int = 2) -> dict[str, float]:
         return np.bincount(of, weights=own) / count
 
     fused = np.sqrt(smooth(chars) * (1 + smooth(marks))) * (1 - np.minimum(links, 1))
-    return {p: float(fused[k]) for p, k in paths.items()}
+    return {p: float(fused[k]) for p, k in paths.items()}, {p: float(links[k]) for p, k in paths.items()}
+
+
+#: How much more a block in an article or main scores, and the share of links that makes a path a menu.
+DECLARED_BONUS = 1.5
+MENU_LINKS = 0.8
 
 
 def main_text(page: str, strength: float = 0.8) -> str:
-    """The blocks of all containers that have content paths, joined by one space."""
+    """The blocks around and between the content paths, joined by one space."""
     blocks = read_blocks(page)
     if not blocks:
         return ""
-    scores = path_scores(blocks)
-    values = np.array([scores[b.path] for b in blocks])
-    total: dict[int, float] = {}
-    best: dict[int, float] = {}
-    for b, v in zip(blocks, values.tolist()):
-        total[b.container] = total.get(b.container, 0.0) + v * len(b.text)
-        best[b.container] = max(best.get(b.container, 0.0), v)
-    declared = {b.container for b in blocks if b.declared}
-    open_to = declared or set(total)
-    threshold = strength * float(np.sqrt(np.mean(values**2)))
-    first = max(open_to, key=lambda c: (total[c], -c))
-    chosen = {first} | {c for c in open_to if best[c] >= threshold and total[c] >= 0.2 * total[first]}
-    return " ".join(b.text for b in blocks if b.container in chosen)
+    scores, links = path_scores(blocks)
+    values = np.array([scores[b.path] * (DECLARED_BONUS if b.declared else 1) for b in blocks])
+    content = np.nonzero(values >= strength * float(np.sqrt(np.mean(values**2))))[0].tolist()
+    menu = [links[b.path] >= MENU_LINKS and not b.declared for b in blocks]
+    one = blocks[content[0]]
+    depth = min(sum(x == y for x, y in zip(one.inside, blocks[k].inside)) for k in content)  # numbers occur once in a page
+    common = one.inside[: max(1, depth - (len(one.inside) == depth > 1))]
+    if one.declared and one.declared in one.inside[:depth]:
+        common = one.inside[: one.inside.index(one.declared) + 1]
+    depth = len(common)
+    chosen = [k for k, b in enumerate(blocks) if b.inside[:depth] == common]
+    if set(one.tags[:depth]) <= {"", "html", "body"} and not any(max(blocks[k].inside[:-1], (0,)) == common for k in content):
+        children = {blocks[k].inside[depth] for k in content}
+        ends = [k for k in chosen if len(blocks[k].inside) > depth and blocks[k].inside[depth] in children]
+        chosen = list(range(ends[0], ends[-1] + 1))
+    taken = set(content)
+    return " ".join(blocks[k].text for k in chosen if k in taken or not menu[k])
 
 
 def extract(df: DataFrame, id_column: str = "page_id", url_column: str = "url", html_column: str = "html") -> DataFrame:

@@ -124,6 +124,23 @@ def test_main_text_without_article():
     assert text.startswith("Sentence number 0") and "Link" not in text and "one" not in text and text.count("Sentence") == 6
 
 
+def story(n, start=0):
+    return "".join(f"<p>Sentence number {k}, with some words; and more of them, as stories have.</p>" for k in range(start, start + n))
+
+
+def test_main_text_is_chosen_by_paths():
+    from rankengine.llm.html_text import main_text
+
+    card = "<article><p>Small card.</p></article>"
+    text = main_text(f"<body><div class=story>{story(6)}</div><div class=more>{card}</div></body>")
+    assert text.count("Sentence") == 6
+    text = main_text(f"<body><div class=w-1/2>{story(5)}</div><div class=extra>{story(3, 5)}</div>{card}</body>")
+    assert text.count("Sentence") == 8
+    menu = "".join(f"<li><a href={k}>Go to {k}</a></li>" for k in range(9))
+    text = main_text(f"<body><div class=left><ul>{menu}</ul></div><div class=story>{story(4)}<div class=box><ul>{menu}</ul></div>{story(2, 4)}</div></body>")
+    assert text.count("Sentence") == 6 and "Go to" not in text
+
+
 def removed(texts, length=50):
     seen, out = {}, {}
     for doc, text, *_ in sorted(texts, key=lambda r: r[0]):
