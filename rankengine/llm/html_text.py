@@ -7,7 +7,8 @@ page order, fused into one score for each path, and paths over a threshold are c
 stands in an article or main only scores higher. The text is the smallest element that holds
 all content blocks, or the article or main around it, so that titles, lists, quotes, tables and
 short sections between content stay whatever they score. If just the body holds all of them,
-it is what stands from the first to the last of its children with content. Paths that are links by four fifths go, except in an article or
+it is what stands from the first to the last of its children with content. A title right
+before the text belongs to it. Paths that are links by four fifths go, except in an article or
 main. What scores low and stands in a container of its own after that element is not found.
 
 Menus, headers, footers, sidebars, notices, adverts, forms, scripts, styles and comments are
@@ -223,6 +224,30 @@ def path_scores(blocks: list[Block], radius: int = 2) -> tuple[dict[str, float],
 #: How much more a block in an article or main scores, and the share of links that makes a path a menu.
 DECLARED_BONUS = 1.5
 MENU_LINKS = 0.8
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
+#: Elements that are a part of a text, so that what stands beside them belongs to it too.
+TEXT_PARTS = HEADINGS | frozenset("p pre blockquote ul ol menu li dl dt dd table thead tbody tfoot tr td th figure figcaption section hgroup header details summary address".split())
+
+
+def _holder(block: Block, depth: int | None = None) -> tuple[int, ...]:
+    """The nearest element around the block's first `depth` ones that isn't a part of a text."""
+    depth = depth or len(block.tags)
+    while depth > 1 and block.tags[depth - 1] in TEXT_PARTS:
+        depth -= 1
+    return block.inside[:depth]
+
+
+def _title_start(blocks: list[Block], menu: list[bool], first: int) -> int:
+    """Where the title before block `first` starts: at an h1 not behind a menu, else at the headings right before."""
+    if not any("h1" in b.tags for b in blocks[first:]):
+        for k in range(first - 1, -1, -1):
+            if menu[k]:
+                break
+            if "h1" in blocks[k].tags:
+                return k
+    while first and not menu[first - 1] and HEADINGS & set(blocks[first - 1].tags):
+        first -= 1
+    return first
 
 
 def main_text(page: str, strength: float = 0.8) -> str:
@@ -236,17 +261,17 @@ def main_text(page: str, strength: float = 0.8) -> str:
     menu = [links[b.path] >= MENU_LINKS and not b.declared for b in blocks]
     one = blocks[content[0]]
     depth = min(sum(x == y for x, y in zip(one.inside, blocks[k].inside)) for k in content)  # numbers occur once in a page
-    common = one.inside[: max(1, depth - (len(one.inside) == depth > 1))]
+    common = _holder(one, depth)
     if one.declared and one.declared in one.inside[:depth]:
         common = one.inside[: one.inside.index(one.declared) + 1]
     depth = len(common)
     chosen = [k for k, b in enumerate(blocks) if b.inside[:depth] == common]
-    if set(one.tags[:depth]) <= {"", "html", "body"} and not any(max(blocks[k].inside[:-1], (0,)) == common for k in content):
+    if set(one.tags[:depth]) <= {"", "html", "body"} and not any(_holder(blocks[k]) == common for k in content):
         children = {blocks[k].inside[depth] for k in content}
         ends = [k for k in chosen if len(blocks[k].inside) > depth and blocks[k].inside[depth] in children]
         chosen = list(range(ends[0], ends[-1] + 1))
     taken = set(content)
-    return " ".join(blocks[k].text for k in chosen if k in taken or not menu[k])
+    return " ".join(blocks[k].text for k in [*range(_title_start(blocks, menu, chosen[0]), chosen[0]), *chosen] if k in taken or not menu[k])
 
 
 def extract(df: DataFrame, id_column: str = "page_id", url_column: str = "url", html_column: str = "html") -> DataFrame:

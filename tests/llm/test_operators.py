@@ -141,6 +141,24 @@ def test_main_text_is_chosen_by_paths():
     assert text.count("Sentence") == 6 and "Go to" not in text
 
 
+def test_main_text_keeps_short_parts():
+    from rankengine.llm.html_text import main_text
+
+    parts = "<section><p>Short.</p></section><ul><li>Item</ul><blockquote>Quote</blockquote><table><tr><td>Cell</table>"
+    want = ["Title", "Short.", "Item", "Quote", "Cell", "End"]
+    for page in (
+        f"<body><div>{story(3)}{parts}{story(3)}<ol><li>End</ol></div></body>",
+        f"<body><div class=head><h1>Title</h1></div><div class=text>{story(3)}{parts}{story(3)}<ol><li>End</ol></div></body>",
+        f"<body><div class=text><h1>Title</h1><div class=a>{story(3)}</div>{parts}<div class=b>{story(3)}</div><p>End</div></body>",
+        f"<body><h1>Title</h1>{story(3)}{parts}{story(3)}<ul><li>End</ul></body>",
+        f"<body><div class=text><p>{'Long words, and so on. ' * 40}</p>{parts}<ul><li>End</ul></div></body>",
+    ):
+        text = main_text(page)
+        assert all(w in text for w in want if w in page)
+    page = f"<body><main><h1>Title</h1><p>Lead</p><article>{story(6)}</article></main></body>"
+    assert main_text(page).startswith("Title Lead Sentence number 0") and main_text(page).count("Sentence") == 6
+
+
 def removed(texts, length=50):
     seen, out = {}, {}
     for doc, text, *_ in sorted(texts, key=lambda r: r[0]):
