@@ -690,12 +690,31 @@ def _(spark, d):
     return _run_stream(spark, made, "complete").select(F.col("window.start").cast("timestamp_ntz").alias("day"), "event_type", "n", F.round("total", 4).alias("total"))
 
 
-@query("stream_sliding_medians", "select w as day, count(*) as n from (select ts, unnest([date_trunc('day', ts), date_trunc('day', ts) - interval 1 day]) as w from events) group by w")
+@query("stream_sliding_counts", "select w as day, count(*) as n from (select ts, unnest([date_trunc('day', ts), date_trunc('day', ts) - interval 1 day]) as w from events) group by w")
 def _(spark, d):
     made = streams.windowed(io.stream(spark, d, "events", _SCHEMA), "ts", "2 days", "1 day").agg(F.count("*").alias("n"))
     return _run_stream(spark, made, "complete").select(F.col("window.start").cast("timestamp_ntz").alias("day"), "n")
 
 
+_SLIDING = "select unnest([date_trunc('day', ts), date_trunc('day', ts) - interval 1 day]) as day, value from events"
+
+
+@query("stream_window_median", quantile_sql(_SLIDING, ["0.25", "0.5", "0.75"], by="day", extra=", true as within_eps", value="exact"))
+def _(spark, d):
+    phis, eps = ["0.25", "0.5", "0.75"], 0.05
+    state = streams.SlidingSummary("value", eps, phis)
+    live = io.stream(spark, d, "events", _SCHEMA).select("ts", "value")
+    live.writeStream.foreachBatch(state).trigger(availableNow=True).start().awaitTermination()
+    rows = [(day, p, float(v)) for day, _, found in state.answers() for p, v in zip(fractions(phis), found)]
+    answers = spark.createDataFrame(rows, "day timestamp_ntz, phi decimal(18,9), answer double")
+    events = io.table(spark, d, "events").where("value is not null").select(F.explode(F.expr("array(date_trunc('day', ts), date_trunc('day', ts) - interval 1 day)")).alias("day"), "value").withColumn("day", F.col("day").cast("timestamp_ntz"))
+    ranks = events.join(F.broadcast(answers), "day").groupBy("day", "phi").agg(F.sum((F.col("value") < F.col("answer")).cast("long")).alias("less"), F.sum((F.col("value") == F.col("answer")).cast("long")).alias("equal"), F.count("*").alias("n"))
+    target, last = F.col("phi").cast("double") * F.col("n"), F.greatest(F.col("less"), F.col("less") + F.col("equal") - 1)
+    within = F.greatest(F.col("less") - target, target - last, F.lit(0.0)) / F.col("n") <= eps * (1 + 1e-9)
+    truth = exact.by_counts(events, "value", phis, by=["day"]).withColumnRenamed("value", "exact")
+    return truth.join(ranks, ["day", "phi"], "left").select("day", F.col("phi").cast("double").alias("phi"), "exact", F.coalesce(within, F.lit(False)).alias("within_eps"))
+
+
 @query("sessions_by_user", """with e as (select user_id, ts, value, case when ts - lag(ts) over w < interval 30 minutes then 0 else 1 end as fresh from events window w as (partition by user_id order by ts)),
     s as (select *, sum(fresh) over (partition by user_id order by ts) as k from e) select user_id, min(ts) as started, count(*) as n, round(sum(value), 4) as total from s group by user_id, k""")
 def _(spark, d):

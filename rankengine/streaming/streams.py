@@ -6,6 +6,8 @@ needs that type.
 
 from __future__ import annotations
 
+from datetime import datetime, timedelta
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -83,6 +85,72 @@ class RunningSummary:
         return band.merge([p for p, _ in self.parts], self.eps)
 
 
+class SlidingSummary:
+    """Quantiles of sliding windows behind `foreachBatch`, from mergeable summaries of their panes.
+
+    A pane is as long as the slide, a window is `panes` of them; each row is summarised once, in
+    its pane, and a window merges its panes. Equal levels of a pane's parts merge, each level
+    within a larger share of eps, so a pane's state grows with the logarithm of its batches.
+    With `delay` a pane ends once the latest time seen is past its last window by that much:
+    answers of closed windows stay, later rows of ended panes are left out.
+    """
+
+    def __init__(self, column: str, eps: float, phis, ts: str = "ts", slide: timedelta = timedelta(days=1), panes: int = 2, delay: timedelta | None = None):
+        self.column, self.eps, self.phis, self.ts, self.slide, self.count, self.delay = column, eps, phis, ts, slide, panes, delay
+        self.panes: dict[int, list] = {}  # pane: [(summary, level)]
+        self.closed: dict[int, tuple[int, list]] = {}  # first pane of a window: rows, answers
+        self.seen: set[int] = set()
+        self.latest: int | None = None
+        self.limit: int | None = None  # windows that end at or before this pane are closed
+
+    def pane(self):
+        """The number of a row's pane; times count from 1970 in their own zone."""
+        step = self.slide // timedelta(microseconds=1)
+        us = f"timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01 00:00:00', cast({self.ts} as timestamp_ntz))"
+        return F.expr(f"({us} - pmod({us}, {step}L)) div {step}L"), F.expr(us)
+
+    def __call__(self, batch: DataFrame, number: int) -> None:
+        from ..summaries import band
+
+        if number in self.seen:
+            return
+        self.seen.add(number)
+        pane, us = self.pane()
+        rows = batch.select(pane.alias("pane"), us.alias("us"), F.col(self.column).alias("value")).where("pane is not null")
+        if self.limit is not None:
+            rows = rows.where(F.col("pane") + self.count > self.limit)
+        for r in band.build(rows, "value", self.eps / 2, by=["pane"]).collect():  # summaries, one for each pane of the batch
+            parts = self.panes.setdefault(r["pane"], [])
+            parts.append((band._state(r.asDict()), 0))
+            while len(parts) > 1 and parts[-1][1] == parts[-2][1]:
+                (a, level), (b, _) = parts.pop(), parts.pop()
+                parts.append((band.merge([b, a], self.eps * (1 - 1 / (level + 3))), level + 1))
+        if self.delay is not None and (last := rows.agg(F.max("us")).first()[0]) is not None:
+            self.latest = last if self.latest is None else max(last, self.latest)
+            self._close((self.latest - self.delay // timedelta(microseconds=1)) // (self.slide // timedelta(microseconds=1)))
+
+    def _close(self, limit: int) -> None:
+        if self.limit is None or limit > self.limit:
+            for first in [w for w in self._open() if w + self.count <= limit]:
+                self.closed[first] = self._answer(first)
+            self.limit = limit
+            self.panes = {k: v for k, v in self.panes.items() if k + self.count > limit}
+
+    def _open(self) -> list[int]:
+        return sorted({p - k for p in self.panes for k in range(self.count)} - self.closed.keys())
+
+    def _answer(self, first: int) -> tuple[int, list]:
+        from ..summaries import band
+
+        state = band.merge([s for k in range(self.count) for s, _ in self.panes.get(first + k, [])], self.eps)
+        return state.n, state.query(self.phis)
+
+    def answers(self) -> list[tuple[datetime, int, list]]:
+        """(start, rows, answers) of every window so far; windows without a value don't occur."""
+        found = self.closed | {w: self._answer(w) for w in self._open()}
+        return [(datetime(1970, 1, 1) + w * self.slide, *found[w]) for w in sorted(found)]
+
+
 def _join(a, b):
     """Merge without a prune beyond what the parts' own error allows."""
     from ..summaries import band

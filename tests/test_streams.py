@@ -1,3 +1,6 @@
+from collections import defaultdict
+from datetime import datetime, timedelta
+
 import pytest
 
 from rankengine import measure
@@ -36,6 +39,48 @@ def test_running_summary(spark, files):
     assert measure.guarantee(measure.rank_error(events, "value", answers), 0.1).first()["ok"]
 
 
+def test_sliding_medians(spark, files):
+    phis = ["0.25", "0.5", "0.75"]
+    state, strict = streams.SlidingSummary("value", 0.05, phis), streams.SlidingSummary("value", 0.05, phis, delay=timedelta(days=3650))
+    for s in (state, strict):
+        live(spark, files).select("ts", "value").writeStream.foreachBatch(s).trigger(availableNow=True).start().awaitTermination()
+    assert state.answers() == strict.answers() and len(state.seen) == 6
+    days = defaultdict(list)
+    for r in io.table(spark, FOLDER, "events").collect():
+        day = r.ts.replace(hour=0, minute=0, second=0, microsecond=0)
+        for start in (day, day - timedelta(days=1)):
+            days[start].append(r.value)
+    assert [(day, n) for day, n, _ in state.answers()] == [(day, len(days[day])) for day in sorted(days)]
+    for day, n, found in state.answers():
+        for phi, v in zip(phis, found):
+            less, equal = sum(x < v for x in days[day]), days[day].count(v)
+            assert equal and less - 0.05 * n <= float(phi) * n <= less + equal - 1 + 0.05 * n
+
+
+def test_sliding_windows_close(spark):
+    def batch(*rows):
+        return spark.createDataFrame([(datetime(2024, 1, d, 5), float(v)) for d, v in rows], "ts timestamp_ntz, value double")
+
+    state = streams.SlidingSummary("value", 0.1, ["0.5"], delay=timedelta(0))
+    state(batch((1, 1), (1, 2), (1, 3), (2, 9)), 0)
+    state(batch((4, 5)), 1)
+    state(batch((1, 100), (4, 6), (4, 7)), 2)  # the first row's windows are closed
+    assert [(day.day, n, v) for day, n, v in state.answers()] == [(31, 3, [2.0]), (1, 4, [3.0]), (2, 1, [9.0]), (3, 3, [6.0]), (4, 3, [6.0])]
+    assert min(state.panes) > 19724 and len(state.closed) == 3
+
+
+def test_sliding_query_equals_sql(spark):
+    import duckdb
+
+    import __spark_entry__ as entry
+
+    assert "stream_sliding_medians" not in entry.queries()  # it had counts only
+    got = sorted(tuple(r) for r in entry.queries()["stream_window_median"](spark, FOLDER).select("day", "phi", "exact", "within_eps").collect())
+    con = duckdb.connect()
+    con.execute(f"create view events as select * from '{FOLDER}/events.parquet'")
+    assert got and got == sorted(con.execute(f"select day, phi, exact, within_eps from ({entry.oracle_sql()['stream_window_median']})").fetchall())
+
+
 def test_running_digest_compresses_on_doubling(spark, files):
     items = live(spark, files).selectExpr("cast(round(value * 100) as long) as item")
     state = streams.RunningDigest("item", 16, 0.1)
