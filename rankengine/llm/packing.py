@@ -9,6 +9,8 @@ which need no padding. Every scan partition packs its own rows, so no row moves.
 
 Defined cases: a null text is empty and has the end id alone; repeated rows and null ids are
 packed as documents of their own; an empty table has no pieces; other columns are ignored.
+All tokens bear loss unless a column gives the length of each document's prompt in tokens, whose
+tokens bear none (a null or negative length is 0); pieces then have their loss-bearing tokens.
 A limit on segments or loss-bearing tokens that a sequence meets first closes it; the closed
 sequence is cut into powers of two as well.
 """
@@ -46,7 +48,7 @@ class Sequence:
 class VectorPacker:
     """Places items under limits on (tokens, segments, loss-bearing tokens).
 
-    An item is (key, length, loss share); `closed` gets the pieces of each finished sequence.
+    An item is (key, start, length); `prompts` has the first loss-bearing token of a key, if not 0; `closed` gets the pieces of each finished sequence.
     `open_bins` bounds how many sequences are open at a time, and so the memory.
     """
 
@@ -57,15 +59,23 @@ class VectorPacker:
         self.open_bins = open_bins
         self.open: list[Sequence] = []
         self.closed: list[list[tuple[int, int, int]]] = []
+        self.prompts: dict[int, int] = {}
 
-    def _demand(self, length: int, loss: float) -> np.ndarray:
-        return np.array([length, 1, round(length * loss)], np.int64)
+    def free(self, key: int, start: int) -> int:
+        """How many tokens from `start` on bear no loss."""
+        return max(0, self.prompts.get(key, 0) - start)
 
-    def place(self, items: list[tuple[int, int, int, float]]) -> None:
-        """Items are (key, start, length, share of loss-bearing tokens), each within the limits."""
+    def loss(self, key: int, start: int, length: int) -> int:
+        return max(0, length - self.free(key, start))
+
+    def _demand(self, key: int, start: int, length: int) -> np.ndarray:
+        return np.array([length, 1, self.loss(key, start, length)], np.int64)
+
+    def place(self, items: list[tuple[int, int, int]]) -> None:
+        """Items are (key, start, length), each within the limits."""
         scale = 1.0 / self.limits
-        for key, start, length, loss in sorted(items, key=lambda x: (-x[2], x[0], x[1])):
-            demand = self._demand(length, loss)
+        for key, start, length in sorted(items, key=lambda x: (-x[2], x[0], x[1])):
+            demand = self._demand(key, start, length)
             if self.open:
                 # The dot product of demand and room, over the room's length: the direction decides, not the size.
                 room = np.array([s.room for s in self.open])
@@ -91,14 +101,14 @@ class VectorPacker:
         while own.room[0] and self.open:
             donor = max(self.open, key=lambda s: s.room[0])
             item, start, length = donor.pieces.pop()
-            # The share is spread evenly over an item, so tokens and loss move in step.
-            allowed = int(min(length, own.room[0], own.room[2])) if own.room[1] > 0 else 0
+            # The start of a piece moves: what of it bears no loss, and as much more as the loss limit allows.
+            allowed = int(min(length, own.room[0], self.free(item, start) + own.room[2])) if own.room[1] > 0 else 0
             if allowed <= 0:
                 donor.pieces.append((item, start, length))
                 break
-            cut = np.array([allowed, 1, allowed], np.int64)
+            cut = self._demand(item, start, allowed)
             own.add(item, start, cut)
-            donor.room += np.array([allowed, 0 if allowed < length else 1, allowed])
+            donor.room += np.array([allowed, 0 if allowed < length else 1, cut[2]])
             if allowed < length:
                 donor.pieces.append((item, start + allowed, length - allowed))
             elif not donor.pieces:
@@ -129,10 +139,10 @@ class VectorPacker:
             self._close(min(range(len(self.open)), key=lambda k: self.open[k].room[0]))
 
 
-def pack(df: DataFrame, tokenizer: str, end: int = 2, id_column: str = "doc_id", text_column: str = "text", tokens: int = 4096, segments: int = 1024, loss: int = 4096, keep_ids: bool = False) -> DataFrame:
-    """Pieces of all documents; `keep_ids` adds the pieces' ids themselves."""
-    docs = df.select(F.col(id_column).cast("long").alias("doc_id"), text_or_empty(text_column).alias("text"), F.spark_partition_id().alias("part"))
-    schema = PIECES + (", ids array<int>" if keep_ids else "")
+def pack(df: DataFrame, tokenizer: str, end: int = 2, id_column: str = "doc_id", text_column: str = "text", tokens: int = 4096, segments: int = 1024, loss: int = 4096, keep_ids: bool = False, prompt_column: str | None = None) -> DataFrame:
+    """Pieces of all documents; `keep_ids` adds the pieces' ids themselves, `prompt_column` (tokens without loss at a document's start) their loss-bearing tokens."""
+    docs = df.select(F.col(id_column).cast("long").alias("doc_id"), text_or_empty(text_column).alias("text"), F.spark_partition_id().alias("part"), *([F.coalesce(F.col(prompt_column).cast("long"), F.lit(0)).alias("prompt")] if prompt_column else []))
+    schema = PIECES + (", ids array<int>" if keep_ids else "") + (", loss_tokens long" if prompt_column else "")
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         encoder = piece_encoder(tokenizer)
@@ -148,13 +158,14 @@ def pack(df: DataFrame, tokenizer: str, end: int = 2, id_column: str = "doc_id",
                 for key, start, length in pieces:
                     doc, ids, _ = held[key]
                     own = ids[start : start + length]
-                    rows.append((doc, start, length, zlib.crc32(own.data), len(ids), (part << 36) + sequence, at) + ((own.tolist(),) if keep_ids else ()))
+                    rows.append((doc, start, length, zlib.crc32(own.data), len(ids), (part << 36) + sequence, at) + ((own.tolist(),) if keep_ids else ()) + ((packer.loss(key, start, length),) if prompt_column else ()))
                     at += length
                     held[key][2] -= length
                 sequence += 1
             for key in {k for pieces in packer.closed for k, _, _ in pieces}:
                 if not held[key][2]:
                     del held[key]
+                    packer.prompts.pop(key, None)
             packer.closed = []
             if not rows:
                 return None
@@ -166,19 +177,25 @@ def pack(df: DataFrame, tokenizer: str, end: int = 2, id_column: str = "doc_id",
                 continue
             part = int(frame["part"].iloc[0])
             texts, keys = frame["text"].tolist(), [None if pd.isna(d) else int(d) for d in frame["doc_id"]]
+            prompts = frame["prompt"].tolist() if prompt_column else [0] * len(texts)
             for a, b in chunks(texts, 4_000_000):
                 items = []
                 at = 0
                 for x, y in chunks(texts[a:b]):
                     ids, counts = encoder.encode(texts[a + x : a + y], end)
                     ids, at = ids.astype("<u4"), 0
-                    for doc, n in zip(keys[a + x : a + y], counts.tolist()):
+                    for doc, n, prompt in zip(keys[a + x : a + y], counts.tolist(), prompts[a + x : a + y]):
                         held[number] = [doc, ids[at : at + n], n]
+                        if prompt > 0:
+                            packer.prompts[number] = prompt
                         at += n
                         whole = n - n % tokens if loss >= tokens else 0
                         packer.closed += [[(number, s, tokens)] for s in range(0, whole, tokens)]
-                        step = min(tokens, loss)
-                        items += [(number, s, min(step, n - s), 1.0) for s in range(whole, n, step)]
+                        s = whole
+                        while s < n:
+                            length = min(tokens, n - s, packer.free(number, s) + loss)
+                            items.append((number, s, length))
+                            s += length
                         number += 1
                 packer.place(items)
                 if (made := out()) is not None:

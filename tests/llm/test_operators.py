@@ -100,6 +100,35 @@ def test_packing(spark, docs, rows, empty, limits):
     assert pack(empty, path).collect() == []
 
 
+def test_packing_counts_loss_bearing_tokens(spark, docs, rows):
+    from pyspark.sql import functions as F
+
+    from rankengine.llm.packing import VectorPacker, pack
+
+    t = library("word_bpe_49k.json")
+    size = {d: len(t.encode(text or "", add_special_tokens=False).ids) + 1 for d, text, *_ in rows}
+    prompt = {d: (None, -3, 0, n // 2, n - 1, n, n + 9)[d // 2 % 7] for d, n in size.items()}
+    masked = docs.withColumn("prompt", F.create_map(*(F.lit(x) for d, p in prompt.items() if p is not None for x in (d, p)))[F.col("doc_id")])
+    got = pack(masked.coalesce(1), P.path("word_bpe_49k.json"), tokens=64, segments=50, loss=24, prompt_column="prompt").collect()
+    sequences, pieces = defaultdict(list), defaultdict(list)
+    for r in got:
+        assert r.loss_tokens == sum(k >= (prompt[r.doc_id] or 0) for k in range(r.start, r.start + r.length))
+        sequences[r.sequence_id].append(r)
+        pieces[r.doc_id].append((r.start, r.length))
+    for d, n in size.items():
+        assert [k for s, m in sorted(pieces[d]) for k in range(s, s + m)] == list(range(n))
+    for own in sequences.values():
+        at = sum(r.length for r in own)
+        assert at <= 64 and at & (at - 1) == 0 and sum(r.loss_tokens for r in own) <= 24
+    assert any(sum(r.length for r in own) == 64 for own in sequences.values())  # prompts fill what the loss limit leaves
+
+    packer = VectorPacker(64, 50, 24)
+    packer.prompts = {0: 40, 1: 30}
+    packer.place([(0, 0, 50), (1, 0, 44)])
+    packer.flush()
+    assert [sum(n for _, _, n in own) for own in packer.closed] == [64, 16, 8, 4, 2]  # 14 tokens move, without loss
+
+
 def test_main_text(spark, empty):
     from rankengine.llm.html_text import extract, main_text
 
