@@ -10,7 +10,8 @@ Positions come from the text between matches (`split` by the same expression): l
 gaps and matches add up, in code points.
 
 Defined cases: a null text is empty and has no spans; repeated rows and null ids give a row
-each; an empty table gives no rows; other columns are kept by `redact` and ignored by `scan`.
+each; an empty table gives no rows; other columns, whatever their names, are kept by `redact`
+and ignored by `scan`; a text with many keys or one very long run takes n log n time.
 """
 
 from __future__ import annotations
@@ -33,6 +34,26 @@ ALPHABET = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789+/_-"
 CANDIDATE = r"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]{20,}"
 _SPAN = "array<struct<start:int,rule:int,end:int>>"
 _N = len(ALPHABET) + 1  # 0 stands for any other character
+_BLOCK = 256  # characters of a block that text is cut from
+_PIECE = 4096  # transitions that are scored at once
+_STEPS = [1 << k for k in range(31)]
+
+
+def _let(value: Column, body) -> Column:
+    """`body(value)` with the value computed once for a row, however often it is used inside lambdas."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
+
+
+def _running(values: Column, fold, ahead: bool = False) -> Column:
+    """For each place the fold of all values up to it (`ahead`: from it on), by doubling steps."""
+    def double(a, step):
+        return F.when(step < F.size(a), F.transform(a, lambda x, i: fold(x, F.coalesce(F.get(a, i + step if ahead else i - step), x if fold is not _plus else F.lit(0))))).otherwise(a)
+
+    return F.aggregate(F.array(*map(F.lit, _STEPS)), values, double)
+
+
+def _plus(x: Column, y: Column) -> Column:
+    return x + y
 
 
 def _no_spans() -> Column:
@@ -40,18 +61,14 @@ def _no_spans() -> Column:
 
 
 def _located(text: str, pattern: str, found: str, rule: int, keep: Column) -> Column:
-    """Spans of the matches in array column `found` whose flag in `keep` is set."""
-    gaps = F.slice(F.split(F.col(text), pattern, -1), F.lit(1), F.size(found))
-
-    def step(acc, x):
-        start = acc["at"] + F.length(x["gap"])
-        end = start + F.length(x["match"])
-        own = F.array(F.struct(start.alias("start"), F.lit(rule).alias("rule"), end.alias("end")))
-        return F.struct(end.alias("at"), F.when(x["keep"], F.concat(acc["spans"], own)).otherwise(acc["spans"]).alias("spans"))
+    """Spans of the matches in array column `found` whose flag in `keep` is set.
 
-    both = F.transform(F.sequence(F.lit(0), F.size(found) - 1), lambda i: F.struct(F.get(gaps, i).alias("gap"), F.get(F.col(found), i).alias("match"), F.get(keep, i).alias("keep")))
-    zero = F.struct(F.lit(0).alias("at"), _no_spans().alias("spans"))
-    return F.when(F.size(found) > 0, F.aggregate(both, zero, step)["spans"]).otherwise(_no_spans())
+    Ends are running sums of the lengths of gaps and matches, so the work is n log n for n matches.
+    """
+    both = F.zip_with(F.slice(F.split(F.col(text), pattern, -1), F.lit(1), F.size(found)), F.col(found), lambda gap, match: F.length(gap) + F.length(match))
+    kept = _let(_running(both, _plus), lambda ends: F.zip_with(ends, F.zip_with(F.col(found), keep, lambda match, ok: F.struct(F.length(match).alias("n"), ok.alias("ok"))), lambda end, m: F.struct((end - m["n"]).alias("start"), F.lit(rule).alias("rule"), end.alias("end"), m["ok"].alias("ok"))))
+    spans = F.transform(F.filter(kept, lambda x: x["ok"]), lambda x: F.struct(x["start"].alias("start"), x["rule"].alias("rule"), x["end"].alias("end")))
+    return F.when(F.size(found) > 0, spans).otherwise(_no_spans())
 
 
 def train(samples: DataFrame, string: str = "string", label: str = "random") -> list[float]:
@@ -108,37 +125,68 @@ def fit(docs: DataFrame, **options) -> list[float]:
     return train(default_samples(docs, **options))
 
 
+def _constant(numbers: list, kind: str) -> Column:
+    """A literal array: the optimizer folds the cast of one split string, once for a plan."""
+    return F.split(F.lit(" ".join(map(str, numbers))), " ").cast(f"array<{kind}>")
+
+
+def _mean_ratio(s: Column, codes: Column, ratios: Column) -> Column:
+    """Mean log-likelihood ratio over the transitions of a string of at least two ASCII characters.
+
+    The string is cut into pieces that overlap by one character, so that a run of any length is
+    scored in linear time and a piece's arrays are all that is held.
+    """
+    def piece(p):
+        numbers = F.transform(F.split(p, ""), lambda c: F.get(codes, F.ascii(c)))
+        return _let(numbers, lambda a: F.aggregate(F.zip_with(a, F.slice(a, F.lit(2), F.size(a)), lambda x, y: F.coalesce(F.get(ratios, x * F.lit(_N) + y), F.lit(0.0))), F.lit(0.0), _plus))
+
+    pieces = F.regexp_extract_all(s, F.lit(f"(?s)(?=(.{{1,{_PIECE + 1}}})).{{1,{_PIECE}}}"), F.lit(1))
+    return F.aggregate(F.transform(pieces, piece), F.lit(0.0), _plus) / (F.length(s) - 1)
+
+
+def _apart(spans: Column, others: Column) -> Column:
+    """All of `others` and those of `spans` (disjoint ones) that overlap none of them, in order.
+
+    A span is overlapped by what starts before it when the running maximum of ends passes its
+    start, and by what starts after it when the next start comes before its end.
+    """
+    model = len(RULES)
+
+    def chosen(both):
+        ends = _running(F.transform(both, lambda x: F.when(x["rule"] < model, x["end"]).otherwise(F.lit(-1))), F.greatest)
+        starts = _running(F.transform(both, lambda x: F.when(x["rule"] < model, x["start"]).otherwise(F.lit(2147483647))), F.least, ahead=True)
+        limits = F.zip_with(ends, starts, lambda e, s: F.struct(e.alias("behind"), s.alias("ahead")))
+        marked = F.zip_with(both, limits, lambda x, y: F.struct(x.alias("span"), ((x["rule"] < model) | (y["behind"] <= x["start"]) & (y["ahead"] >= x["end"])).alias("ok")))
+        return F.transform(F.filter(marked, lambda x: x["ok"]), lambda x: x["span"])
+
+    return _let(F.sort_array(F.concat(others, spans)), chosen)
+
+
 def _with_spans(docs: DataFrame, ratios: list[float], text_column: str, threshold: float) -> DataFrame:
-    """Adds `_text`, `_base` and `_all`: sorted arrays of spans."""
-    df = docs.withColumn("_text", text_or_empty(text_column))
-    for name, pattern, _, _ in RULES:
-        df = df.withColumn(f"_f_{name}", F.regexp_extract_all("_text", F.lit(pattern), F.lit(0)))
-    df = df.withColumn("_f_model", F.regexp_extract_all("_text", F.lit(CANDIDATE), F.lit(0)))
+    """(row, text, s_<rule>, base, all): the caller's columns in one struct, so that no name clashes, and sorted arrays of spans.
+
+    Every match is located once and every candidate scored once.
+    """
+    df = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), text_or_empty(text_column).alias("text"))
+    found = [F.regexp_extract_all("text", F.lit(pattern), F.lit(0)).alias(f"f_{name}") for name, pattern, _, _ in RULES]
+    df = df.select("*", *found, F.regexp_extract_all("text", F.lit(CANDIDATE), F.lit(0)).alias("f_model"))
     located = []
     for k, (name, pattern, least, group) in enumerate(RULES):
-        own = F.when(F.size(f"_f_{name}") > 0, F.regexp_extract_all("_text", F.lit(pattern), F.lit(group))) if group else F.col(f"_f_{name}")
-        keep = F.transform(own, _at_least(least))
-        located.append(_located("_text", pattern, f"_f_{name}", k, keep).alias(f"_s_{name}"))
-    # A literal that the optimizer folds into one array, however many numbers it has.
-    table = F.transform(F.split(F.lit(" ".join(f"{x:.6f}" for x in ratios)), " "), lambda x: x.cast("double"))
-    score = lambda s: F.aggregate(F.sequence(F.lit(1), F.length(s) - 1), F.lit(0.0), lambda acc, i: acc + F.get(table, (_at(s, i) * F.lit(_N) + _at(s, i + 1)).cast("int"))) / (F.length(s) - 1)
-    keep = F.transform(F.col("_f_model"), lambda s: score(s) > threshold)
-    located.append(_located("_text", CANDIDATE, "_f_model", len(RULES), keep).alias("_s_model"))
-    df = df.select(*docs.columns, "_text", *located)
-    df = df.withColumn("_base", F.array_sort(F.concat(*(f"_s_{r[0]}" for r in RULES))))
-    apart = F.filter("_s_model", lambda m: ~F.exists("_base", lambda b: (b["start"] < m["end"]) & (m["start"] < b["end"])))
-    return df.withColumn("_all", F.when(F.size("_s_model") > 0, F.array_sort(F.concat("_base", apart))).otherwise(F.col("_base")))
+        own = F.regexp_extract_all("text", F.lit(pattern), F.lit(group)) if group else F.col(f"f_{name}")
+        located.append(_located("text", pattern, f"f_{name}", k, F.transform(own, _at_least(least))).alias(f"s_{name}"))
+    codes = _constant([ALPHABET.find(chr(c)) + 1 for c in range(128)], "int")
+    table = _constant([f"{x:.6f}" for x in ratios], "double")
+    keep = F.transform(F.col("f_model"), lambda s: _mean_ratio(s, codes, table) > threshold)
+    located.append(_located("text", CANDIDATE, "f_model", len(RULES), keep).alias("s_model"))
+    df = df.select("row", "text", *located)
+    df = df.select("*", F.sort_array(F.concat(*(f"s_{r[0]}" for r in RULES))).alias("base"))
+    return df.select("*", F.when(F.size("s_model") > 0, _apart(F.col("s_model"), F.col("base"))).otherwise(F.col("base")).alias("all"))
 
 
 def _at_least(n: int):
     return lambda x: F.length(x) >= n
 
 
-def _at(s: Column, i: Column) -> Column:
-    """Number of the i-th character in the alphabet, 0 if it isn't there."""
-    return F.call_function("locate", F.call_function("substring", s, i, F.lit(1)), F.lit(ALPHABET))
-
-
 def _shown(spans: str) -> Column:
     names = F.array(*(F.lit(r[0]) for r in RULES), F.lit(MODEL_KIND))
     return F.array_join(F.transform(spans, lambda x: F.concat_ws(":", F.get(names, x["rule"]), x["start"].cast("string"), x["end"].cast("string"))), ",")
@@ -147,20 +195,33 @@ def _shown(spans: str) -> Column:
 def scan(docs: DataFrame, ratios: list[float], id_column: str = "doc_id", text_column: str = "text", threshold: float = 0.5) -> DataFrame:
     """Counts of the base rules, the digest of their spans, and all spans as kind:start:end."""
     df = _with_spans(docs.select(F.col(id_column).cast("long").alias("doc_id"), F.col(text_column).alias("text")), ratios, "text", threshold)
-    counts = [F.size(f"_s_{r[0]}").cast("long").alias(f"n_{r[0]}") for r in RULES]
-    return df.select("doc_id", *counts, F.sha2(_shown("_base").cast("binary"), 256).alias("base_sha256"), _shown("_all").alias("spans"))
+    counts = [F.size(f"s_{r[0]}").cast("long").alias(f"n_{r[0]}") for r in RULES]
+    return df.select(F.col("row.doc_id").alias("doc_id"), *counts, F.sha2(_shown("base").cast("binary"), 256).alias("base_sha256"), _shown("all").alias("spans"))
 
 
-def redact(docs: DataFrame, ratios: list[float], text_column: str = "text", marker: str = "[SECRET]", threshold: float = 0.5) -> DataFrame:
-    """All rows and columns of `docs`; in the text a marker stands for each (merged) span."""
-    df = _with_spans(docs, ratios, text_column, threshold)
+def redact(docs: DataFrame, ratios: list[float], text_column: str = "text", marker: str = "[SECRET]", threshold: float = 0.5, length_column: str | None = None) -> DataFrame:
+    """All rows and columns of `docs`; in the text a marker stands for each (merged) span.
 
-    def step(acc, x):
-        # Spans come by start; what overlaps the last one only lengthens it.
-        gap = F.when(x["start"] > acc["at"], F.concat(acc["out"], F.call_function("substring", F.col("_text"), acc["at"] + 1, x["start"] - acc["at"]), F.lit(marker)))
-        first = F.when((acc["at"] == 0) & (x["start"] == 0) & (acc["out"] == ""), F.lit(marker))
-        return F.struct(F.greatest(acc["at"], x["end"]).alias("at"), F.coalesce(first, gap, F.when(x["start"] == acc["at"], F.concat(acc["out"], F.lit(marker))), acc["out"]).alias("out"))
+    `length_column`: a column that follows the text's length where the text changes.
+    """
+    df = _with_spans(docs, ratios, text_column, threshold)
 
-    done = F.aggregate("_all", F.struct(F.lit(0).alias("at"), F.lit("").alias("out")), step, lambda acc: F.concat(acc["out"], F.call_function("substring", F.col("_text"), acc["at"] + 1, F.length("_text"))))
-    new = F.when(F.size("_all") > 0, done).otherwise(F.col(text_column))
-    return df.withColumn(text_column, new).select(*docs.columns)
+    def cut(blocks: Column, start: Column, end: Column) -> Column:
+        """Characters start to end, from the blocks that hold them."""
+        first = F.floor(start / _BLOCK).cast("int")
+        whole = F.array_join(F.slice(blocks, first + 1, F.ceil(end / _BLOCK).cast("int") - first), "")
+        return F.when(end > start, F.call_function("substring", whole, start - first * _BLOCK + 1, end - start)).otherwise(F.lit(""))
+
+    def masked(parts: Column) -> Column:
+        blocks, ends = parts["blocks"], parts["ends"]
+        # Spans come by start; one that starts before an earlier end only lengthens its marker.
+        marked = F.transform(F.col("all"), lambda x, i: F.struct(x["start"].alias("start"), F.coalesce(F.get(ends, i - 1), F.lit(0)).alias("behind")))
+        heads = F.transform(F.filter(marked, lambda x: x["start"] >= x["behind"]), lambda x: F.concat(cut(blocks, x["behind"], x["start"]), F.lit(marker)))
+        return F.concat(F.array_join(heads, ""), cut(blocks, F.get(ends, F.size(ends) - 1), F.length("text")))
+
+    parts = F.struct(F.regexp_extract_all("text", F.lit(f"(?s).{{1,{_BLOCK}}}"), F.lit(0)).alias("blocks"), _running(F.transform("all", lambda x: x["end"]), F.greatest).alias("ends"))
+    df = df.select("row", F.when(F.size("all") > 0, _let(parts, masked)).alias("new"))
+    own = {text_column: F.coalesce(F.col("new"), F.col("row")[text_column])}
+    if length_column:
+        own[length_column] = F.when(F.col("new").isNotNull(), F.length("new").cast(docs.schema[length_column].dataType)).otherwise(F.col("row")[length_column])
+    return df.select(*((own[c] if c in own else F.col("row")[c]).alias(c) for c in docs.columns))

@@ -1,8 +1,10 @@
 """Each operator against a brute-force version, on odd texts, repeated rows and empty tables."""
 
 import hashlib
+import random
 import re
 import struct
+import time
 import zlib
 from collections import Counter, defaultdict
 
@@ -376,6 +378,64 @@ def test_markov_ratio_tells_identifiers_from_keys(spark, docs):
     assert all(got[k] == "" for k in range(len(ordinary))) and all(got[k] for k in range(len(ordinary), len(got)))
 
 
+def brute_ratio(model, run):
+    """The mean log-likelihood ratio of a run, character by character."""
+    from rankengine.llm.secrets import _N, ALPHABET
+
+    places = [ALPHABET.find(c) + 1 for c in run]
+    return sum(round(model[a * _N + b], 6) for a, b in zip(places, places[1:])) / (len(run) - 1)
+
+
+def brute_spans(model, text):
+    base = base_spans(text)
+    added = [(m.start(), 3, m.end(), "markov") for m in re.finditer("[A-Za-z0-9+/_-]{20,}", text) if brute_ratio(model, m[0]) > 0.5]
+    return sorted(base + [m for m in added if not any(b[0] < m[2] and m[0] < b[2] for b in base)])
+
+
+def brute_redacted(spans, text):
+    out, at = "", 0
+    for start, _, end, _ in spans:
+        if start >= at:
+            out += text[at:start] + "[SECRET]"
+        at = max(at, end)
+    return out + text[at:]
+
+
+def odd_texts():
+    rng = random.Random(8)
+    letters = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789+/_-"
+    some = lambda n, of=letters: "".join(rng.choice(of) for _ in range(n))
+    texts = [" ".join(rng.choice([some(rng.randrange(1, 60)), "token=" + some(rng.randrange(1, 40)), some(rng.randrange(20, 40), "0123456789abcdef"), "AKIA" + some(rng.randrange(10, 20), "ABCDEF0123"), "😀é", "=" * 3, "get_user_account_by_name"]) for _ in range(rng.randrange(1, 90))) for _ in range(40)]
+    texts += ["\n".join(f"{hashlib.md5(str(i).encode()).hexdigest()} secret: abcdef{i:06}" for i in range(5000))]  # many keys
+    texts += [some(n) for n in (20, 4095, 4096, 4097, 8193, 300_000)]  # runs around the borders of pieces
+    return texts + ["token=" + some(30) + "token=" + some(30), "secret=token=" + some(25) + "/" * 300 + some(30)]
+
+
+def test_secrets_equal_brute_force_on_many_keys_and_long_runs(spark, docs):
+    from rankengine.llm.secrets import fit, redact, scan
+
+    model, texts = fit(docs), odd_texts()
+    df = spark.createDataFrame([(k, t, f"s{k}", "kept", 5, None) for k, t in enumerate(texts)], "doc_id long, text string, s_model string, _s_model string, row int, base string").repartition(4)
+    began = time.time()
+    got = {r.doc_id: r.spans for r in scan(df, model).collect()}
+    clean = {r.doc_id: r for r in redact(df, model).collect()}
+    assert time.time() - began < 60
+    for k, text in enumerate(texts):
+        spans = brute_spans(model, text)
+        assert got[k] == ",".join(f"{n}:{a}:{b}" for a, _, b, n in spans)
+        assert clean[k].text == brute_redacted(spans, text)
+        assert (clean[k].s_model, clean[k]._s_model, clean[k].row, clean[k].base) == (f"s{k}", "kept", 5, None)
+
+
+def test_secrets_of_null_and_repeated_ids(spark, docs):
+    from rankengine.llm.secrets import fit, redact, scan
+
+    df = spark.createDataFrame([(None, "token=abcdef1"), (4, None), (4, "token=abcdef1"), (4, "token=abcdef1"), (None, None)], "doc_id long, text string")
+    model = fit(docs)
+    assert Counter((r.doc_id, r.spans) for r in scan(df, model).collect()) == {(None, "assign:0:13"): 1, (4, ""): 1, (4, "assign:0:13"): 2, (None, ""): 1}
+    assert Counter(map(tuple, redact(df, model).collect())) == {(None, "[SECRET]"): 1, (4, None): 1, (4, "[SECRET]"): 2, (None, None): 1}
+
+
 def copies(rows):
     groups = defaultdict(list)
     for doc, text, *_ in rows:
