@@ -12,13 +12,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from rankengine.llm import exact_dedup, jaccard_join, packing, secrets, toxicity
-from rankengine.llm.common import materialize, table
+from rankengine.llm.common import fresh, materialize, table
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rows that score under 0.5; the classifier learns from the labelled rows among `docs`."""
     model = toxicity.fit(docs, table(spark, sf_dir, "labels"))
-    return toxicity.score(docs, model, keep=True).where("toxicity_score < 0.5").drop("toxicity_score")
+    own = fresh(docs, "toxicity_score")
+    return toxicity.score(docs, model, keep=own).where(F.col(own) < 0.5).drop(own)
 
 
 def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -33,9 +34,7 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All rows; a marker stands for each secret, and n_chars follows the new text."""
-    out = secrets.redact(docs.withColumn("_before", F.col("text")), secrets.fit(docs))
-    changed = ~F.col("text").eqNullSafe(F.col("_before"))
-    return out.withColumn("n_chars", F.when(changed, F.length("text").cast("long")).otherwise(F.col("n_chars"))).select(*docs.columns)
+    return secrets.redact(docs, secrets.fit(docs), length_column="n_chars")
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -53,6 +53,14 @@ def text_or_empty(column: str = "text"):
     return F.coalesce(F.col(column).cast("string"), F.lit(""))
 
 
+def fresh(df: DataFrame, name: str) -> str:
+    """A column name that `df` doesn't have."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def spread(df: DataFrame, partitions: int | None = None) -> DataFrame:
     """Deal rows out evenly, whatever their keys are."""
     return df.repartition(partitions or shuffle_partitions(df.sparkSession))

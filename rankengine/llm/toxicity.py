@@ -213,8 +213,8 @@ class Scorer:
         return 1.0 / (1.0 + np.exp(-np.clip(z, -500, 500)))
 
 
-def score(docs: DataFrame, model: SubwordSoftmax, id_column: str = "doc_id", text_column: str = "text", keep: bool = False) -> DataFrame:
-    """doc_id, held_out, score, predicted of every document; `keep`: all own columns and `toxicity_score`."""
+def score(docs: DataFrame, model: SubwordSoftmax, id_column: str = "doc_id", text_column: str = "text", keep: str | None = None) -> DataFrame:
+    """doc_id, held_out, score, predicted of every document; `keep`: all own columns and one of that name with the score."""
     shares, offset = model.shares(), model.offset
     shared = docs.sparkSession.sparkContext.broadcast(shares)
 
@@ -229,6 +229,6 @@ def score(docs: DataFrame, model: SubwordSoftmax, id_column: str = "doc_id", tex
 
     value = scores(text_or_empty(text_column))
     if keep:
-        return docs.withColumn("toxicity_score", value)
+        return docs.withColumn(keep, value)
     out = docs.select(F.col(id_column).cast("long").alias("doc_id"), held_out(id_column).alias("held_out"), value.alias("score"))
     return out.withColumn("predicted", (F.col("score") >= 0.5).cast("int"))
