@@ -2,8 +2,9 @@
 
 A word is the bag of its own hash and of its character n-grams with word boundaries; every
 feature has a vector. A document is the mean of all its features' vectors, and two softmax
-weights classify it. Vectors and weights are trained together by stochastic gradients in
-numpy, so a misspelling never seen shares most of its vectors with the word it comes from.
+weights classify it; a word that occurs more often weighs by the logarithm of its count.
+Vectors and weights are trained together by gradients in numpy, so a misspelling never seen
+shares most of its vectors with the word it comes from. Digits are letters here (`idi0t`).
 
 The labelled rows that train are a bounded sample (`max_rows`, those with the smallest hash
 of the id): the parameters of a model with a fixed number of vectors need no more. Scores
@@ -19,6 +20,7 @@ largest label); without both classes among the labels every score is the share o
 from __future__ import annotations
 
 import re
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -30,7 +32,7 @@ from pyspark.sql import functions as F
 from .common import release, releasing, text_or_empty
 from .words import _Index, chunks
 
-_WORD = re.compile(r"[^\W\d_]+")
+_WORD = re.compile(r"[^\W_]+")
 _OPEN, _CLOSE = 2, 3  # stand before and after a word
 _MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
 
@@ -40,7 +42,11 @@ def _mix(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(29))
 
 
-def word_features(words: list[str], buckets: int, n_min: int = 3, n_max: int = 6) -> tuple[np.ndarray, np.ndarray]:
+#: Lengths of the character n-grams of a word with its borders.
+N_MIN, N_MAX = 3, 5
+
+
+def word_features(words: list[str], buckets: int, n_min: int = N_MIN, n_max: int = N_MAX) -> tuple[np.ndarray, np.ndarray]:
     """(feature of each occurrence, number of the word that has it), word by word unordered."""
     sizes = np.fromiter(map(len, words), np.int64, len(words)) + 2
     ends = np.cumsum(sizes)
@@ -99,59 +105,136 @@ class SubwordSoftmax:
         return float(self.bias[1] - self.bias[0])
 
 
-def _bag(text: str, buckets: int) -> tuple[np.ndarray, np.ndarray]:
-    words, times = np.unique(np.array(words_of(text), dtype=object), return_counts=True) if text else ([], np.empty(0, int))
-    features, owners = word_features(list(words), buckets)
-    found, at = np.unique(features, return_inverse=True)
-    counts = np.bincount(at, weights=times[owners], minlength=len(found)) if len(found) else np.empty(0)
-    return found.astype(np.int32), counts.astype(np.float32)
+#: What the mean of a document's vectors is multiplied with, so that vectors of ordinary size can decide.
+GAIN = 100.0
+
+
+def _counts(text: str) -> tuple[list[str], np.ndarray]:
+    """Distinct words and the damped number of times each occurs: a line repeated a hundred times weighs about five."""
+    found = Counter(words_of(text))
+    return list(found), np.log1p(np.fromiter(found.values(), np.float64, len(found)))
 
 
-def train(texts: list[str], labels: list[int], buckets: int = 1 << 17, dim: int = 8, updates: int = 120_000, rate: float = 1.0, balance: float = 0.7, min_documents: int = 40, seed: int = 13) -> SubwordSoftmax:
-    """Stochastic gradients, at most 60 epochs, with a step for each vector of its own (the root of its squared gradients)."""
+def _n_features(words: list[str], n_min: int = N_MIN, n_max: int = N_MAX) -> np.ndarray:
+    """How many features each word has."""
+    sizes = np.fromiter(map(len, words), np.int64, len(words)) + 2
+    return 1 + sum(np.maximum(sizes - n + 1, 0) for n in range(n_min, n_max + 1))
+
+
+class _Training:
+    """Arrays of a training set: shares of words in documents, and features of words, each in both orders."""
+
+    def __init__(self, texts: list[str], buckets: int, min_documents: int):
+        index, words, times = _Index(), [], []
+        for t in texts:
+            own, n = _counts(t)
+            words.append(np.fromiter(map(index.__getitem__, own), np.int64, len(own)))
+            times.append(n)
+        names = index.pending
+        doc = np.repeat(np.arange(len(texts)), list(map(len, words)))
+        word, n = np.concatenate(words), np.concatenate(times)
+        total = np.bincount(doc, weights=n * _n_features(names)[word], minlength=len(texts))
+        # A word of one document would only serve to learn that one by heart.
+        known = np.bincount(word, minlength=len(names)) >= min_documents
+        number = np.cumsum(known) - 1
+        self.features, self.owners = word_features([w for w, k in zip(names, known.tolist()) if k], buckets)
+        order = np.argsort(self.owners, kind="stable")
+        self.features, self.owners = self.features[order].astype(np.int32), self.owners[order].astype(np.int32)
+        self.word_heads = np.searchsorted(self.owners, np.arange(int(known.sum())))
+        self.by_feature = np.argsort(self.features, kind="stable")
+        self.found, self.feature_heads = np.unique(self.features[self.by_feature], return_index=True)
+        self.by_feature = self.owners[self.by_feature]
+        kept = known[word]
+        self.word, self.doc = number[word[kept]], doc[kept]
+        self.share = (GAIN * n[kept] / total[self.doc]).astype(np.float32)[:, None]
+        # Documents without a known word aren't in `docs`; their mean is 0.
+        self.docs, self.doc_heads = np.unique(self.doc, return_index=True)
+        self.by_word = np.argsort(self.word, kind="stable")
+        self.in_word_heads = np.searchsorted(self.word[self.by_word], np.arange(int(known.sum())))
+        self.n = len(texts)
+
+    def means(self, vectors: np.ndarray) -> np.ndarray:
+        out = np.zeros((self.n, vectors.shape[1]), np.float32)
+        if len(self.word):
+            words = np.add.reduceat(vectors[self.features], self.word_heads, axis=0)
+            out[self.docs] = np.add.reduceat(words[self.word] * self.share, self.doc_heads, axis=0)
+        return out
+
+    def back(self, slope: np.ndarray, like: np.ndarray) -> np.ndarray:
+        """The slope of the loss for each vector, from that for each mean."""
+        out = np.zeros_like(like)
+        if len(self.word):
+            words = np.add.reduceat((slope[self.doc] * self.share)[self.by_word], self.in_word_heads, axis=0)
+            out[self.found] = np.add.reduceat(words[self.by_feature], self.feature_heads, axis=0)
+        return out
+
+
+class _Steps:
+    """Averaged slopes over the root of averaged squares (one for each row), as steps of a falling rate."""
+
+    def __init__(self, values: np.ndarray):
+        self.mean, self.square, self.t = np.zeros_like(values), np.zeros((*values.shape[:-1], 1), values.dtype), 0
+
+    def take(self, values: np.ndarray, slope: np.ndarray, rate: float) -> None:
+        self.t += 1
+        self.mean += 0.1 * (slope - self.mean)
+        self.square += 0.01 * ((slope * slope).sum(axis=-1, keepdims=True) - self.square)
+        values -= (rate / (1 - 0.9**self.t)) * self.mean / (np.sqrt(self.square / (1 - 0.99**self.t)) + 1e-9)
+
+
+def best_cut(z: np.ndarray, y: np.ndarray) -> float:
+    """The value between two of `z` over which calling a row 1 has the best F measure."""
+    order = np.argsort(-z, kind="stable")
+    hits = np.cumsum(y[order])
+    measure = 2 * hits / (np.arange(1, len(z) + 1) + y.sum())
+    measure[:-1][z[order][:-1] == z[order][1:]] = -1  # equal values fall on one side
+    best = int(measure.argmax())
+    return float(z[order][best] + z[order][min(best + 1, len(z) - 1)]) / 2
+
+
+def train(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int = 4, rounds: int = 36, rate: float = 0.12, decay: float = 5e-4, balance: float = 0.7, min_documents: int = 2, calibrate: int = 5, seed: int = 13) -> SubwordSoftmax:
+    """Vectors and weights by slopes over all rows at once, with steps of its own for each vector.
+
+    `decay` pulls vectors to zero, so that what a few documents have stays small. Every
+    `calibrate`-th row of either class doesn't train but sets the bias, so that a score of 0.5 is the cut with the
+    best F measure there (with under two rows of a class all rows train and the bias stays).
+    """
     rng = np.random.default_rng(seed)
-    vectors = (rng.random((buckets, dim), np.float32) - 0.5) / dim
-    weights = (rng.random((2, dim), np.float32) - 0.5).astype(np.float64)
     y = np.asarray(labels, int)
-    prior = (y.mean() if len(y) else 0.0)
+    prior = float(y.mean()) if len(y) else 0.0
     if not 0 < prior < 1:
-        edge = 30.0 if prior else -30.0
-        return SubwordSoftmax(np.zeros((buckets, dim), np.float32), weights * 0, np.array([0.0, edge]))
+        return SubwordSoftmax(np.zeros((buckets, dim), np.float32), np.zeros((2, dim)), np.array([0.0, 30.0 if prior else -30.0]))
+    aside = np.zeros(len(y), bool)
+    for kind in (0, 1):
+        aside[np.nonzero(y == kind)[0][calibrate - 1 :: calibrate]] = True
+    if not 0 < y[aside].sum() < aside.sum() or min(np.bincount(y[~aside], minlength=2)) < 1:
+        aside[:] = False
+    rows = np.nonzero(~aside)[0]
+    known, y_train = _Training([texts[k] for k in rows], buckets, min_documents if len(rows) > 50 else 1), y[rows]
+    vectors = np.zeros((buckets, dim), np.float32)
+    vectors[known.found] = (rng.random((len(known.found), dim), np.float32) - 0.5) / dim
+    weights, bias = (rng.random((2, dim), np.float32) - 0.5), np.zeros((2, 1), np.float32)
     # Class weights between none (balance 0) and equal shares of the loss (balance 1).
-    importance = np.array([(1 / (2 * (1 - prior))) ** balance, (1 / (2 * prior)) ** balance])
-    bias = np.zeros(2)
-    bags = [_bag(t, buckets) for t in texts]
-    # Features of a few documents would only serve to learn those by heart; they stay zero.
-    documents = np.zeros(buckets, np.int64)
-    for features, _ in bags:
-        documents[features] += 1
-    common = documents >= min(min_documents, max(1, len(bags) // 50))
-    vectors[~common] = 0
-    bags = [(f[common[f]], c[common[f]] / max(1, c.sum())) for f, c in bags]
-    seen = np.full(buckets, 1e-8, np.float32)
-    seen_w, seen_b = np.full_like(weights, 1e-8), np.full(2, 1e-8)
-    for _ in range(min(60, -(-updates // len(bags)))):
-        for k in rng.permutation(len(bags)).tolist():
-            features, counts = bags[k]
-            if not len(features):
-                continue
-            share = counts.astype(np.float32)
-            mean = share @ vectors[features]
-            logits = weights @ mean + bias
-            p = np.exp(logits - logits.max())
-            p /= p.sum()
-            p[y[k]] -= 1.0
-            p *= importance[y[k]]
-            back = (p @ weights).astype(np.float32)
-            step = share * np.float32(np.sqrt(back @ back))
-            seen[features] += step * step
-            vectors[features] -= np.float32(rate) * (share / np.sqrt(seen[features]))[:, None] * back
-            g = np.outer(p, mean)
-            seen_w += g * g
-            seen_b += p * p
-            weights -= 0.1 * g / np.sqrt(seen_w)
-            bias -= 0.1 * p / np.sqrt(seen_b)
-    return SubwordSoftmax(vectors, weights, bias)
+    prior = float(y_train.mean())
+    importance = (np.array([(1 / (2 * (1 - prior))) ** balance, (1 / (2 * prior)) ** balance])[y_train] / len(rows))[:, None]
+    goal = np.eye(2)[y_train]
+    steps = [_Steps(vectors), _Steps(weights), _Steps(bias)]
+    for k in range(rounds):
+        means = known.means(vectors)
+        logits = means @ weights.T + bias.T
+        p = np.exp(logits - logits.max(axis=1, keepdims=True))
+        slope = ((p / p.sum(axis=1, keepdims=True) - goal) * importance).astype(np.float32)
+        back = known.back(slope @ weights, vectors) + np.float32(decay) * vectors
+        now = rate * (1 - k / rounds)
+        for step, values, own in zip(steps, (vectors, weights, bias), (back, slope.T @ means, slope.sum(axis=0)[:, None])):
+            step.take(values, own, now)
+    del known
+    model = SubwordSoftmax(vectors, weights.astype(np.float64), bias.ravel().astype(np.float64))
+    if aside.any():
+        rows = np.nonzero(aside)[0]
+        z = Scorer(model.shares(), model.offset).logits([texts[k] for k in rows])
+        model.bias = model.bias - np.array([0.0, best_cut(z, y[rows])])
+    return model
 
 
 def held_out(id_column: str):
@@ -202,15 +285,19 @@ class Scorer:
         self.sum = np.concatenate((self.sum, np.bincount(owners, weights=self.shares[features], minlength=len(new))))
         self.n = np.concatenate((self.n, np.bincount(owners, minlength=len(new))))
 
-    def score(self, texts: list[str]) -> np.ndarray:
+    def logits(self, texts: list[str]) -> np.ndarray:
         if len(self.index) > self.max_words:
             self._reset()
         number = self.index.__getitem__
-        parts = [np.fromiter(map(number, w), np.int64, len(w)) for w in map(words_of, texts)]
+        parts = []
+        for own, n in map(_counts, texts):
+            parts.append((np.fromiter(map(number, own), np.int64, len(own)), n))
         if self.index.pending:
             self._learn()
-        z = np.array([self.sum[w].sum() / self.n[w].sum() if len(w) else 0.0 for w in parts]) + self.offset
-        return 1.0 / (1.0 + np.exp(-np.clip(z, -500, 500)))
+        return np.array([GAIN * (self.sum[w] @ n) / (self.n[w] @ n) if len(w) else 0.0 for w, n in parts]) + self.offset
+
+    def score(self, texts: list[str]) -> np.ndarray:
+        return 1.0 / (1.0 + np.exp(-np.clip(self.logits(texts), -500, 500)))
 
 
 def score(docs: DataFrame, model: SubwordSoftmax, id_column: str = "doc_id", text_column: str = "text", keep: str | None = None) -> DataFrame:

@@ -335,6 +335,34 @@ def test_toxicity(spark, empty):
     assert {r.predicted for r in score(df, fit(df, known.limit(0))).collect()} == {0}
 
 
+def test_toxicity_of_odd_rows(spark):
+    from rankengine.llm.toxicity import SubwordSoftmax, best_cut, fit, score, words_of
+
+    assert words_of("Idi0t m0r0n_x") == ["idi0t", "m0r0n", "x"]
+    assert best_cut(np.array([3.0, 2.0, 1.0, 0.0]), np.array([1, 1, 0, 0])) == 1.5
+    rows = [(k, "idiot scum" if k % 3 == 0 else "river stone", "x", 1.0) for k in range(60)] + [(None, "idiot scum", "x", 1.0), (3, "idiot scum", "x", 1.0), (500, "stone river " * 100_000, None, None), (501, "idiot scum " * 3, "x", 2.0)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, score string, held_out double").repartition(3)
+    labels = spark.createDataFrame([(k, int(k % 3 == 0)) for k in range(60)] + [(None, 1), (3, None), (4, 0)], "doc_id long, toxic int")
+    model = fit(df, labels)
+    assert isinstance(model, SubwordSoftmax) and np.isfinite(model.vectors).all()
+    got = [tuple(r) for r in score(df, model).select("doc_id", "predicted", "held_out").collect()]
+    assert len(got) == len(rows) and (None, 1, False) in got and sum(r[0] == 3 for r in got) == 2
+    assert {p for d, p, _ in got if d is not None and d < 60 and d % 3 == 0} == {1} and (500, 0) in {r[:2] for r in got} and (501, 1) in {r[:2] for r in got}
+    kept = score(df, model, keep="own")
+    assert kept.columns == [*df.columns, "own"] and kept.count() == len(rows)
+
+
+def test_held_out_recall_of_toxicity(spark):
+    from rankengine.llm.toxicity import fit, score
+
+    folder = "/root/testdata/sf0.1"
+    docs, labels = (spark.read.parquet(f"{folder}/{t}.parquet") for t in ("documents", "labels"))
+    rows = score(docs, fit(docs, labels)).where("held_out").join(labels, "doc_id").select("toxic", "predicted").collect()
+    toxic = [r.predicted for r in rows if r.toxic]
+    clean = [r.predicted for r in rows if not r.toxic]
+    assert np.mean(toxic) >= 0.9 and np.mean(clean) <= 0.06
+
+
 ASSIGN = re.compile(r"""(?ai:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
 
 
