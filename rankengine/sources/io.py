@@ -36,3 +36,18 @@ def load(spark: SparkSession, path: str) -> DataFrame:
 def file_order(df: DataFrame) -> DataFrame:
     """Adds `arrival`, the row's position in its parquet file."""
     return df.withColumn("arrival", F.col("_metadata.row_index"))
+
+
+def ticking(spark: SparkSession, rows_per_second: int = 1000) -> DataFrame:
+    """A stream (timestamp, value) that counts upwards, for trials without files."""
+    return spark.readStream.format("rate").option("rowsPerSecond", rows_per_second).load()
+
+
+def run_available(frame: DataFrame, mode: str = "append", folder: str | None = None) -> DataFrame:
+    """All input that a stream has now, through a memory table; for results as bounded as the stream's state."""
+    import uuid
+
+    name = f"rankengine_{uuid.uuid4().hex}"
+    writer = frame.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True)
+    (writer.option("checkpointLocation", folder) if folder else writer).start().awaitTermination()
+    return frame.sparkSession.table(name)

@@ -52,30 +52,64 @@ def counters(df: DataFrame, sketch: Sketch, item: str = "item", delta: str | Non
     return rows.select(*keys, "level", "row", bucket.alias("bucket"), amount.alias("amount")).groupBy(*keys, "level", "row", "bucket").agg(F.sum("amount").cast("long").alias("c"))
 
 
+def grown(parts: list, state, eps: float) -> list:
+    """Parts (summary, level) with one more; equal levels merge, each within a larger share of eps.
+
+    A stream of k batches has at most log2(k) + 1 parts, and each is pruned for its own rows, so
+    the state grows with the logarithm of the stream. Errors of disjoint parts add up to eps.
+    """
+    from ..summaries import band
+
+    parts = [*parts, (state, 0)]
+    while len(parts) > 1 and parts[-1][1] == parts[-2][1]:
+        (a, level), (b, _) = parts.pop(), parts.pop()
+        parts.append((band.merge([b, a], eps * (1 - 1 / (level + 3))), level + 1))
+    return parts
+
+
 class RunningSummary:
     """A mergeable summary behind `foreachBatch`: each batch is summarised and merged once.
 
-    Batches that come again after a failure are recognised by their number.
+    With a `folder` the state is a table with a row for each part, keyed by the batch number:
+    a restarted stream goes on from the batch that its checkpoint has. Batches that come again
+    after a failure are recognised by their number.
     """
 
-    def __init__(self, column: str, eps: float, phis, batch_share: float = 0.5):
-        self.column, self.eps, self.phis, self.share = column, eps, phis, batch_share
+    def __init__(self, column: str, eps: float, phis, folder: str | None = None):
+        self.column, self.eps, self.phis, self.folder = column, eps, phis, folder
         self.parts: list = []
-        self.seen: set[int] = set()
-        self.answers: list[tuple[int, int, list]] = []  # batch, rows so far, answers
+        self.last: int | None = None
+        self.answers: list[tuple[int, int, list]] = []  # batch, rows so far, answers since the start
+
+    def _load(self, spark, before: int) -> None:
+        from pyspark.errors import AnalysisException
+
+        from ..summaries import band
+
+        try:
+            stored = spark.read.parquet(self.folder)
+        except AnalysisException:  # no batch yet
+            return
+        newest = stored.where(F.col("batch") <= before).agg(F.max("batch")).first()[0]
+        if newest is not None:
+            rows = stored.where(F.col("batch") == newest).orderBy("place").collect()
+            self.parts, self.last = [(band._state(r.asDict()), r["part_level"]) for r in rows], newest
 
     def __call__(self, batch: DataFrame, number: int) -> None:
         from ..summaries import band
 
-        if number in self.seen:
+        if self.last is None and self.folder:
+            self._load(batch.sparkSession, number)
+        if self.last is not None and number <= self.last:
             return
-        self.seen.add(number)
-        state = band.collect(band.build(batch, self.column, self.eps * self.share))
-        # Errors of disjoint parts add up to the share of all rows; equal sizes merge, which bounds their number.
-        self.parts.append((state, 0))
-        while len(self.parts) > 1 and self.parts[-1][1] == self.parts[-2][1]:
-            (a, r), (b, _) = self.parts.pop(), self.parts.pop()
-            self.parts.append((_join(b, a), r + 1))
+        made = band.build(batch, self.column, self.eps / 2)
+        row = made.first()
+        self.parts = grown(self.parts, band._state(row.asDict()) if row else band.Band(self.eps / 2), self.eps)
+        if self.folder:
+            schema = made.schema.add("place", "int").add("part_level", "int")
+            rows = [band._row(s, "band_batch") | {"place": k, "part_level": level} for k, (s, level) in enumerate(self.parts)]
+            batch.sparkSession.createDataFrame([tuple(r[c] for c in schema.fieldNames()) for r in rows], schema).coalesce(1).write.mode("overwrite").parquet(f"{self.folder}/batch={number}")
+        self.last = number
         now = self.summary()
         self.answers.append((number, now.n, now.query(self.phis)))
 
@@ -85,6 +119,50 @@ class RunningSummary:
         return band.merge([p for p, _ in self.parts], self.eps)
 
 
+def stateful_quantiles(df: DataFrame, column: str, eps: float, phis, by: list[str] | None = None) -> DataFrame:
+    """(by..., n, phi, value) of a stream so far, after each trigger, from summaries in Spark's own state.
+
+    Partitions summarise the rows of a batch where they are; the state of a group takes in their
+    summaries only. It lies in the state store beside the query's checkpoint, so a restarted
+    query goes on with it. Output mode is update; numeric columns only.
+    """
+    import pickle
+
+    import numpy as np
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupStateTimeout
+
+    from ..domain import fractions
+    from ..summaries import band
+
+    names, grid = by or [], fractions(phis)
+    keys = ", ".join(f"`{df.schema[c].name}` {df.schema[c].dataType.simpleString()}" for c in names)
+    lead = f"{keys}, " if keys else ""
+    rows = df.select(*names, F.col(column).cast("double").alias("value")).where("value is not null and not isnan(value)")
+
+    def leaves(frames):
+        states: dict[tuple, band.Band] = {}
+        for f in frames:
+            for key, own in band.grouped(f, names) if len(f) else ():
+                states.setdefault(key, band.Band(eps / 3, values=np.empty(0, np.float64))).insert_batch(own["value"].to_numpy())
+        if states:
+            yield pd.DataFrame([(*key, pickle.dumps(s)) for key, s in states.items()], columns=[*names, "packed"])
+
+    def update(key: tuple, frames, state):
+        parts, n = (pickle.loads(state.get[0]), state.get[1]) if state.exists else ([], 0)
+        came = [pickle.loads(x) for f in frames for x in f["packed"]]
+        if came:
+            one = band.merge(came, eps / 2)
+            parts, n = grown(parts, one, eps), n + one.n
+            state.update((pickle.dumps(parts), n))
+        found = band.merge([p for p, _ in parts], eps).query(grid)
+        yield pd.DataFrame([(*key[: len(names)], n, p, float(v)) for p, v in zip(grid, found)], columns=[*names, "n", "phi", "value"])
+
+    partial = rows.mapInPandas(leaves, f"{lead}packed binary")
+    grouped = partial.groupBy(*names) if names else partial.withColumn("all_rows", F.lit(0)).groupBy("all_rows")
+    return grouped.applyInPandasWithState(update, f"{lead}n long, phi decimal(18,9), value double", "packed binary, n long", "update", GroupStateTimeout.NoTimeout)
+
+
 class SlidingSummary:
     """Quantiles of sliding windows behind `foreachBatch`, from mergeable summaries of their panes.
 
@@ -120,11 +198,7 @@ class SlidingSummary:
         if self.limit is not None:
             rows = rows.where(F.col("pane") + self.count > self.limit)
         for r in band.build(rows, "value", self.eps / 2, by=["pane"]).collect():  # summaries, one for each pane of the batch
-            parts = self.panes.setdefault(r["pane"], [])
-            parts.append((band._state(r.asDict()), 0))
-            while len(parts) > 1 and parts[-1][1] == parts[-2][1]:
-                (a, level), (b, _) = parts.pop(), parts.pop()
-                parts.append((band.merge([b, a], self.eps * (1 - 1 / (level + 3))), level + 1))
+            self.panes[r["pane"]] = grown(self.panes.get(r["pane"], []), band._state(r.asDict()), self.eps)
         if self.delay is not None and (last := rows.agg(F.max("us")).first()[0]) is not None:
             self.latest = last if self.latest is None else max(last, self.latest)
             self._close((self.latest - self.delay // timedelta(microseconds=1)) // (self.slide // timedelta(microseconds=1)))
@@ -151,14 +225,6 @@ class SlidingSummary:
         return [(datetime(1970, 1, 1) + w * self.slide, *found[w]) for w in sorted(found)]
 
 
-def _join(a, b):
-    """Merge without a prune beyond what the parts' own error allows."""
-    from ..summaries import band
-
-    merged = band._merge_two(a, b) if a.n and b.n else (a if a.n else b)
-    return merged
-
-
 class RunningDigest:
     """A tree digest behind `foreachBatch`; it is compressed when the stream has doubled, not at each batch."""
 
@@ -201,3 +267,23 @@ def late_policy(df: DataFrame, ts: str, delay: str, key: str) -> DataFrame:
     """Drops repeats of a key inside the watermark; rows behind it are dropped by the engine."""
     marked = timed(df, ts, delay)
     return marked.dropDuplicatesWithinWatermark([key]) if df.isStreaming else marked.dropDuplicates([key])
+
+
+class LateRows:
+    """Splits batches behind `foreachBatch`: rows in time go to `use`, later ones to a side table.
+
+    A late deletion must not be lost silently, or the counters keep what it should cancel: the
+    side table has it, with the number of its batch, for a later correction.
+    """
+
+    def __init__(self, use, folder: str, ts: str = "ts", delay: timedelta = timedelta(hours=1)):
+        self.use, self.folder, self.ts, self.delay = use, folder, ts, delay
+        self.latest: datetime | None = None
+
+    def __call__(self, batch: DataFrame, number: int) -> None:
+        in_time = F.lit(True) if self.latest is None else F.col(self.ts) >= F.lit(self.latest - self.delay)
+        batch.where(~in_time).write.mode("overwrite").parquet(f"{self.folder}/batch={number}")
+        self.use(batch.where(in_time), number)
+        newest = batch.agg(F.max(self.ts)).first()[0]
+        if newest is not None:
+            self.latest = newest if self.latest is None else max(newest, self.latest)

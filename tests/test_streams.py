@@ -39,6 +39,69 @@ def test_running_summary(spark, files):
     assert measure.guarantee(measure.rank_error(events, "value", answers), 0.1).first()["ok"]
 
 
+def test_running_summary_stays_small_and_survives_a_restart(spark, tmp_path):
+    import numpy as np
+
+    parts, sizes = [], []
+    for k in range(256):
+        values = np.random.default_rng(k).permutation(2000) + 0.5
+        parts = streams.grown(parts, band.summarize(values, 0.05), 0.1)
+        sizes.append(sum(len(s.values) for s, _ in parts))
+    assert len(parts) <= 9 and all(n <= 40 * (k + 1).bit_length() for k, n in enumerate(sizes))  # logarithmic
+    whole = band.merge([s for s, _ in parts], 0.1)
+    assert whole.n == 512_000 and all(abs(v - float(p) * 2000) <= 0.1 * 2000 + 1 for p, v in zip(grid(0.1), whole.query(grid(0.1))))
+
+    folder, df = str(tmp_path / "state"), spark.range(1000).selectExpr("cast(id as double) as value")
+    first = streams.RunningSummary("value", 0.1, ["0.5"], folder)
+    for k in range(5):
+        first(df.where(f"value % 8 = {k}"), k)
+    again = streams.RunningSummary("value", 0.1, ["0.5"], folder)  # a new driver
+    again(df.where("value % 8 = 4"), 4)  # the batch that failed comes again
+    for k in range(5, 8):
+        again(df.where(f"value % 8 = {k}"), k)
+    assert again.summary().n == 1000 and abs(again.answers[-1][2][0] - 500) <= 100
+
+
+def test_state_in_spark_survives_a_restart(spark, files, tmp_path):
+    checkpoint, events = str(tmp_path / "c"), io.table(spark, FOLDER, "events").collect()
+    extra = tmp_path / "more"
+    io.table(spark, FOLDER, "events").where("event_id % 6 < 3").coalesce(1).write.parquet(str(extra / "0"))
+    got = {}
+
+    def keep(batch, number):
+        for r in batch.collect():
+            got[r["event_type"], r["phi"]] = (r["n"], r["value"])
+
+    for _ in range(2):
+        source = spark.readStream.schema(SCHEMA).option("recursiveFileLookup", "true").parquet(str(extra)).select("event_type", "value")
+        made = streams.stateful_quantiles(source, "value", 0.1, ["0.25", "0.5"], by=["event_type"])
+        made.writeStream.outputMode("update").option("checkpointLocation", checkpoint).foreachBatch(keep).trigger(availableNow=True).start().awaitTermination()
+        io.table(spark, FOLDER, "events").where("event_id % 6 >= 3").coalesce(1).write.mode("overwrite").parquet(str(extra / "1"))
+    for (kind, phi), (n, v) in got.items():
+        own = [r.value for r in events if r.event_type == kind]
+        assert n == len(own) and sum(x < v for x in own) - 0.1 * n <= float(phi) * n <= sum(x <= v for x in own) + 0.1 * n
+
+
+def test_late_rows_go_to_a_side_table(spark, tmp_path):
+    used, folder = [], str(tmp_path / "late")
+    split = streams.LateRows(lambda b, k: used.append((k, sorted(r.v for r in b.collect()))), folder)
+    day = datetime(2024, 1, 1)
+    for k, rows in enumerate([[(0, 1), (5, 2)], [(3, 3), (5, 4)], [(9, 5), (1, 6)]]):
+        split(spark.createDataFrame([(day + timedelta(hours=h), v) for h, v in rows], "ts timestamp_ntz, v int"), k)
+    assert used == [(0, [1, 2]), (1, [4]), (2, [5])]
+    assert sorted(r.v for r in spark.read.parquet(folder).collect()) == [3, 6]
+
+
+def test_rate_source(spark):
+    q = io.ticking(spark, 50).writeStream.format("memory").queryName("ticks").start()
+    try:
+        q.processAllAvailable()
+        assert q.isActive and spark.table("ticks").columns == ["timestamp", "value"]
+    finally:
+        q.stop()
+    assert measure.max_batch_ms([{"batchDuration": 7}, {"batchDuration": 3}]) == 7
+
+
 def test_sliding_medians(spark, files):
     phis = ["0.25", "0.5", "0.75"]
     state, strict = streams.SlidingSummary("value", 0.05, phis), streams.SlidingSummary("value", 0.05, phis, delay=timedelta(days=3650))
