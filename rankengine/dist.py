@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import exact
+from .plans.store import written
 
 
 def cdf(df: DataFrame, column: str, probes: list) -> DataFrame:
@@ -39,9 +40,11 @@ def qq(a: DataFrame, b: DataFrame, column: str, phis) -> DataFrame:
     return x.join(y, "phi")
 
 
-def ks(df: DataFrame, column: str, is_first: Column, parts: int = 32) -> DataFrame:
+def ks(df: DataFrame, column: str, is_first: Column) -> DataFrame:
     """(ks): the largest distance of the two cdfs; prefix counts inside ranges and over range totals."""
     v = df.where(F.col(column).isNotNull()).groupBy(F.col(column).alias("v")).agg(F.count(F.when(is_first, 1)).alias("a"), F.count(F.when(~is_first, 1)).alias("b"))
+    v = written(v, "counts")
+    parts = min(4096, v.count() // exact.RANGE_ROWS + 1)
     dealt = v.withColumn("range", exact.locate(F.col("v"), exact._bounds(v, "v", parts)))
     totals = dealt.groupBy("range").agg(F.sum("a").alias("ta"), F.sum("b").alias("tb"))
     w = Window.partitionBy(F.lit(0))  # the ranges, not the data

@@ -182,6 +182,15 @@ def level_variance(counters: DataFrame, sketch: Sketch) -> DataFrame:
     return squares.groupBy("level").agg(middle.cast("long").alias("f2")).withColumn("variance", F.col("f2") / F.lit(float(sketch.w)))
 
 
+def _sums(at: np.ndarray, c: np.ndarray, size: int) -> np.ndarray:
+    """Sums of c by place; beyond 2^53 doubles would round."""
+    if len(c) and int(np.abs(c).max()) * len(c) >= 1 << 53:
+        out = np.zeros(size, np.int64)
+        np.add.at(out, at, c)
+        return out
+    return np.bincount(at, weights=c, minlength=size).astype(np.int64)
+
+
 class Counters:
     """The counters as arrays: for queries once they are small, and as the kernel of `build_arrow`."""
 
@@ -204,13 +213,13 @@ class Counters:
     def add(self, items: np.ndarray, c: np.ndarray) -> None:
         s = self.sketch
         for l, counts in self.exact.items():
-            np.add.at(counts, items >> l, c)
+            counts += _sums(items >> l, c, len(counts))
         for l, counts in self.hashed.items():
             nodes = items >> l
             for r in range(s.d):
                 k = hashing.coefficients(s.seed, l, r)
                 at = hashing.bucket(nodes, counts.shape[1], k)
-                np.add.at(counts[r], at, c * hashing.sign(nodes, k) if s.kind == "signed" else c)
+                counts[r] += _sums(at, c * hashing.sign(nodes, k) if s.kind == "signed" else c, counts.shape[1])
         if s.kind == "subset":
             for counts in self.hashed.values():
                 counts[:, 0] = 0
@@ -258,9 +267,33 @@ class Counters:
         return node.tolist()
 
 
-def query(counters: DataFrame, phis, sketch: Sketch) -> DataFrame:
-    """(phi, value) by descent over the collected counters."""
+#: Bytes of a sketch up to which its counters are collected for a query.
+COLLECT_BYTES = 64 << 20
+
+
+def query(counters: DataFrame, phis, sketch: Sketch, collect_bytes: int = COLLECT_BYTES) -> DataFrame:
+    """(phi, value) by descent: over the collected counters, or by joins with those of a large sketch."""
     phis = fractions(phis)
-    state = Counters.of(counters, sketch)
-    values = state.quantiles(phis) if state.n > 0 else []
+    if sketch.bytes > collect_bytes and sketch.kind != "subset":
+        values = _descend(counters, phis, sketch)
+    else:
+        state = Counters.of(counters, sketch)
+        values = state.quantiles(phis) if state.n > 0 else []
     return counters.sparkSession.createDataFrame(list(zip(phis, values)), "phi decimal(18,9), value long")
+
+
+def _descend(counters: DataFrame, phis, sketch: Sketch) -> list[int]:
+    """One join for each level; what meets at the driver is a node for each fraction."""
+    spark = counters.sparkSession
+    total = counters.where((F.col("level") == sketch.log_u) & (F.col("row") == -1)).agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n")).first()["n"]
+    if total <= 0:
+        return []
+    target, nodes, before = [int(Decimal(str(p)) * total) for p in phis], [0] * len(phis), [0] * len(phis)
+    for level in range(sketch.log_u - 1, -1, -1):
+        asked = spark.createDataFrame([(level, 2 * v) for v in set(nodes)], "level int, node long")
+        left = {r["node"]: r["estimate"] for r in node_estimates(counters.where(F.col("level") == level), asked, sketch).collect()}
+        for k, v in enumerate(nodes):
+            right = before[k] + left[2 * v] <= target[k]
+            before[k] += left[2 * v] if right else 0
+            nodes[k] = 2 * v + right
+    return nodes

@@ -24,7 +24,8 @@ def rank_error(df: DataFrame, column: str, answers: DataFrame, weight: str | Non
     err is the distance of phi * n from the ranks that the value takes, [less, less + equal - 1],
     or from `less` alone for a value that doesn't occur, as a share of n.
     """
-    rows = answers.collect()  # one for each fraction
+    rows = answers.collect()  # one for each fraction; from here on they are literals, or the summary would be built again
+    answers = answers.sparkSession.createDataFrame(rows, answers.schema)
     ranks = exact.rank(df, column, [r["value"] for r in rows if r["value"] is not None], weight)
     joined = answers.join(F.broadcast(ranks), answers["value"] == ranks["x"]).drop("x")
     target = F.col("phi").cast("double") * F.col("n")

@@ -68,10 +68,16 @@ def shown(answers: DataFrame, *keys: str) -> DataFrame:
 
 
 def checked(df: DataFrame, column: str, answers: DataFrame, eps: float, weight: str | None = None) -> DataFrame:
-    """(phi, exact, within_eps) of approximate answers."""
-    errors = measure.rank_error(df, column, answers, weight)
-    truth = exact.by_counts(df, column, [r["phi"] for r in answers.select("phi").distinct().collect()], weight=weight).withColumnRenamed("value", "exact")
-    return errors.join(F.broadcast(truth), "phi").select(F.col("phi").cast("double").alias("phi"), "exact", (F.col("err") <= eps * (1 + 1e-9)).alias("within_eps"))
+    """(phi, exact, within_eps) of approximate answers, which are computed once.
+
+    The exact values are searched between the answers, whose true ranks the errors have.
+    """
+    errors = measure.rank_error(df, column, answers, weight).collect()  # one for each fraction
+    rows = exact._rows(df, column, weight)
+    n = errors[0]["n"] if errors else 0
+    truth = exact.from_ranks(rows, {r["phi"]: int(r["phi"] * n) for r in errors}, list({(r["value"], r["less"], r["equal"]) for r in errors}))
+    within = df.sparkSession.createDataFrame([(r["phi"], r["err"] <= eps * (1 + 1e-9)) for r in errors], "phi decimal(18,9), within_eps boolean")
+    return truth.join(F.broadcast(within), "phi").select(F.col("phi").cast("double").alias("phi"), F.col("value").alias("exact"), "within_eps")
 
 
 def guarantee_sql(source: str, phis) -> str:
@@ -667,33 +673,23 @@ def _(spark, d):
 _SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
-def _run_stream(spark, frame: DataFrame, mode: str) -> DataFrame:
-    """All available input through a stream; its result table is as bounded as its state."""
-    import uuid
-
-    name = f"rankengine_{uuid.uuid4().hex}"
-    q = frame.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.table(name)
-
-
 @query("stream_counters_events", counters_sql(ITEMS_VALUE, dyadic.params("signed", 16, 0.1)))
 def _(spark, d):
     live = io.stream(spark, d, "events", _SCHEMA).select(STREAMS["value"][2].encode("value").alias("item"))
-    return shown_counters(_run_stream(spark, streams.counters(live, dyadic.params("signed", 16, 0.1)), "complete").where("c <> 0"))
+    return shown_counters(io.run_available(streams.counters(live, dyadic.params("signed", 16, 0.1)), "complete").where("c <> 0"))
 
 
 @query("stream_window_counts", "select date_trunc('day', ts) as day, event_type, count(*) as n, round(sum(value), 4) as total from events group by all")
 def _(spark, d):
     live = streams.timed(io.stream(spark, d, "events", _SCHEMA))
     made = live.groupBy(F.window("ts", "1 day"), "event_type").agg(F.count("*").alias("n"), F.sum("value").alias("total"))
-    return _run_stream(spark, made, "complete").select(F.col("window.start").cast("timestamp_ntz").alias("day"), "event_type", "n", F.round("total", 4).alias("total"))
+    return io.run_available(made, "complete").select(F.col("window.start").cast("timestamp_ntz").alias("day"), "event_type", "n", F.round("total", 4).alias("total"))
 
 
 @query("stream_sliding_counts", "select w as day, count(*) as n from (select ts, unnest([date_trunc('day', ts), date_trunc('day', ts) - interval 1 day]) as w from events) group by w")
 def _(spark, d):
     made = streams.windowed(io.stream(spark, d, "events", _SCHEMA), "ts", "2 days", "1 day").agg(F.count("*").alias("n"))
-    return _run_stream(spark, made, "complete").select(F.col("window.start").cast("timestamp_ntz").alias("day"), "n")
+    return io.run_available(made, "complete").select(F.col("window.start").cast("timestamp_ntz").alias("day"), "n")
 
 
 _SLIDING = "select unnest([date_trunc('day', ts), date_trunc('day', ts) - interval 1 day]) as day, value from events"
@@ -730,3 +726,16 @@ def _(spark, d):
     last = state.answers[-1]
     answers = spark.createDataFrame([(p, float(v)) for p, v in zip(fractions(QUARTILES), last[2])], "phi decimal(18,9), value double")
     return checked(io.table(spark, d, "events"), "value", answers, 0.05)
+
+
+@query("stream_state_quantiles", quantile_sql("select event_type, value from events", QUARTILES, by="event_type", extra=", true as within_eps", value="exact"))
+def _(spark, d):
+    live = io.stream(spark, d, "events", _SCHEMA).select("event_type", "value")
+    found = io.run_available(streams.stateful_quantiles(live, "value", 0.05, QUARTILES, by=["event_type"]), "update")
+    last = found.groupBy("event_type", "phi").agg(F.max_by("value", "n").alias("answer"))  # an answer for each trigger
+    events = io.table(spark, d, "events").select("event_type", "value")
+    ranks = events.join(F.broadcast(last), "event_type").groupBy("event_type", "phi").agg(F.sum((F.col("value") < F.col("answer")).cast("long")).alias("less"), F.sum((F.col("value") == F.col("answer")).cast("long")).alias("equal"), F.count("*").alias("n"))
+    target = F.col("phi").cast("double") * F.col("n")
+    within = F.greatest(F.col("less") - target, target - F.greatest(F.col("less"), F.col("less") + F.col("equal") - 1), F.lit(0.0)) / F.col("n") <= 0.05 * (1 + 1e-9)
+    truth = exact.by_counts(events, "value", QUARTILES, by=["event_type"]).withColumnRenamed("value", "exact")
+    return truth.join(ranks, ["event_type", "phi"], "left").select("event_type", F.col("phi").cast("double").alias("phi"), "exact", F.coalesce(within, F.lit(False)).alias("within_eps"))

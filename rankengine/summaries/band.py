@@ -285,9 +285,10 @@ def merge(parts: list[Band], eps: float) -> Band:
     parts = [p for p in parts if p.n]
     if not parts:
         return Band(eps)
-    out = parts[0]
-    for other in parts[1:]:
-        out = _merge_two(out, other)
+    level = parts
+    while len(level) > 1:  # neighbours first, so that each tuple moves once for each doubling
+        level = [_merge_two(*level[k : k + 2]) if k + 1 < len(level) else level[k] for k in range(0, len(level), 2)]
+    out = level[0]
     out = Band(eps, out.n, out.values, out.g, out.d, max(p.peak_words for p in parts))
     out.note()
     out.prune()
@@ -345,12 +346,14 @@ def _plain(series: pd.Series) -> np.ndarray:
     return out
 
 
-def build(df: DataFrame, column: str, eps: float, variant: str = "batch", by: list[str] | None = None, order_by: list[str] | None = None, fan_in: int = 32, salt: int = 8) -> DataFrame:
+def build(df: DataFrame, column: str, eps: float, variant: str = "batch", by: list[str] | None = None, order_by: list[str] | None = None, fan_in: int = 256, held: int = 400_000) -> DataFrame:
     """A summary of the column, or one for each group: partial summaries, then two levels of merges.
 
-    A third of the error goes to each level, so only summaries are shuffled, whatever the
-    number of rows. `order_by` reads one stream in that order in one task, as the experiments
-    on single streams do.
+    A partition summarises the rows of each group where they are; what is shuffled are summaries,
+    also of a group that has most rows. First `fan_in` neighbouring partitions' summaries of a
+    group meet, then those of the group; a third of the error goes to each level. A partition
+    that holds more than `held` tuples of many groups sends them and starts anew. `order_by`
+    reads one stream in that order in one task, as the experiments on single streams do.
     """
     kind = df.schema[column].dataType
     if kind.typeName() in ("map", "boolean", "variant", "array") :
@@ -372,47 +375,47 @@ def build(df: DataFrame, column: str, eps: float, variant: str = "batch", by: li
             yield frame([((), summarize(np.concatenate(values), eps, variant))] if values else [])
 
         return rows.repartition(1).sortWithinPartitions(*order_by).mapInPandas(stream, schema)
-    part = T.StructField("part", T.IntegerType())
-    inner = T.StructType([part, *schema.fields])
-    if keys:
-        def leaf_group(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-            return frame([(key[:-1], summarize(_plain(rows["value"]), leaf, variant))]).assign(part=0)[inner.fieldNames()]
-
-        # Salting bounds what one task of a large group holds; the parts merge below.
-        salted = rows.withColumn("part", F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(salt)).cast("int"))
-        leaves = salted.groupBy(*names, "part").applyInPandas(leaf_group, inner)
-
-        def join_group(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-            return frame([(key, merge([_state(r) for r in rows.to_dict("records")], eps))])
-
-        return leaves.groupBy(*names).applyInPandas(join_group, schema)
+    inner = T.StructType([T.StructField("part", T.IntegerType()), *schema.fields])
 
     def leaves(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        state = None
-        number = 0
+        states: dict[tuple, Band] = {}
+        number = size = 0
         for f in frames:
             if not len(f):
                 continue
             number = int(f["pid"].iloc[0])
-            values = _plain(f["value"])
-            if variant == "batch":
-                state = state or Band(leaf, values=np.empty(0, values.dtype))
-                state.insert_batch(values)
-            else:
-                state = state or VARIANTS[variant](leaf, values=np.empty(0, values.dtype))
-                state.insert_all(values.tolist())
-        if state:
-            yield frame([((), state)]).assign(part=number % fan_in)[inner.fieldNames()]
-
-    def combine(error: float, number: int):
-        def run(rows: pd.DataFrame) -> pd.DataFrame:
-            return frame([((), merge([_state(r) for r in rows.to_dict("records")], error))]).assign(part=number)[inner.fieldNames()]
+            for key, own in grouped(f, names):
+                values = _plain(own["value"])
+                state = states.get(key)
+                if state is None:
+                    state = states[key] = VARIANTS[variant](leaf, values=np.empty(0, values.dtype))
+                size -= len(state.values)
+                state.insert_batch(values) if variant == "batch" else state.insert_all(values.tolist())
+                size += len(state.values)
+            if size > held:
+                yield frame(list(states.items())).assign(part=number // fan_in)[inner.fieldNames()]
+                states, size = {}, 0
+        if states:
+            yield frame(list(states.items())).assign(part=number // fan_in)[inner.fieldNames()]
+
+    def combine(error: float):
+        def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+            return frame([(key[: len(names)], merge([_state(r) for r in rows.to_dict("records")], error))]).assign(part=0)[inner.fieldNames()]
 
         return run
 
     partial = rows.withColumn("pid", F.spark_partition_id()).mapInPandas(leaves, inner)
-    some = partial.groupBy("part").applyInPandas(combine(2 * eps / 3, 0), inner)
-    return some.groupBy().applyInPandas(combine(eps, 0), inner).drop("part")
+    some = partial.groupBy(*names, "part").applyInPandas(combine(2 * eps / 3), inner)
+    return some.groupBy(*names).applyInPandas(combine(eps), inner).drop("part")
+
+
+def grouped(frame: pd.DataFrame, names: list[str]) -> Iterator[tuple[tuple, pd.DataFrame]]:
+    """(key, rows) of each group of a batch; a null is a key of its own."""
+    if not names:
+        yield (), frame
+        return
+    for key, own in frame.groupby(names, sort=False, dropna=False):
+        yield tuple(None if pd.isna(k) else k for k in key), own
 
 
 def collect(summary: DataFrame) -> Band:

@@ -53,12 +53,14 @@ def factor(log_u: int, eps: float) -> int:
 
 def build(df: DataFrame, item: str, log_u: int, eps: float, middle: int = 18, weight: str | None = None) -> DataFrame:
     """(level, node, c) of the digest of all items."""
-    counted = df.where(F.col(item).isNotNull()).groupBy(F.col(item).cast("long").alias("node")).agg((F.sum(weight) if weight else F.count("*")).cast("long").alias("c")).withColumn("level", F.lit(0))
-    return compress(counted.select("level", "node", "c"), log_u, eps, middle)
+    rows, amount = df.where(F.col(item).isNotNull()), (F.sum(weight) if weight else F.count("*")).cast("long")
+    n = rows.agg(F.coalesce(amount, F.lit(0)).alias("n")).first()["n"]  # before the shuffle by item
+    counted = rows.groupBy(F.col(item).cast("long").alias("node")).agg(amount.alias("c")).withColumn("level", F.lit(0))
+    return compress(counted.select("level", "node", "c"), log_u, eps, middle, n)
 
 
-def compress(nodes: DataFrame, log_u: int, eps: float, middle: int = 18) -> DataFrame:
-    n = nodes.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n")).first()["n"]
+def compress(nodes: DataFrame, log_u: int, eps: float, middle: int = 18, n: int | None = None) -> DataFrame:
+    n = nodes.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n")).first()["n"] if n is None else n
     threshold = n // factor(log_u, eps)
     middle = min(middle, log_u)
 

@@ -252,7 +252,9 @@ class Collapse:
         # Even total weights alternate between the two middle offsets, which keeps the bias out.
         offset = (total + 1) // 2 if total % 2 else total // 2 + (self.collapses & 1)
         self.collapses += 1
-        at = np.searchsorted(upto, np.arange(self.k) * total + max(1, offset))
+        # Full buffers give k positions; short ones, as after a merge, as many as their weight holds.
+        count = max(1, round(int(upto[-1]) / total))
+        at = np.searchsorted(upto, np.arange(count) * total + max(1, offset))
         self.buffers = [*rest, (low + 1, total, values[np.minimum(at, len(values) - 1)])]
 
     def weighted(self) -> Weighted:
@@ -280,11 +282,13 @@ def summarize(values: np.ndarray, eps: float, kind: str = "halving", seed: int =
 
 # ---------------------------------------------------------------- on Spark
 
-def build(df: DataFrame, column: str, eps: float, kind: str = "halving", seed: int = 1, by: list[str] | None = None, order_by: list[str] | None = None, fan_in: int = 32) -> DataFrame:
+def build(df: DataFrame, column: str, eps: float, kind: str = "halving", seed: int = 1, by: list[str] | None = None, order_by: list[str] | None = None, fan_in: int = 256, held: int = 400_000) -> DataFrame:
     """(by..., algo, eps, n, words, buffers): one summary of the column, or one for each group.
 
-    Partitions summarise their own rows; partial summaries meet in two levels, each of at most
-    b * s values, so what is shuffled doesn't follow the number of rows.
+    Partitions summarise their own rows, group by group; a group's partial summaries meet in two
+    levels, `fan_in` neighbouring partitions first, each of at most b * s values, so what is
+    shuffled doesn't follow the number of rows. A partition that holds more than `held` values
+    of many groups sends them and starts anew.
     """
     source = df.schema[column].dataType
     rows = df.select(*(by or []), F.col(column).alias("value"), *(order_by or [])).where(F.col("value").isNotNull())
@@ -320,42 +324,50 @@ def build(df: DataFrame, column: str, eps: float, kind: str = "halving", seed: i
             for w, n in states(records):
                 total.absorb(w, n)
             return frame(key, total.weighted(), total.n, total.words(), part)
-        # Collapse buffers of any weight pool; the lowest levels collapse until b are left.
+        # Values of equal weight pool into full buffers; the lowest levels collapse until b are left.
+        pooled: dict[int, list[np.ndarray]] = {}
         for w, n in states(records):
             for x in np.unique(w.weights):
-                own = np.sort(w.values[w.weights == x])
-                for a in range(0, len(own), total.k):
-                    total.buffers.append((int(log2(x)), int(x), own[a : a + total.k]))
+                pooled.setdefault(int(x), []).append(w.values[w.weights == x])
             total.n += n
+        for x, own in pooled.items():
+            own = np.sort(np.concatenate(own))
+            # Interleaved, not cut: every buffer is spread over all values.
+            count = -(-len(own) // total.k)
+            total.buffers += [(int(log2(x)), x, own[k::count]) for k in range(count)]
         while len(total.buffers) > total.b:
             if all(len(v) < total.k for _, _, v in total.buffers) or len({l for l, _, _ in total.buffers}) == len(total.buffers) and len(total.buffers) <= total.b + 2:
                 break
             total._collapse()
         return frame(key, total.weighted(), total.n, total.words(), part)
 
-    if keys:
-        def group(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-            state = fresh(0)
-            state.insert(band._plain(rows["value"]))
-            return frame(key, state.weighted(), state.n, state.words())[out.fieldNames()]
+    def leaves(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        found: dict[tuple, Halving | Collapse] = {}
+        number = sent = 0
 
-        return rows.groupBy(*names).applyInPandas(group, out)
+        def out() -> Iterator[pd.DataFrame]:
+            yield pd.concat([frame(key, s.weighted(), s.n, s.words(), number // fan_in) for key, s in found.items()])
 
-    def leaves(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        state = None
         for f in frames:
-            if len(f):
-                number = int(f["pid"].iloc[0])
-                state = state or fresh(number)
-                state.insert(band._plain(f["value"]))
-        if state:
-            yield frame((), state.weighted(), state.n, state.words(), number % fan_in)
+            if not len(f):
+                continue
+            number = int(f["pid"].iloc[0])
+            for key, own in band.grouped(f, names):
+                if key not in found:
+                    # Partitions, and what one sends after another, draw differently.
+                    found[key] = fresh(number + (sent << 32))
+                found[key].insert(band._plain(own["value"]))
+            if len(found) > 1 and sum(min(s.n, s.words()) for s in found.values()) > held:
+                yield from out()
+                found, sent = {}, sent + 1
+        if found:
+            yield from out()
 
     partial = rows.withColumn("pid", F.spark_partition_id()).mapInPandas(leaves, inner)
     if order_by:
         return partial.drop("part")
-    some = partial.groupBy("part").applyInPandas(lambda key, rows: join(rows.to_dict("records"), (), int(key[0])), inner)
-    return some.groupBy().applyInPandas(lambda rows: join(rows.to_dict("records"), ()), inner).drop("part")
+    some = partial.groupBy(*names, "part").applyInPandas(lambda key, rows: join(rows.to_dict("records"), tuple(key[:-1]), int(key[-1])), inner)
+    return some.groupBy(*names).applyInPandas(lambda key, rows: join(rows.to_dict("records"), tuple(key)), inner).drop("part")
 
 
 def query(summary: DataFrame, phis) -> DataFrame:
