@@ -34,7 +34,7 @@ def halving_quantile(phi, eps: float = 0.01, seed: int = 1):
 
 
 def register(spark: SparkSession, eps: float = 0.01) -> None:
-    """`band_median(x)`, `halving_median(x)` and the table function `quantile_table(TABLE t PARTITION BY k, column)`."""
+    """`band_median(x)`, `halving_median(x)` and the table function `quantile_table(TABLE(t) PARTITION BY k, column[, k])`."""
     spark.udf.register("band_median", band_quantile("0.5", eps))
     spark.udf.register("halving_median", halving_quantile("0.5", eps))
     spark.udtf.register("quantile_table", quantile_table(eps))
@@ -46,13 +46,16 @@ def quantile_table(eps: float = 0.01):
     from ..summaries import band
 
     class QuantileTable:
-        """Rows (phi, value) of the quartiles of a partition's column."""
+        """Rows (part, phi, value) of the quartiles of a partition's column; `label` names a column to tell partitions apart."""
 
         def __init__(self):
             self.buffer: list[float] = []
+            self.part = None
             self.state = band.Band(eps, values=np.empty(0, np.float64))
 
-        def eval(self, row, column: str):
+        def eval(self, row, column: str, label: str | None = None):
+            if label and self.part is None and row[label] is not None:
+                self.part = str(row[label])
             if row[column] is not None:
                 self.buffer.append(float(row[column]))
             if len(self.buffer) >= 4096:
@@ -66,6 +69,6 @@ def quantile_table(eps: float = 0.01):
             self._flush()
             for phi, v in zip(("0.25", "0.5", "0.75"), self.state.query(["0.25", "0.5", "0.75"])):
                 if v is not None:
-                    yield float(phi), float(v)
+                    yield self.part, float(phi), float(v)
 
-    return udtf(QuantileTable, returnType="phi double, value double")
+    return udtf(QuantileTable, returnType="part string, phi double, value double")

@@ -247,11 +247,11 @@ def _(spark, d):
 NODES = [(l, n) for l in range(0, 17, 2) for n in range(0, min(12, 1 << (16 - l)))]
 
 
-def estimates_sql(s: dyadic.Sketch, asked: str) -> str:
+def estimates_sql(s: dyadic.Sketch, asked: str, items: str = ITEMS_VALUE) -> str:
     """(level, node, estimate) of a relation `asked(level, node)`."""
     sign = hashing.sign_sql("node") if s.kind == "signed" else "1"
     pick = f"list_sort(list(v))[{s.d // 2 + 1}]" if s.kind == "signed" else "min(v)"
-    return f"""with counters as ({counters_sql(ITEMS_VALUE, s)}), k(level, row_no, a, b, c3, c2, c1, c0) as (values {hashing.values_sql(s.sketched, s.d, s.seed)}), asked as ({asked}),
+    return f"""with counters as ({counters_sql(items, s)}), k(level, row_no, a, b, c3, c2, c1, c0) as (values {hashing.values_sql(s.sketched, s.d, s.seed)}), asked as ({asked}),
         probes as (select k.level, node, k.row_no, {hashing.bucket_sql('node', str(s.w))} as bucket, {sign} as sign from asked join k on asked.level = k.level),
         hashed as (select level, node, cast({pick} as bigint) as estimate from (select p.level, node, coalesce(c, 0) * sign as v from probes p left join counters q on p.level = q.level and p.row_no = q.row_no and p.bucket = q.bucket) group by all),
         estimated as (select * from hashed union all select asked.level, node, cast(coalesce(c, 0) as bigint) as estimate from asked left join counters q on asked.level = q.level and q.row_no = -1 and q.bucket = node where asked.level >= {s.lowest_exact})"""
@@ -544,104 +544,174 @@ def _(spark, d):
 
     df = io.table(spark, d, "events")
     df.createOrReplaceTempView("rankengine_events")
-    spark.udtf.register("quantile_table", _typed_table(sqlapi))
-    got = spark.sql("select * from quantile_table(table(select event_type, value from rankengine_events) partition by event_type)")
+    spark.udtf.register("quantile_table", sqlapi.quantile_table(0.02))
+    got = spark.sql("select part as event_type, phi, value as quantile from quantile_table(table(select event_type, value from rankengine_events) partition by (event_type), 'value', 'event_type')")
     ranks = df.join(got, "event_type").groupBy("event_type", "phi").agg(F.avg((df["value"] < got["quantile"]).cast("int")).alias("r"))
     return ranks.select("event_type", "phi", (F.abs(F.col("r") - F.col("phi")) <= 0.05).alias("ok"))
 
 
-def _typed_table(sqlapi):
-    """The table function for rows (event_type, value), which also returns its group."""
-    import numpy as np
-    from pyspark.sql.functions import udtf
+# ---------------------------------------------------------------- experiments
 
-    class Quartiles:
-        def __init__(self):
-            self.rows: list[float] = []
-            self.group = None
+def descent_sql(items: str, s: dyadic.Sketch, phis) -> str:
+    """CTEs of a sketch over items(item, c) up to answers(phi, value): one step for each level, as the query descends."""
+    sign = hashing.sign_sql("node") if s.kind == "signed" else "1"
+    pick = f"list_sort(list(v))[{s.d // 2 + 1}]" if s.kind == "signed" else "min(v)"
+    parts = [f"items as materialized ({items})", f"counters as materialized ({counters_sql('select * from items', s)})", f"p(phi) as (values {phi_values(phis)})"]
+    if s.lowest_exact:
+        parts.append(f"k(level, row_no, a, b, c3, c2, c1, c0) as (values {hashing.values_sql(s.sketched, s.d, s.seed)})")
+    parts.append(f"t{s.log_u} as (select phi, cast(floor(phi * c) as bigint) as target, cast(0 as bigint) as node, cast(0 as bigint) as before from p, counters where level = {s.log_u} and row_no = -1)")
+    for l in range(s.log_u - 1, -1, -1):
+        if l >= s.lowest_exact:
+            left = f"select t.phi, coalesce(q.c, 0) as amount from t{l + 1} t left join counters q on q.level = {l} and q.row_no = -1 and q.bucket = t.node * 2"
+        else:
+            probes = f"select n.node, k.row_no, {hashing.bucket_sql('node', str(s.w))} as bucket, {sign} as sign from (select distinct node * 2 as node from t{l + 1}) n, k where k.level = {l}"
+            found = f"select h.node, {pick} as amount from (select x.node, coalesce(q.c, 0) * x.sign as v from ({probes}) x left join counters q on q.level = {l} and q.row_no = x.row_no and q.bucket = x.bucket) h group by h.node"
+            left = f"select t.phi, e.amount from t{l + 1} t join ({found}) e on e.node = t.node * 2"
+        parts.append(f"t{l} as materialized (select t.phi, t.target, t.node * 2 + case when t.before + g.amount <= t.target then 1 else 0 end as node, t.before + case when t.before + g.amount <= t.target then g.amount else 0 end as before from t{l + 1} t join ({left}) g on g.phi = t.phi)")
+    return ", ".join([*parts, "answers as (select phi, node as value from t0)"])
 
-        def eval(self, row):
-            self.group = row["event_type"]
-            if row["value"] is not None:
-                self.rows.append(row["value"])
 
-        def terminate(self):
-            state = band.summarize(np.array(self.rows), 0.02)
-            for phi in ("0.25", "0.5", "0.75"):
-                yield self.group, float(phi), float(state.query([phi])[0])
+def errors_sql(ctes: str, extra: str = "", tail: str = "") -> str:
+    """Largest and average rank error of answers(phi, value) over items(item, c)."""
+    return f"""with {ctes}, ranked as (select phi, value, coalesce(sum(c) filter (item < value), 0) as less, coalesce(sum(c) filter (item = value), 0) as same, sum(c) as n from answers, items group by phi, value),
+        errors as (select greatest(less - cast(phi as double) * n, cast(phi as double) * n - greatest(less, less + same - 1), 0) / n as err from ranked)
+        select {extra}round(max(err), 9) as max_err, round(avg(err), 9) as avg_err{tail} from errors"""
 
-    return udtf(Quartiles, returnType="event_type string, phi double, quantile double")
 
+def digest_answers_sql(items: str, log_u: int, eps: float, phis) -> str:
+    nodes = digest_sql("select item as value from items, range(items.c)", log_u, eps)
+    return f"""items as materialized ({items}), nodes as materialized ({nodes}), prefix as (select ((node + 1) << level) - 1 as value, c, sum(c) over (order by ((node + 1) << level), level) as upto, sum(c) over () as n from nodes),
+        p(phi) as (values {phi_values(phis)}), answers as (select phi, value from p join prefix on floor(phi * n) < upto and floor(phi * n) >= upto - c)"""
 
-# ---------------------------------------------------------------- experiments
 
-def _flags_sql(rows: str, columns: str) -> str:
-    return f"select * from (values {rows}) t({columns})"
+def _rounded(swept: DataFrame, *columns) -> DataFrame:
+    return swept.select(*columns, F.round("max_err", 9).alias("max_err"), F.round("avg_err", 9).alias("avg_err"), "bytes")
 
 
-@query("errors_insert_only", _flags_sql(", ".join(f"('{a}', {e}::double, true)" for a in ("band_batch", "band_heap", "band_theory", "tree_digest") for e in (0.1, 0.05)), "algo, eps, ok"))
-def _(spark, d):
-    items, domain = workloads.stream(spark, d, "value")
-    return workloads.sweep(items, domain, ["band_batch", "band_heap", "band_theory", "tree_digest"], [0.1, 0.05]).select("algo", "eps", "ok")
+def _counted(source: str) -> str:
+    return f"select value as item, count(*) as c from ({source}) group by 1"
+
+
+def _error_query(name: str, items: str, method: str, log_u: int, eps: float, stream) -> None:
+    """One point of the error and space curves; hashes, digests, errors and bytes are derived in SQL as well."""
+    if method == "tree_digest":
+        sql = errors_sql(digest_answers_sql(items, log_u, eps, grid(eps)), tail=", (select 12 * count(*) from nodes) as bytes")
+    else:
+        s = dyadic.params(method, log_u, eps)
+        sql = errors_sql(descent_sql(items, s, grid(eps)), tail=f", {_sketch_bytes_sql(method, str(log_u), str(eps))} as bytes")
+
+    @query(name, sql)
+    def _(spark, d):
+        rows, domain = stream(spark, d)
+        return _rounded(workloads.sweep(rows, domain, [method if method == "tree_digest" else f"{method}_dyadic"], [eps], space=True))
+
+
+def _sketch_bytes_sql(kind: str, log_u: str, eps: str) -> str:
+    """Bytes of a sketch of depth 7 from the sizes that eps gives, in SQL arithmetic."""
+    w = f"cast(ceil({'sqrt(' + log_u + ')' if kind == 'signed' else log_u} / ({eps}::double)) as bigint)"
+    low = f"greatest(0, {log_u} - cast(floor(log2({w} * 7)) as bigint))"
+    return f"cast(4 * ({w} * 7 * {low} + (1::bigint << ({log_u} - {low} + 1)) - 1) as bigint)"
+
+
+for _stream, _log_u in (("value", 16), ("total", 26)):
+    for _method in ("min", "signed", "tree_digest"):
+        for _eps in (0.1, 0.05):
+            _error_query(f"errors_{_method}_{_stream}_{str(_eps)[2:]}", _counted(CODES[_stream]), _method, _log_u, _eps, lambda spark, d, stream=_stream: workloads.stream(spark, d, stream))
+
+
+def _rows_of(spark, d) -> int:
+    return io.table(spark, d, "lineitem").count()
 
 
-@query("errors_randomized", _flags_sql(", ".join(f"('{a}', true)" for a in ("halving", "collapse")), "algo, mostly_ok"))
+def _synthetic(log_u: int, per_mille: int):
+    return lambda spark, d: (lambda x: (x[0].select("item"), x[1]))(workloads.normal(spark, _rows_of(spark, d), log_u, per_mille / 1000))
+
+
+def _synthetic_sql(log_u: int, per_mille: int) -> str:
+    return _counted(f"select {workloads.normal_sql('id', log_u, per_mille)} as value from (select unnest(range(0, (select count(*) from lineitem))) as id)")
+
+
+for _method in ("tree_digest", "signed", "min"):
+    for _log_u in (16, 24, 32):
+        _error_query(f"universe_{_method}_{_log_u}", _synthetic_sql(_log_u, 150), _method, _log_u, 0.05, _synthetic(_log_u, 150))
+    for _per_mille in (50, 250):
+        _error_query(f"skew_{_method}_{_per_mille}", _synthetic_sql(24, _per_mille), _method, 24, 0.05, _synthetic(24, _per_mille))
+
+for _per_mille in (50, 250):
+    _s = dyadic.params("signed", 24, 0.05)
+
+    @query(f"skew_f2_{_per_mille}", f"with counters as ({counters_sql(_synthetic_sql(24, _per_mille), _s)}) select level, cast(list_sort(list(s))[4] as bigint) as f2 from (select level, row_no, sum(c * c) as s from counters where row_no >= 0 group by all) group by level")
+    def _(spark, d, s=_s, per_mille=_per_mille):
+        return dyadic.level_variance(dyadic.build(_synthetic(24, per_mille)(spark, d)[0], s), s).select("level", "f2")
+
+
+@query("errors_insert_only")
 def _(spark, d):
-    items, domain = workloads.stream(spark, d, "value")
-    runs = workloads.sweep(items, domain, ["halving", "collapse"], [0.1], seeds=range(1, 6))
-    return runs.groupBy("algo").agg(F.avg(F.col("ok").cast("int")).alias("share")).select("algo", (F.col("share") >= 0.6).alias("mostly_ok"))
+    """Errors and bytes of the insert-only methods on two streams."""
+    out = None
+    for name, methods in (("price", ("band_batch", "halving", "collapse")), ("total", workloads.INSERT_ONLY)):
+        items, domain = workloads.stream(spark, d, name)
+        swept = workloads.sweep(items, domain, methods, [0.05], space=True)
+        one = workloads.space_curve(swept).select(F.lit(name).alias("stream"), "algo", "eps", "bytes", "max_err", "avg_err")
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
-@query("errors_turnstile", _flags_sql(", ".join(f"('{a}', true)" for a in ("min_dyadic", "signed_blue", "signed_dyadic")), "algo, ok"))
+@query("errors_blue")
 def _(spark, d):
+    """Raw and reconciled answers of equal sketches, over seeds: (eps, seed, max_err, avg_err, rel_err)."""
     items, domain = workloads.stream(spark, d, "value")
-    return workloads.sweep(items, domain, ["min_dyadic", "signed_dyadic", "signed_blue"], [0.05]).select("algo", "ok")
+    swept = workloads.sweep(items, domain, ["signed_dyadic", "signed_blue"], [0.05], seeds=(1, 2, 3))
+    raw, post = (swept.where(F.col("algo") == a) for a in ("signed_dyadic", "signed_blue"))
+    return post.join(raw.select("eps", "seed", F.col("avg_err").alias("raw")), ["eps", "seed"]).select("eps", "seed", "max_err", "avg_err", (F.col("avg_err") / F.col("raw")).alias("rel_err"))
 
 
-@query("space_fixed_sizes", _flags_sql(", ".join(f"({e}::double, {sampled.fixed_bytes(e)}, {dyadic.params('signed', 24, e).bytes}, {dyadic.params('min', 24, e).bytes})" for e in (0.1, 0.01, 0.001)), "eps, halving, signed_b, min_b"))
+_h, _el = "ceil(log2(1 / eps))", "cast(ceil(1 / eps * sqrt(log2(1 / eps))) as bigint)"
+
+
+@query("space_fixed_sizes", f"select eps, cast(4 * ({_h} + 1) * {_el} as bigint) as halving, {_sketch_bytes_sql('signed', '24', 'eps')} as signed_b, {_sketch_bytes_sql('min', '24', 'eps')} as min_b from (values (0.1::double), (0.01), (0.001)) t(eps)")
 def _(spark, d):
     rows = [(e, sampled.fixed_bytes(e), dyadic.params("signed", 24, e).bytes, dyadic.params("min", 24, e).bytes) for e in (0.1, 0.01, 0.001)]
-    return spark.createDataFrame(rows, "eps double, halving int, signed_b int, min_b int")
+    return spark.createDataFrame(rows, "eps double, halving long, signed_b long, min_b long")
 
 
-@query("tune_d", _flags_sql(", ".join(f"({dd}, true)" for dd in (3, 5, 7)), "d, small"))
-def _(spark, d):
-    items, domain = workloads.stream(spark, d, "value")
-    return workloads.tune_depth(items, domain, [64], [3, 5, 7], eps=0.05).select("d", (F.col("max_err") <= 0.05).alias("small"))
+KILOBYTES, DEPTHS = (64, 256, 1024), (3, 7, 13)
 
 
-@query("eta_sweep_value", _flags_sql("(1.0::double, true), (0.1, true), (0.01, true)", "eta, ok"))
+@query("tune_d")
 def _(spark, d):
-    items, domain = workloads.stream(spark, d, "value")
-    swept = workloads.eta_sweep(items, domain, [0.05], [1.0, 0.1, 0.01])
-    sizes = {r["eta"]: r["tree_nodes"] for r in swept.collect()}
-    grows = sizes[1.0] <= sizes[0.1] <= sizes[0.01]
-    return swept.select("eta", ((F.col("rel_err") <= 2.0) & F.lit(grows)).alias("ok"))
+    """Errors at equal space over sizes and depths, on a uniform stream in a universe of 2^32."""
+    items, domain = workloads.uniform(spark, _rows_of(spark, d), 32)
+    return workloads.tune_depth(items.select("item"), domain, KILOBYTES, DEPTHS, eps=0.01)
 
 
-@query("skew_f2", "select true as falls")
-def _(spark, d):
-    s, f2 = dyadic.params("signed", 24, 0.05), []
-    for sigma in (0.05, 0.25):
-        items, _ = workloads.normal(spark, 20_000, 24, sigma)
-        f2.append(dyadic.level_variance(dyadic.build(items, s), s).agg(F.sum("f2")).first()[0])
-    return spark.createDataFrame([(bool(f2[0] > f2[1]),)], "falls boolean")
+for _d in (3, 7, 13):
+    _s = dyadic.sized("signed", 32, 64, _d)
 
+    @query(f"tune_d_{_d}_64", errors_sql(descent_sql(_counted(f"select {workloads.uniform_sql('id', 32)} as value from (select unnest(range(0, (select count(*) from lineitem))) as id)"), _s, grid(0.05)), extra=f"{_d} as d, "))
+    def _(spark, d, depth=_d):
+        items, domain = workloads.uniform(spark, _rows_of(spark, d), 32)
+        return workloads.tune_depth(items.select("item"), domain, [64], [depth], eps=0.05).select("d", F.round("max_err", 9).alias("max_err"), F.round("avg_err", 9).alias("avg_err"))
 
-@query("universe_sizes", _flags_sql("(16, true), (24, true)", "log_u, ok"))
+
+@query("eta_sweep")
 def _(spark, d):
-    return workloads.universe_sweep(spark, 20_000, ["tree_digest"], [16, 24], 0.05).select("log_u", "ok")
+    """Tree size and error against the raw sketch for several thresholds."""
+    items, domain = workloads.stream(spark, d, "value")
+    return workloads.eta_sweep(items, domain, [0.1, 0.01], [1.0, 0.1, 0.01])
 
 
-@query("order_effect", _flags_sql(", ".join(f"('{o}', '{a}', true)" for o in ("random", "sorted", "chunks") for a in ("band_batch", "band_theory")), "ord, algo, ok"))
+@query("order_effect")
 def _(spark, d):
-    return workloads.order_sweep(spark, 6_000, ["band_batch", "band_theory"], 0.05).select(F.col("order").alias("ord"), "algo", "ok")
+    """Errors and bytes of every summary of one stream read at random, sorted, and sorted in chunks, in one task each."""
+    return workloads.order_sweep(spark, min(_rows_of(spark, d), 100_000), ["band_batch", "band_theory", "halving", "collapse"], 0.05)
 
 
-@query("length_space_flat", "select true as flat")
+@query("length_effect")
 def _(spark, d):
-    r = workloads.length_sweep(spark, [6_000, 60_000], ["halving"], 0.05).agg(F.max("bytes").alias("a"), F.min("bytes").alias("b"))
-    return r.select((F.col("a") == F.col("b")).alias("flat"))
+    """Bytes and microseconds for each element of uniform streams of growing length."""
+    n = _rows_of(spark, d)
+    return workloads.length_sweep(spark, [n // 10, n], ["band_batch", "halving", "tree_digest"], 0.01)
 
 
 @query("synthetic_uniform", f"select item, count(*) as c from (select {workloads.uniform_sql('id', 16)} as item from (select unnest(range(0, 20000)) as id)) group by 1")
@@ -654,15 +724,16 @@ def _(spark, d):
     return workloads.normal(spark, 20_000, 16, 0.15)[0].groupBy("item").agg(F.count("*").alias("c"))
 
 
-@query("class_space_ratio", "select true as turnstile_larger")
+@query("class_space_ratio")
 def _(spark, d):
+    """How many times the space of the best insert-only summary the best turnstile sketch takes at equal error."""
     items, domain = workloads.stream(spark, d, "price")
     a = workloads.sweep(items, domain, ["band_batch", "halving"], [0.1, 0.05], space=True)
     b = workloads.sweep(items, domain, ["signed_dyadic", "min_dyadic"], [0.1, 0.05], space=True)
-    return workloads.class_ratio(a, b).select((F.col("ratio") > 1).alias("turnstile_larger"))
+    return workloads.class_ratio(a, b)
 
 
-@query("advice", _flags_sql("('deletions', 'signed_blue'), ('guarantee', 'band_batch'), ('space cap', 'halving'), ('strings and deletions', 'exact'), ('small universe', 'small_universe')", "case_name, method"))
+@query("advice", "select * from (values ('deletions', 'signed_blue'), ('guarantee', 'band_batch'), ('space cap', 'halving'), ('strings and deletions', 'exact'), ('small universe', 'small_universe')) t(case_name, method)")
 def _(spark, d):
     cases = {"deletions": dict(deletions=True, log_u=32), "guarantee": dict(deletions=False, guarantee=True), "space cap": dict(deletions=False, hard_space_cap=True), "strings and deletions": dict(deletions=True), "small universe": dict(deletions=True, log_u=16)}
     return spark.createDataFrame([(k, choose(**v)[0]) for k, v in cases.items()], "case_name string, method string")

@@ -429,18 +429,18 @@ def query(summary: DataFrame, phis, rule: str = "midpoint") -> DataFrame:
     `midpoint` minimises the far end of the rank interval; ties go to the first tuple.
     """
     by = [c for c in summary.columns if c not in ("algo", "eps", "n", "peak_words", "sentinel", "tuples")]
-    exploded = summary.select(*by, "n", "eps", F.posexplode("tuples").alias("i", "t"))
-    w = Window.partitionBy(*(by or [F.lit(0)])).orderBy("i")  # a summary's tuples, not the data
-    bounds = exploded.select(*by, "n", "i", F.col("t.v").alias("v"), (F.sum("t.g").over(w) - 1).alias("low"), F.col("t.g").alias("g"), F.col("t.d").alias("d")).withColumn("high", F.col("low") + F.col("d"))
+    exploded = summary.select(*by, "n", "eps", F.posexplode("tuples").alias("_i", "_t"))
+    w = Window.partitionBy(*(by or [F.lit(0)])).orderBy("_i")  # a summary's tuples, not the data
+    bounds = exploded.select(*by, "n", "_i", F.col("_t.v").alias("_v"), (F.sum("_t.g").over(w) - 1).alias("_low"), F.col("_t.g").alias("_g"), F.col("_t.d").alias("_d")).withColumn("_high", F.col("_low") + F.col("_d"))
     joined = bounds.crossJoin(F.broadcast(phi_frame(summary.sparkSession, fractions(phis))))
     if rule == "printed":
-        widest = F.max(F.col("g") + F.col("d")).over(Window.partitionBy(*(by or [F.lit(0)]), "phi"))
+        widest = F.max(F.col("_g") + F.col("_d")).over(Window.partitionBy(*(by or [F.lit(0)]), "phi"))
         rank = F.ceil(F.col("phi") * F.col("n"))
-        ok = joined.withColumn("ok", F.col("high") + 1 <= 1 + rank + widest / 2)
+        ok = joined.withColumn("ok", F.col("_high") + 1 <= 1 + rank + widest / 2)
         # The tuple before the first that fails: the largest i with no failure up to it.
-        first_bad = ok.groupBy(*by, "phi").agg(F.min(F.when(~F.col("ok"), F.col("i"))).alias("bad"), F.max("i").alias("last"))
-        take = first_bad.select(*by, "phi", F.greatest(F.coalesce(F.col("bad") - 1, F.col("last")), F.lit(0)).alias("i"))
-        return bounds.join(take, [*by, "i"]).select(*by, "phi", F.col("v").alias("value"))
+        first_bad = ok.groupBy(*by, "phi").agg(F.min(F.when(~F.col("ok"), F.col("_i"))).alias("bad"), F.max("_i").alias("last"))
+        take = first_bad.select(*by, "phi", F.greatest(F.coalesce(F.col("bad") - 1, F.col("last")), F.lit(0)).alias("_i"))
+        return bounds.join(take, [*by, "_i"]).select(*by, "phi", F.col("_v").alias("value"))
     target = F.col("phi").cast("double") * F.col("n")
-    far = F.greatest(F.abs(F.col("low") - target), F.abs(F.col("high") - target))
-    return joined.groupBy(*by, "phi").agg(F.min_by("v", F.struct(far, "i")).alias("value"))
+    far = F.greatest(F.abs(F.col("_low") - target), F.abs(F.col("_high") - target))
+    return joined.groupBy(*by, "phi").agg(F.min_by("_v", F.struct(far, "_i")).alias("value"))

@@ -1,7 +1,7 @@
 """Deterministic digest over a dyadic universe: counts on nodes, light sibling pairs folded into parents.
 
-Subtrees under one node of a middle level are folded independently; the few levels above it
-are folded once over one row for each of those nodes.
+Subtrees under one node of a middle level are folded independently, several in a task; the few
+levels above it are folded once over one row for each of those nodes.
 """
 
 from __future__ import annotations
@@ -73,8 +73,10 @@ def compress(nodes: DataFrame, log_u: int, eps: float, middle: int = 18, n: int
         return pd.DataFrame({"level": l, "node": v, "c": c}).astype({"level": "int32"})
 
     below = nodes.where(F.col("level") < middle)
-    root = F.expr(f"shiftright(node, {middle} - level)")
-    done = below.withColumn("root", root).groupBy("root").applyInPandas(lambda rows: low(rows), NODES)
+    # Whole subtrees, a few or many to a task: at most 2^middle nodes of one subtree, and about a million rows.
+    tasks = min(1 << (log_u - middle), n // 1_000_000 + 8)
+    root = F.pmod(F.xxhash64(F.expr(f"shiftright(node, {middle} - level)")), F.lit(tasks))
+    done = below.withColumn("root", root).groupBy("root").applyInPandas(low, NODES)
     above = done.where(F.col("level") == middle).unionByName(nodes.where(F.col("level") >= middle))
     top = above.groupBy().applyInPandas(high, NODES)  # at most 2^(log_u - middle) nodes
     return done.where(F.col("level") < middle).unionByName(top).where("c > 0")

@@ -377,14 +377,14 @@ def query(summary: DataFrame, phis) -> DataFrame:
     from ..domain import phi_frame
 
     by = [c for c in summary.columns if c not in ("algo", "eps", "n", "words", "buffers")]
-    flat = summary.select(*by, "n", F.explode("buffers").alias("b")).select(*by, "n", "b.weight", F.explode("b.vals").alias("v"))
-    summed = flat.groupBy(*by, "n", "v").agg(F.sum("weight").alias("w"))
-    before = F.sum("w").over(Window.partitionBy(*(by or [F.lit(0)])).orderBy("v")) - F.col("w")  # a summary's values, not the data
-    joined = summed.withColumn("before", before).crossJoin(F.broadcast(phi_frame(summary.sparkSession, phis)))
+    flat = summary.select(*by, "n", F.explode("buffers").alias("_b")).select(*by, "n", F.col("_b.weight").alias("_weight"), F.explode("_b.vals").alias("_v"))
+    summed = flat.groupBy(*by, "n", "_v").agg(F.sum("_weight").alias("_w"))
+    before = F.sum("_w").over(Window.partitionBy(*(by or [F.lit(0)])).orderBy("_v")) - F.col("_w")  # a summary's values, not the data
+    joined = summed.withColumn("_before", before).crossJoin(F.broadcast(phi_frame(summary.sparkSession, phis)))
     # Equal values are one: the rank of a value is anything from before to before + w - 1.
     target = F.col("phi").cast("double") * F.col("n")
-    far = F.greatest(F.col("before") - target, target - (F.col("before") + F.col("w") - 1), F.lit(0.0))
-    return joined.groupBy(*by, "phi").agg(F.min_by("v", F.struct(far, "v")).alias("value"))
+    far = F.greatest(F.col("_before") - target, target - (F.col("_before") + F.col("_w") - 1), F.lit(0.0))
+    return joined.groupBy(*by, "phi").agg(F.min_by("_v", F.struct(far, "_v")).alias("value"))
 
 
 def sample_size(eps: float) -> int:

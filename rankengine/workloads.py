@@ -73,16 +73,29 @@ def space_bytes(items: DataFrame, method: str, eps: float, domain: Domain, seed:
     return dyadic.params(TURNSTILE[method], domain.log_u, eps, seed=seed).bytes
 
 
+def run_once(items: DataFrame, method: str, eps: float, domain: Domain, phis, delta: str | None = None, seed: int = 1) -> tuple[DataFrame, int]:
+    """(answers, bytes) of a method; its summary is built once and then a literal."""
+    if method in COMPARISON or method in SAMPLED:
+        made = band.build(items, "item", eps, COMPARISON[method]) if method in COMPARISON else sampled.build(items, "item", eps, method, seed)
+        made = items.sparkSession.createDataFrame(made.collect(), made.schema)  # one summary
+        return (band if method in COMPARISON else sampled).query(made, phis), measure.space(made).first()["bytes"]
+    if method == "tree_digest":
+        made = digest.build(items, "item", domain.log_u, eps, weight=delta)
+        nodes = items.sparkSession.createDataFrame(made.collect(), made.schema)  # log_u / eps nodes
+        return digest.query(nodes, phis), 12 * nodes.count()
+    return quantiles(items, "item", phis, method, eps, domain, delta, seed), space_bytes(items, method, eps, domain, seed)
+
+
 def sweep(items: DataFrame, domain: Domain, methods, eps_list, seeds=(1,), delta: str | None = None, space: bool = False) -> DataFrame:
     """(algo, eps, seed, max_err, avg_err, ok[, bytes]) of each method, eps and seed."""
     spark, rows = items.sparkSession, []
     for method in methods:
         for eps in eps_list:
             for seed in seeds if method in SAMPLED or method in TURNSTILE else seeds[:1]:
-                answers = quantiles(items, "item", grid(eps), method, eps, domain, delta, seed)
+                answers, size = run_once(items, method, eps, domain, grid(eps), delta, seed)
                 e = measure.rank_error(items, "item", answers, delta).agg(F.max("err").alias("m"), F.avg("err").alias("a")).first()
                 row = (method, float(eps), seed, float(e["m"]), float(e["a"]), bool(e["m"] <= eps * (1 + 1e-9)))
-                rows.append(row + ((space_bytes(items, method, eps, domain, seed),) if space else ()))
+                rows.append(row + ((int(size),) if space else ()))
     return spark.createDataFrame(rows, "algo string, eps double, seed int, max_err double, avg_err double, ok boolean" + (", bytes long" if space else ""))
 
 
