@@ -14,15 +14,21 @@ from pyspark.sql import functions as F
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: `spark.checkpoint.dir` of the session.
 
-    Only where that is unset (a single-machine session, as in tests) a temporary folder is made.
+    Only in a single-machine session, as in tests, a temporary folder stands for one that is
+    unset; on a cluster executors would not see it, so there an unset folder is an error.
     """
     found = spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
     if found:
         return found.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
     if not getattr(shared_dir, "own", None):
+        import atexit
+        import shutil
         import tempfile
 
         shared_dir.own = tempfile.mkdtemp(prefix="rankengine_")
+        atexit.register(shutil.rmtree, shared_dir.own, ignore_errors=True)
     return shared_dir.own
 
 

@@ -524,3 +524,37 @@ def test_fast_pieces_equal_the_library():
         for t, n in zip(texts, counts.tolist()):
             assert ids[at : at + n].tolist() == e.library.encode(t, add_special_tokens=False).ids + [9], t
             at += n
+
+
+STORY = " ".join(["The river rose, and the people left; nobody knew why."] * 6)
+UNDECLARED = f"<html><body><div class='q1'><div class='a'>Home</div><div class='a'>World</div></div><div class='q2'><h1>The flood</h1><p>{STORY}</p><ul><li>one, two</li></ul><p>{STORY}</p></div><div class='q3'><div class='b'>Tokyo 12</div><div class='b'>Paris 9</div></div></body></html>"
+CARD = f"<html><body><article><h2>Card</h2><p>Short teaser.</p></article><div class='s'><p>{STORY}</p><p>{STORY}</p></div></body></html>"
+
+
+def test_path_scores_decide_what_is_the_text(monkeypatch):
+    from rankengine.llm import html_text
+
+    assert html_text.main_text(UNDECLARED) == f"The flood {STORY} one, two {STORY}"
+    assert html_text.main_text(CARD) == f"{STORY} {STORY}"
+    scores = html_text.path_scores
+    monkeypatch.setattr(html_text, "path_scores", lambda blocks, radius=2: (dict.fromkeys(scores(blocks)[0], 1.0), scores(blocks)[1]))
+    assert "Tokyo" in html_text.main_text(UNDECLARED) and "teaser" in html_text.main_text(CARD)
+
+
+def test_text_of_pages_without_article_or_main(spark):
+    from rankengine.llm import html_text
+
+    pages = [r.html for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").select("html").collect()]
+    for page in pages:
+        plain = re.sub(r"<(/?)(?:article|main)\b[^>]*>", r"<\1div>", page)
+        assert html_text.main_text(plain) == html_text.main_text(page)
+
+
+def test_text_of_odd_rows(spark):
+    from rankengine.llm.html_text import extract
+
+    long = "<body><p>" + "word, and more. " * 40_000 + "</p></body>"
+    df = spark.createDataFrame([(None, "u", CARD, 1, "x"), (2, None, None, 2, "y"), (2, None, None, 3, "z"), (3, "u", long, 4, "")], "page_id long, url string, html string, n_chars int, text string")
+    got = [tuple(r) for r in extract(df).collect()]
+    assert len(got) == 4 and got.count((2, None, "", 0)) == 2 and (None, "u", f"{STORY} {STORY}", 2 * len(STORY) + 1) in got
+    assert next(r for r in got if r[0] == 3)[3] == 40_000 * 16 - 1
