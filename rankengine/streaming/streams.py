@@ -10,6 +10,7 @@ from datetime import datetime, timedelta
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import IntegerType, StructField, StructType
 
 from ..dyadic import hashing
 from ..dyadic.sketch import Sketch, _coefficients
@@ -106,7 +107,7 @@ class RunningSummary:
         row = made.first()
         self.parts = grown(self.parts, band._state(row.asDict()) if row else band.Band(self.eps / 2), self.eps)
         if self.folder:
-            schema = made.schema.add("place", "int").add("part_level", "int")
+            schema = StructType([*made.schema.fields, StructField("place", IntegerType()), StructField("part_level", IntegerType())])
             rows = [band._row(s, "band_batch") | {"place": k, "part_level": level} for k, (s, level) in enumerate(self.parts)]
             batch.sparkSession.createDataFrame([tuple(r[c] for c in schema.fieldNames()) for r in rows], schema).coalesce(1).write.mode("overwrite").parquet(f"{self.folder}/batch={number}")
         self.last = number
