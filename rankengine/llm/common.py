@@ -67,6 +67,24 @@ def fresh(df: DataFrame, name: str) -> str:
     return name
 
 
+#: Rows of one key beyond which a join broadcasts that key's facts; at most HOT_KEYS keys have more.
+HOT_ROWS, HOT_KEYS = 50_000, 100_000
+
+
+def join_facts(rows: DataFrame, facts: DataFrame, key: str, n: int) -> DataFrame:
+    """`rows` (about `n`, read twice) joined with `facts`, which has one row for each key.
+
+    No task holds a hot key: a key with more than its share of rows (over HOT_ROWS and over
+    n / HOT_KEYS, so at most HOT_KEYS keys) has its fact broadcast, the others are shuffled.
+    """
+    if n <= HOT_ROWS:
+        return rows.join(facts, key)
+    hot = rows.groupBy(key).agg(F.count("*").alias("n")).where(F.col("n") > max(HOT_ROWS, n // HOT_KEYS)).select(key)
+    hot = materialize(hot, "hot")
+    cold = rows.join(F.broadcast(hot), key, "left_anti").join(facts, key)
+    return cold.unionByName(rows.join(F.broadcast(facts.join(F.broadcast(hot), key)), key))
+
+
 def spread(df: DataFrame, partitions: int | None = None) -> DataFrame:
     """Deal rows out evenly, whatever their keys are."""
     return df.repartition(partitions or shuffle_partitions(df.sparkSession))

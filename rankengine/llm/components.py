@@ -2,7 +2,8 @@
 
 Every round gives each id the smallest label among its neighbours' and then jumps to the
 label's own label, so the rounds follow the logarithm of the longest chain. Each round is
-written to the shared folder; only the number of changed labels comes to the driver.
+written to the shared folder; only the number of changed labels comes to the driver. Ids with
+very many links and labels of very many ids are joined by broadcast, so no task gets them whole.
 """
 
 from __future__ import annotations
@@ -10,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize
+from .common import HOT_ROWS, join_facts, materialize
 
 
 def components(links: DataFrame, rows: int | None = None, max_rounds: int = 60) -> DataFrame:
@@ -21,12 +22,17 @@ def components(links: DataFrame, rows: int | None = None, max_rounds: int = 60)
     both = links.select("a", "b").unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).where("a <> b").distinct()
     both = materialize(both, "links", rows and 2 * rows)
     labels = materialize(both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("label")).withColumnRenamed("a", "id"), "labels", rows)
+    n = 2 * rows if rows is not None else both.count()
     for _ in range(max_rounds):
-        near = both.join(labels.select(F.col("id").alias("b"), F.col("label").alias("other")), "b").groupBy("a").agg(F.min("other").alias("other"))
+        near = join_facts(both, labels.select(F.col("id").alias("b"), F.col("label").alias("other")), "b", n).groupBy("a").agg(F.min("other").alias("other"))
         lower = labels.join(near, labels["id"] == near["a"]).select("id", F.col("label").alias("old"), F.least("label", "other").alias("label"))
         # The id that gives its name to a label may itself have a smaller one by now.
         jump = lower.groupBy("old").agg(F.min("label").alias("hop"))
-        step = lower.join(jump.select(F.col("old").alias("label"), "hop"), "label", "left").select("id", "old", F.least("label", F.coalesce("hop", "label")).alias("label"))
+        if n > HOT_ROWS:
+            lower = materialize(lower, "lower", rows)
+            jump = lower.groupBy("old").agg(F.min("label").alias("hop"))
+        # A label names itself at some id, so every label has a hop.
+        step = join_facts(lower, jump.select(F.col("old").alias("label"), "hop"), "label", n).select("id", F.col("old"), F.least("label", "hop").alias("label"))
         new = materialize(step, "labels", rows)
         changed = new.where("label <> old").count()
         labels = new.select("id", "label")

@@ -34,12 +34,14 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, pack, releasing, shuffle_partitions, text_or_empty, unpack
+from .common import join_facts, materialize, pack, release, releasing, shuffle_partitions, text_or_empty, unpack
 from .components import components
 from .hashing import mix, set_print, shingle_sets
 
 BLOCK_BYTES = 6_000_000
 CELL = 256
+#: Rows of one side of a group that a task pairs with as many of the other side.
+GROUP_ROWS = 512
 #: Longs in a set's bitmap.
 BITS = 16
 #: Pivots that a group of near copies has in each round after the first.
@@ -329,6 +331,8 @@ def _verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
         own = rows["own"].to_numpy()
         base = unpack(rows["tokens"].to_numpy()[own][0], "<u8")
         others = rows[~own]
+        if not len(others):  # no partner fell into this cell
+            return pd.DataFrame(columns=["a", "b", "shared", "size_a", "size_b"]).astype({"a": "int64", "b": "int64", "shared": "int64", "size_a": "int32", "size_b": "int32"})
         blobs = [unpack(x, "<u8") for x in others["tokens"]]
         sizes = np.fromiter(map(len, blobs), np.int64, len(blobs))
         flat = np.concatenate(blobs)
@@ -369,8 +373,8 @@ def find_links(lists: DataFrame, sets: DataFrame, percent: int, rounds: int = 3)
     found: list[DataFrame] = []
     for seed in range(rounds):
         # One join tells both which pairs to compare and what stays of the lists.
-        met = lists.alias("x").join(_pivots(lists, seed), "key").where("x.id <> p.id")
-        met = materialize(met.select("key", *(F.col(f"x.{c}").alias(c) for c in SET), *(F.col(f"p.{c}").alias(f"p_{c}") for c in SET)), "met", n)
+        met = join_facts(lists, _pivots(lists, seed), "key", n).where("id <> p.id")
+        met = materialize(met.select("key", *SET, *(F.col(f"p.{c}").alias(f"p_{c}") for c in SET)), "met", n)
         own, pivot = F.struct(*SET).alias("x"), F.struct(*(F.col(f"p_{c}").alias(c) for c in SET)).alias("p")
         pairs = met.where("label <> p_label").select(own, pivot).where(_can_link("x", "p", percent)).select(F.col("p.id").alias("a"), F.col("x.id").alias("b")).distinct()
         pairs = materialize(_without(pairs, found), "pairs")
@@ -380,8 +384,9 @@ def find_links(lists: DataFrame, sets: DataFrame, percent: int, rounds: int = 3)
         rest = met.select("key", "id", "size", "place", "rest")
         rest = rest.join(label.select("id", "label"), "id", "left").withColumn("label", F.coalesce("label", "id"))
         # A list whose sets are all connected has nothing left to tell.
+        rest = materialize(rest, "rest", n)
         open_keys = rest.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high").select("key")
-        lists = materialize(rest.join(open_keys, "key").select("key", "id", "size", "place", "rest", "label"), "lists", n)
+        lists = materialize(join_facts(rest, open_keys, "key", n).select("key", "id", "size", "place", "rest", "label"), "lists", n)
         n = lists.count()
         if not n:
             return _union(found).where(_linked(percent)).select("a", "b")
@@ -432,10 +437,19 @@ def _remaining(lists: DataFrame, sets: DataFrame, found: list[DataFrame], percen
         return (F.col(f"{x}.size") - only) * (100 + percent) >= (F.col("l.size") + F.col("r.size")) * percent
 
     def pairs(rows: DataFrame, key: str, other) -> DataFrame:
-        # Of each group the component with the most sets is one side only: inside it nothing is open.
-        major = rows.groupBy(key, "label").agg(F.count("*").alias("n")).groupBy(key).agg(F.max_by("label", F.struct("n", "label")).alias("major"))
-        minor = rows.join(major, key).where("label <> major").drop("major")
-        pair = minor.alias("l").join(rows.alias("r"), F.expr(f"l.{key} = r.{key} and l.label <> r.label") & other & enough("l", "r") & enough("r", "l"))
+        # Of a large group the component with the most sets is one side only, as inside it nothing
+        # is open, and the sides meet in a grid of cells with at most about GROUP_ROWS of each.
+        sizes = rows.groupBy(key, "label").agg(F.count("*").alias("n")).groupBy(key).agg(F.sum("n").alias("total"), F.max(F.struct("n", "label")).alias("most"))
+        parts = lambda n: F.greatest(F.ceil(n / GROUP_ROWS), F.lit(1)).cast("int")
+        large = materialize(sizes.where(F.col("total") > GROUP_ROWS).select(key, F.col("most.label").alias("major"), parts(F.col("total") - F.col("most.n")).alias("tall"), parts(F.col("total")).alias("wide")), "large")
+        few = large.count() <= BROADCAST_IDS
+        rows = rows.join(F.broadcast(large) if few else large, key, "left").withColumns({"tall": F.coalesce("tall", F.lit(1)), "wide": F.coalesce("wide", F.lit(1))})
+        place = lambda side: F.pmod(F.xxhash64("id"), F.col(side)).cast("int")
+        every = lambda side: F.explode(F.sequence(F.lit(0), F.col(side) - 1))
+        minor = rows.where("major is null or label <> major").withColumn("i", place("tall")).withColumn("j", every("wide"))
+        other_side = rows.withColumn("j", place("wide")).withColumn("i", every("tall"))
+        on = F.expr(f"l.{key} = r.{key} and l.i = r.i and l.j = r.j and l.label <> r.label and (l.major is not null or l.id < r.id)")
+        pair = minor.alias("l").join(other_side.alias("r"), on & other & enough("l", "r") & enough("r", "l"))
         return pair.select(F.least("l.id", "r.id").alias("a"), F.greatest("l.id", "r.id").alias("b"))
 
     # Sets that met the same pivot first, as a group of near copies does, form their pairs once

@@ -301,6 +301,26 @@ def test_near_duplicates_of_chains_and_small_sets(spark):
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in near_duplicates(df).collect()} == near_groups(rows)
 
 
+def test_near_duplicates_of_split_groups(spark, monkeypatch):
+    """Groups and keys that count as large are dealt over cells and joined by broadcast, with the same links."""
+    from rankengine.llm import common, components, jaccard_join
+
+    for module, name, value in ((jaccard_join, "GROUP_ROWS", 2), (common, "HOT_ROWS", 1), (components, "HOT_ROWS", 1), (jaccard_join, "CELL", 3)):
+        monkeypatch.setattr(module, name, value)
+    rng = random.Random(8)
+    base, rows = [f"b{k}" for k in range(90)], []
+    for k in range(70):  # versions of one text, linked or just not
+        own = base[:]
+        for _ in range(rng.randrange(1, 5)):
+            own[rng.randrange(len(own))] = f"n{rng.randrange(10_000)}"
+        rows.append((1000 - 7 * k, " ".join(own)))
+    rows += [(2000 + k, " ".join(base[:40] + [f"x{k}y{j}" for j in range(12)])) for k in range(12)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(6)
+    want = near_groups(rows)
+    assert 1 < len({c for _, c in want.values()}) < len(rows)
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard_join.near_duplicates(df).collect()} == want
+
+
 def test_boundary_follows_cost():
     from rankengine.llm.jaccard_join import choose_boundary, subset_sizes
 
