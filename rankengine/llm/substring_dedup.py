@@ -11,14 +11,17 @@ at anchors only, about one in thirteen.
    anchor stay.
 2. Documents with such anchors are read again, dealt into blocks, and each block sends its
    distinct contexts, with the smallest doc_id that has each, to the bucket of the anchor.
-3. A bucket treats the blocks' contexts as batches. Contexts that are equal as a whole are one
-   entry. Where an anchor has several contexts, each batch gets an array of its windows in
-   suffix order, cut at `length` bytes; two levels of equal size merge into one of twice the
-   size. The windows are then scanned against all levels for the smallest doc_id.
+3. In a bucket, contexts that are equal as a whole are one entry. Where an anchor has several
+   contexts, these arrive in batches, ascending by doc_id. Each batch is scanned against the
+   suffix arrays of the batches before it, which tells the smallest doc_id of every window; what
+   it has of new windows becomes a suffix array (places in suffix order over `length` bytes), and
+   arrays of equal size merge geometrically.
 4. The blocks learn the smallest doc_id of each window of their contexts and remove the bytes
    of those that a smaller document has.
 
-All comparisons of step 3 are of contents.
+All comparisons of step 3 are of contents. Blocks and buckets are as many as shuffle partitions
+or more, so that neither has over about `group_bytes` of text; raise that with the executors'
+memory, as every block sends to every bucket.
 
 Defined cases: a null text is empty; rows of equal doc_id don't remove each other's bytes; a
 null doc_id takes no part and keeps its text; texts shorter than a window are kept; an empty
@@ -41,6 +44,10 @@ from .hashing import BYTES, MULTIPLIER, join, mix, prefix_sums, span_hashes
 
 LENGTH, GRAM = 50, 24
 BLOCK_BYTES = 12_000_000
+#: Text of one block when documents are read again.
+GROUP_BYTES = 64_000_000
+#: Windows of one batch, and windows of a level that are copied at a time.
+BATCH, STRETCH = 200_000, 65_536
 _HIGH = np.uint64(0xFFFFFFFF00000000)
 _LOW = np.uint64(0xFFFFFFFF)
 
@@ -308,49 +315,63 @@ class Contexts:
 
 
 class SuffixLevels:
-    """Levels of windows in suffix order, each with the smallest document of a window.
+    """A logarithmic family of suffix arrays over the windows of `data`.
 
-    A batch enters as a level of its own; while the two last levels are of the same order of
-    magnitude they merge, so there are as many levels as the logarithm of the batches.
+    A level has the places of its windows in suffix order, compared over `length` bytes, and the
+    document of each; no two levels share a window. A batch that arrives is scanned against the
+    levels there are, its new windows become a level, and levels of the same order of magnitude
+    merge, so there are as many levels as the logarithm of the batches. Copies of windows are
+    made for one stretch of a level at a time.
     """
 
-    def __init__(self, length: int = LENGTH):
-        self.length = length
-        self.levels: list[tuple[np.ndarray, np.ndarray, int]] = []  # windows, documents, rank
+    def __init__(self, data: np.ndarray, length: int = LENGTH):
+        self.data, self.length = data, length
+        self.levels: list[tuple[np.ndarray, np.ndarray, int]] = []  # places, documents, rank
 
-    def windows(self, data: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
-        """All windows of the contexts at `starts`."""
-        n = sizes - self.length + 1
-        at = np.repeat(starts - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
-        rows = np.lib.stride_tricks.sliding_window_view(data, self.length)[at]
+    def windows(self, places: np.ndarray) -> np.ndarray:
+        rows = np.lib.stride_tricks.sliding_window_view(self.data, self.length)[places]
         return np.ascontiguousarray(rows).view(f"S{self.length}").ravel()
 
-    @staticmethod
-    def _distinct(windows: np.ndarray, docs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    def _scan(self, level: np.ndarray, ordered: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Where each of the `ordered` windows belongs in the level, and whether it is there."""
+        at, hit = np.zeros(len(ordered), np.int64), np.zeros(len(ordered), bool)
+        stretch = np.searchsorted(self.windows(level[::STRETCH]), ordered, "right") - 1
+        cuts = np.searchsorted(stretch, np.arange(stretch[-1] + 2)).tolist()
+        for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:])):
+            if b > a:
+                own = self.windows(level[k * STRETCH : (k + 1) * STRETCH])
+                found = np.searchsorted(own, ordered[a:b])
+                at[a:b] = k * STRETCH + found
+                hit[a:b] = own[np.minimum(found, len(own) - 1)] == ordered[a:b]
+        return at, hit
+
+    def arrive(self, places: np.ndarray, docs: np.ndarray) -> np.ndarray:
+        """The smallest document of each window of the batch, among it and all batches before.
+
+        Batches come in ascending order of documents, so no later batch lowers an answer.
+        """
+        if not len(places):
+            return docs
+        windows = self.windows(places)
         order = np.argsort(windows, kind="stable")
-        windows, docs = windows[order], docs[order]
-        head = np.nonzero(np.concatenate(([True], windows[1:] != windows[:-1])))[0]
-        return windows[head], np.minimum.reduceat(docs, head)
-
-    def add(self, windows: np.ndarray, docs: np.ndarray) -> None:
-        if not len(windows):
-            return
-        rank = int(np.log2(len(windows)))
-        self.levels.append((*self._distinct(windows, docs), rank))
+        windows = windows[order]
+        head = np.ones(len(windows), bool)
+        head[1:] = windows[1:] != windows[:-1]
+        heads = np.nonzero(head)[0]
+        windows, least = windows[heads], np.minimum.reduceat(docs[order], heads)
+        new = np.ones(len(heads), bool)
+        for level, known, _ in self.levels:
+            at, hit = self._scan(level, windows)
+            least[hit] = np.minimum(least[hit], known[at[hit]])
+            new &= ~hit
+        if new.any():
+            self.levels.append((places[order][heads][new], least[new], int(np.log2(new.sum()))))
         while len(self.levels) > 1 and self.levels[-1][2] >= self.levels[-2][2]:
-            (w, d, r), (x, e, q) = self.levels.pop(), self.levels.pop()
-            merged = self._distinct(np.concatenate((x, w)), np.concatenate((e, d)))
-            self.levels.append((*merged, max(r, q) + (r == q)))
-
-    def least(self, windows: np.ndarray) -> np.ndarray:
-        """The smallest document over all levels; each level is scanned in suffix order."""
-        out = np.full(len(windows), np.iinfo(np.int64).max)
-        order = np.argsort(windows, kind="stable")
-        ordered = windows[order]
-        for w, d, _ in self.levels:
-            at = np.minimum(np.searchsorted(w, ordered), len(w) - 1)
-            found = np.where(w[at] == ordered, d[at], np.iinfo(np.int64).max)
-            out[order] = np.minimum(out[order], found)
+            (q, e, r), (p, d, o) = self.levels.pop(), self.levels.pop()
+            at = np.concatenate([self._scan(p, self.windows(q[k : k + STRETCH]))[0] for k in range(0, len(q), STRETCH)])
+            self.levels.append((np.insert(p, at, q), np.insert(d, at, e), int(np.log2(len(p) + len(q)))))
+        out = np.empty(len(places), np.int64)
+        out[order] = np.repeat(least, np.diff(np.append(heads, len(places))))
         return out
 
 
@@ -369,7 +390,6 @@ def _resolve_bucket(length: int):
             sizes.append(np.frombuffer(raw, "<u2", n, 4 * n))
             docs.append(np.ascontiguousarray(np.frombuffer(raw, np.uint8, 8 * n, 6 * n).reshape(8, n).T).view("<i8").ravel())
             contents.append(np.frombuffer(raw, np.uint8, offset=14 * n))
-        batch = np.repeat(np.arange(len(rows)), counts)
         key, size, doc, data = np.concatenate(keys), np.concatenate(sizes).astype(np.int64), np.concatenate(docs), np.concatenate(contents)
         start = np.cumsum(size) - size
         lead, of = grouped(data, start, size)
@@ -378,17 +398,15 @@ def _resolve_bucket(length: int):
         _, anchor, n = np.unique(key[lead], return_inverse=True, return_counts=True)
         # Only where an anchor has several contexts can windows have a smaller document than their context.
         several = np.nonzero(n[anchor] > 1)[0]
-        levels = SuffixLevels(length)
-        came = batch[lead[several]]
-        for b in np.unique(came).tolist():
-            own = several[came == b]
-            levels.add(levels.windows(data, start[lead[own]], size[lead[own]]), np.repeat(least[own], size[lead[own]] - length + 1))
+        # Batches are ranges of documents, in ascending order, of about BATCH windows.
+        several = several[np.argsort(least[several], kind="stable")]
+        batch = np.cumsum(size[lead[several]] - length + 1) // BATCH
+        levels = SuffixLevels(data, length)
         runs: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-        for a in range(0, len(several), 20_000):
-            part = several[a : a + 20_000]
-            found = levels.least(levels.windows(data, start[lead[part]], size[lead[part]]))
+        for part in np.split(several, np.nonzero(np.diff(batch))[0] + 1) if len(several) else []:
             n = size[lead[part]] - length + 1
             begin = np.cumsum(n) - n
+            found = levels.arrive(np.repeat(start[lead[part]] - begin, n) + np.arange(int(n.sum())), np.repeat(least[part], n))
             head = np.ones(len(found), bool)
             head[1:] = found[1:] != found[:-1]
             head[begin] = True
@@ -477,11 +495,12 @@ def _remove(found: Contexts, replies: pd.DataFrame, length: int) -> Iterator[tup
             yield doc, content, b"".join([content[x:y] for x, y in zip([0, *high[a:b]], [*low[a:b], len(content)])]), b - a
 
 
-def remove_repeats(df: DataFrame, length: int = LENGTH, gram: int = GRAM, id_column: str = "doc_id", text_column: str = "text", keep_text: bool = False) -> DataFrame:
+def remove_repeats(df: DataFrame, length: int = LENGTH, gram: int = GRAM, id_column: str = "doc_id", text_column: str = "text", keep_text: bool = False, group_bytes: int = GROUP_BYTES) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 of every row; `keep_text` adds what is left."""
-    n = shuffle_partitions(df.sparkSession)
     docs = df.select(F.col(id_column).cast("long").alias("id"), F.encode(text_or_empty(text_column), "UTF-8").alias("content"))
     known = docs.where("id is not null")
+    total = known.agg(F.sum(F.octet_length("content"))).first()[0] or 0
+    n = max(shuffle_partitions(df.sparkSession), -(-total // group_bytes))
     block = F.pmod(F.xxhash64("id"), F.lit(n)).cast("long").alias("block")
     marks = materialize(_marks(_screen(known, n, length, gram)).select(block, "id", "keys"), "marks")
     # Both uses below share one exchange of the texts.

@@ -217,21 +217,35 @@ def test_repeated_substrings(spark, docs, rows, empty):
     assert sorted(r.n_removed for r in remove_repeats(twice).collect()) == [0, 0, 0, 0]
 
 
-def test_suffix_levels_merge_geometrically():
-    from rankengine.llm.substring_dedup import SuffixLevels
+def test_repeated_substrings_in_many_batches(spark, docs, rows, monkeypatch):
+    from rankengine.llm import substring_dedup
 
+    monkeypatch.setattr(substring_dedup, "BATCH", 40)
+    monkeypatch.setattr(substring_dedup, "STRETCH", 16)
+    got = {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in substring_dedup.remove_repeats(docs, group_bytes=500).collect()}
+    assert got == removed(rows)
+
+
+def test_suffix_levels_merge_geometrically(monkeypatch):
+    from rankengine.llm import substring_dedup
+
+    monkeypatch.setattr(substring_dedup, "STRETCH", 7)
     rng = np.random.default_rng(1)
-    levels, least = SuffixLevels(4), {}
+    data = rng.integers(97, 100, 1300).astype(np.uint8)
+    levels, least, most = substring_dedup.SuffixLevels(data, 6), {}, 0
     for k in range(40):
-        data = rng.integers(97, 100, 30).astype(np.uint8)
-        windows = levels.windows(data, np.array([0, 10]), np.array([10, 20]))
-        docs = rng.integers(0, 1000, len(windows))
-        levels.add(windows, docs)
-        for w, x in zip(windows.tolist(), docs.tolist()):
-            least[w] = min(least.get(w, 10**9), x)
-    keys = np.array(sorted(least), "S4")
-    assert levels.least(keys).tolist() == [least[k] for k in keys.tolist()]
-    assert len(levels.levels) <= 8 and all(a[2] > b[2] for a, b in zip(levels.levels, levels.levels[1:]))
+        places = rng.permutation(np.arange(30 * k, 30 * k + 30))
+        docs = np.sort(rng.integers(10 * k, 10 * k + 10, 30))
+        own = [data[p : p + 6].tobytes() for p in places.tolist()]
+        for w, d in zip(own, docs.tolist()):
+            least[w] = min(least.get(w, d), d)
+        assert levels.arrive(places, docs).tolist() == [least[w] for w in own]
+        most = max(most, len(levels.levels))
+        assert all(a[2] > b[2] for a, b in zip(levels.levels, levels.levels[1:]))
+    for level, of, _ in levels.levels:
+        windows = levels.windows(level).tolist()
+        assert windows == sorted(set(windows)) and of.tolist() == [least[w] for w in windows]
+    assert sum(len(x[0]) for x in levels.levels) == len(least) and most <= 8
 
 
 def test_top_k(spark):
