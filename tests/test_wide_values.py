@@ -14,7 +14,7 @@ from rankengine.dyadic import sketch as dyadic
 
 FOLDER = "/root/testdata/sf0.001"
 NAMES = ["blue_consistency", "blue_quantiles_value"]
-WITHOUT_SQL = []
+WITHOUT_SQL = ["errors_blue"]
 
 
 @pytest.fixture(scope="module")
