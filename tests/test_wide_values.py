@@ -14,7 +14,7 @@ from rankengine.dyadic import sketch as dyadic
 
 FOLDER = "/root/testdata/sf0.001"
 NAMES = ["blue_consistency", "blue_quantiles_value", "errors_min_value_05", "errors_min_value_1", "errors_signed_value_05", "errors_signed_value_1", "errors_tree_digest_value_05", "errors_tree_digest_value_1"]
-WITHOUT_SQL = ["errors_blue"]
+WITHOUT_SQL = ["errors_blue", "eta_sweep"]
 
 
 @pytest.fixture(scope="module")
