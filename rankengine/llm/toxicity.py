@@ -43,7 +43,7 @@ def _mix(h: np.ndarray) -> np.ndarray:
 
 
 #: Lengths of the character n-grams of a word with its borders.
-N_MIN, N_MAX = 3, 5
+N_MIN, N_MAX = 3, 6
 
 
 def word_features(words: list[str], buckets: int, n_min: int = N_MIN, n_max: int = N_MAX) -> tuple[np.ndarray, np.ndarray]:
@@ -134,22 +134,32 @@ class _Training:
         doc = np.repeat(np.arange(len(texts)), list(map(len, words)))
         word, n = np.concatenate(words), np.concatenate(times)
         total = np.bincount(doc, weights=n * _n_features(names)[word], minlength=len(texts))
-        # A word of one document would only serve to learn that one by heart.
-        known = np.bincount(word, minlength=len(names)) >= min_documents
+        # A feature of one document would only serve to learn that one by heart; a misspelling of one document still
+        # has features that others have. Words are numbered by those that keep any.
+        documents, parts = np.bincount(word, minlength=len(names)), []
+        seen = np.zeros(buckets)
+        for a in range(0, len(names), 1 << 16):
+            features, owners = word_features(names[a : a + (1 << 16)], buckets)
+            seen += np.bincount(features, weights=documents[a + owners], minlength=buckets)
+            parts.append((features.astype(np.int32), (a + owners).astype(np.int32)))
+        parts = [(f[k], o[k]) for f, o in parts for k in [seen[f] >= min_documents]]
+        self.features, self.owners = (np.concatenate(x) if parts else np.empty(0, np.int32) for x in (list(zip(*parts)) or ((), ())))
+        del parts
+        known = np.bincount(self.owners, minlength=len(names)) > 0
         number = np.cumsum(known) - 1
-        self.features, self.owners = word_features([w for w, k in zip(names, known.tolist()) if k], buckets)
+        self.owners = number[self.owners].astype(np.int32)
         order = np.argsort(self.owners, kind="stable")
-        self.features, self.owners = self.features[order].astype(np.int32), self.owners[order].astype(np.int32)
+        self.features, self.owners = self.features[order], self.owners[order]
         self.word_heads = np.searchsorted(self.owners, np.arange(int(known.sum())))
         self.by_feature = np.argsort(self.features, kind="stable")
         self.found, self.feature_heads = np.unique(self.features[self.by_feature], return_index=True)
         self.by_feature = self.owners[self.by_feature]
         kept = known[word]
-        self.word, self.doc = number[word[kept]], doc[kept]
+        self.word, self.doc = number[word[kept]].astype(np.int32), doc[kept].astype(np.int32)
         self.share = (GAIN * n[kept] / total[self.doc]).astype(np.float32)[:, None]
         # Documents without a known word aren't in `docs`; their mean is 0.
         self.docs, self.doc_heads = np.unique(self.doc, return_index=True)
-        self.by_word = np.argsort(self.word, kind="stable")
+        self.by_word = np.argsort(self.word, kind="stable").astype(np.int32)
         self.in_word_heads = np.searchsorted(self.word[self.by_word], np.arange(int(known.sum())))
         self.n = len(texts)
 
@@ -192,10 +202,11 @@ def best_cut(z: np.ndarray, y: np.ndarray) -> float:
     return float(z[order][best] + z[order][min(best + 1, len(z) - 1)]) / 2
 
 
-def train(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int = 4, rounds: int = 36, rate: float = 0.12, decay: float = 5e-4, balance: float = 0.7, min_documents: int = 2, calibrate: int = 5, seed: int = 13) -> SubwordSoftmax:
+def train(texts: list[str], labels: list[int], buckets: int = 1 << 20, dim: int = 4, rounds: int = 36, rate: float = 0.12, decay: float = 0.4, balance: float = 0.7, min_documents: int = 2, calibrate: int = 5, seed: int = 13) -> SubwordSoftmax:
     """Vectors and weights by slopes over all rows at once, with steps of its own for each vector.
 
-    `decay` pulls vectors to zero, so that what a few documents have stays small. Every
+    `decay` pulls vectors to zero, so that what a few documents have stays small; it is shared by the rows, as the
+    loss is, so that as many documents decide as much in a larger sample. Every
     `calibrate`-th row of either class doesn't train but sets the bias, so that a score of 0.5 is the cut with the
     best F measure there (with under two rows of a class all rows train and the bias stays).
     """
@@ -224,7 +235,7 @@ def train(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int
         logits = means @ weights.T + bias.T
         p = np.exp(logits - logits.max(axis=1, keepdims=True))
         slope = ((p / p.sum(axis=1, keepdims=True) - goal) * importance).astype(np.float32)
-        back = known.back(slope @ weights, vectors) + np.float32(decay) * vectors
+        back = known.back(slope @ weights, vectors) + np.float32(decay / len(rows)) * vectors
         now = rate * (1 - k / rounds)
         for step, values, own in zip(steps, (vectors, weights, bias), (back, slope.T @ means, slope.sum(axis=0)[:, None])):
             step.take(values, own, now)

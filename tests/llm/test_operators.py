@@ -386,6 +386,27 @@ def test_toxicity_of_odd_rows(spark):
     assert kept.columns == [*df.columns, "own"] and kept.count() == len(rows)
 
 
+def test_toxic_words_spelt_anew_in_each_text():
+    import random
+
+    from rankengine.llm.toxicity import Scorer, train
+
+    rng = random.Random(3)
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    plain = ["".join(rng.choice(["ra", "lo", "mi", "ten", "sed", "un"]) for _ in range(3)) for _ in range(150)]
+    texts, labels = [], []
+    for k in range(1200):
+        words = [rng.choice(plain) for _ in range(40)]
+        if k % 4 == 0:
+            words[5::12] = [rng.choice(["lorak", "mitug", "sedov"]) + "".join(rng.choice(letters) for _ in range(4)) for _ in words[5::12]]
+        texts.append(" ".join(words))
+        labels.append(int(k % 4 == 0))
+    model = train(texts[:800], labels[:800])
+    called = Scorer(model.shares(), model.offset).score(texts[800:]) >= 0.5
+    toxic = np.array(labels[800:]) == 1
+    assert called[toxic].mean() >= 0.9 and called[~toxic].mean() <= 0.05
+
+
 def test_held_out_recall_of_toxicity(spark):
     from rankengine.llm.toxicity import fit, score
 
