@@ -6,7 +6,7 @@ from test_queries import FOLDER, duck, plain  # noqa: F401
 import __spark_entry__ as entry
 from rankengine.sources import io
 
-NAMES = ["advice", "blue_example", "blue_toy_variance", "space_fixed_sizes", "synthetic_normal"]
+NAMES = ["advice", "blue_example", "blue_toy_variance", "space_fixed_sizes", "synthetic_normal", "synthetic_uniform"]
 
 
 @pytest.mark.parametrize("name", NAMES)
