@@ -121,61 +121,106 @@ def _n_features(words: list[str], n_min: int = N_MIN, n_max: int = N_MAX) -> np.
     return 1 + sum(np.maximum(sizes - n + 1, 0) for n in range(n_min, n_max + 1))
 
 
+#: Elements, and words, that training and scoring handle at a time; what they take for that long is a few MB.
+BLOCK, WORDS = 1 << 18, 1 << 14
+
+
+def _sum_segments(out: np.ndarray, at: np.ndarray | None, heads: np.ndarray, rows) -> None:
+    """Adds to out[at[k]] (without `at`: to out[k]) the sum of rows(heads[k], heads[k + 1]), in blocks of segments."""
+    a = 0
+    while a + 1 < len(heads):
+        b = max(a + 1, int(np.searchsorted(heads, heads[a] + BLOCK, "right")) - 1)
+        out[slice(a, b) if at is None else at[a:b]] += np.add.reduceat(rows(heads[a], heads[b]), heads[a:b] - heads[a], axis=0)
+        a = b
+
+
+def _heads(sizes: np.ndarray) -> np.ndarray:
+    """Where segments of these sizes begin, and where the last one ends."""
+    return np.concatenate(([0], np.cumsum(sizes, dtype=np.int64)))
+
+
 class _Training:
-    """Arrays of a training set: shares of words in documents, and features of words, each in both orders."""
+    """Arrays of a training set: shares of words in documents, and features of words, each in both orders.
+
+    Features are computed twice, so that only those that stay are ever held, in 8 bytes for both orders.
+    """
 
     def __init__(self, texts: list[str], buckets: int, min_documents: int):
         index, words, times = _Index(), [], []
         for t in texts:
             own, n = _counts(t)
-            words.append(np.fromiter(map(index.__getitem__, own), np.int64, len(own)))
+            words.append(np.fromiter(map(index.__getitem__, own), np.int32, len(own)))
             times.append(n)
-        names = index.pending
-        doc = np.repeat(np.arange(len(texts)), list(map(len, words)))
+        names, self.n = index.pending, len(texts)
+        index.clear()
+        doc = np.repeat(np.arange(len(texts), dtype=np.int32), list(map(len, words)))
         word, n = np.concatenate(words), np.concatenate(times)
-        total = np.bincount(doc, weights=n * _n_features(names)[word], minlength=len(texts))
+        sizes = _n_features(names)
+        del words, times
+        total = np.bincount(doc, weights=n * sizes[word], minlength=len(texts))
         # A feature of one document would only serve to learn that one by heart; a misspelling of one document still
         # has features that others have. Words are numbered by those that keep any.
-        documents, parts = np.bincount(word, minlength=len(names)), []
-        seen = np.zeros(buckets)
-        for a in range(0, len(names), 1 << 16):
-            features, owners = word_features(names[a : a + (1 << 16)], buckets)
+        documents, seen = np.bincount(word, minlength=len(names)), np.zeros(buckets)
+        for a in range(0, len(names), WORDS):
+            features, owners = word_features(names[a : a + WORDS], buckets)
             seen += np.bincount(features, weights=documents[a + owners], minlength=buckets)
-            parts.append((features.astype(np.int32), (a + owners).astype(np.int32)))
-        parts = [(f[k], o[k]) for f, o in parts for k in [seen[f] >= min_documents]]
-        self.features, self.owners = (np.concatenate(x) if parts else np.empty(0, np.int32) for x in (list(zip(*parts)) or ((), ())))
-        del parts
-        known = np.bincount(self.owners, minlength=len(names)) > 0
-        number = np.cumsum(known) - 1
-        self.owners = number[self.owners].astype(np.int32)
-        order = np.argsort(self.owners, kind="stable")
-        self.features, self.owners = self.features[order], self.owners[order]
-        self.word_heads = np.searchsorted(self.owners, np.arange(int(known.sum())))
-        self.by_feature = np.argsort(self.features, kind="stable")
-        self.found, self.feature_heads = np.unique(self.features[self.by_feature], return_index=True)
-        self.by_feature = self.owners[self.by_feature]
+        self.features, left, end = np.empty(int(sizes.sum()), np.int32), np.zeros(len(names), np.int64), 0
+        for a in range(0, len(names), WORDS):
+            features, owners = word_features(names[a : a + WORDS], buckets)
+            kept = seen[features] >= min_documents
+            features, owners = features[kept], owners[kept]
+            self.features[end : end + len(features)] = features[np.argsort(owners, kind="stable")]
+            end += len(features)
+            left[a : a + WORDS] = np.bincount(owners, minlength=len(left[a : a + WORDS]))
+        self.features = self.features[:end]
+        features = owners = kept = None
+        del names, index, documents, seen
+        release()
+        known = left > 0
+        number = (np.cumsum(known) - 1).astype(np.int32)
+        self.word_heads = _heads(left[known])
+        self._turn(buckets, end)
         kept = known[word]
-        self.word, self.doc = number[word[kept]].astype(np.int32), doc[kept].astype(np.int32)
+        self.word, self.doc = number[word[kept]], doc[kept]
         self.share = (GAIN * n[kept] / total[self.doc]).astype(np.float32)[:, None]
         # Documents without a known word aren't in `docs`; their mean is 0.
-        self.docs, self.doc_heads = np.unique(self.doc, return_index=True)
+        sizes = np.bincount(self.doc, minlength=self.n)
+        self.docs = np.nonzero(sizes)[0]
+        self.doc_heads = _heads(sizes[self.docs])
         self.by_word = np.argsort(self.word, kind="stable").astype(np.int32)
-        self.in_word_heads = np.searchsorted(self.word[self.by_word], np.arange(int(known.sum())))
-        self.n = len(texts)
+        self.in_word_heads = _heads(np.bincount(self.word, minlength=int(known.sum())))
+
+    def _turn(self, buckets: int, end: int) -> None:
+        """The words of each feature, by ranges of features that hold about four blocks."""
+        self.by_feature, found, sizes, at = np.empty(end, np.int32), [], [], 0
+        step = buckets // (end // (4 * BLOCK) + 1) + 1
+        for low in range(0, buckets, step):
+            where = np.nonzero((self.features >= low) & (self.features < low + step))[0]
+            both = (self.features[where].astype(np.int64) << 32) | (np.searchsorted(self.word_heads, where, "right") - 1)
+            both.sort()
+            self.by_feature[at : at + len(both)] = both & 0xFFFFFFFF
+            at += len(both)
+            values, counts = np.unique(both >> 32, return_counts=True)
+            found.append(values)
+            sizes.append(counts)
+        self.found, self.feature_heads = np.concatenate(found), _heads(np.concatenate(sizes))
+        # From here on features are numbered by those found.
+        number = np.zeros(buckets, np.int32)
+        number[self.found] = np.arange(len(self.found))
+        for a in range(0, end, BLOCK):
+            self.features[a : a + BLOCK] = number[self.features[a : a + BLOCK]]
 
     def means(self, vectors: np.ndarray) -> np.ndarray:
-        out = np.zeros((self.n, vectors.shape[1]), np.float32)
-        if len(self.word):
-            words = np.add.reduceat(vectors[self.features], self.word_heads, axis=0)
-            out[self.docs] = np.add.reduceat(words[self.word] * self.share, self.doc_heads, axis=0)
+        out, words = (np.zeros((n, vectors.shape[1]), np.float32) for n in (self.n, len(self.word_heads) - 1))
+        _sum_segments(words, None, self.word_heads, lambda a, b: vectors[self.features[a:b]])
+        _sum_segments(out, self.docs, self.doc_heads, lambda a, b: words[self.word[a:b]] * self.share[a:b])
         return out
 
-    def back(self, slope: np.ndarray, like: np.ndarray) -> np.ndarray:
-        """The slope of the loss for each vector, from that for each mean."""
-        out = np.zeros_like(like)
-        if len(self.word):
-            words = np.add.reduceat((slope[self.doc] * self.share)[self.by_word], self.in_word_heads, axis=0)
-            out[self.found] = np.add.reduceat(words[self.by_feature], self.feature_heads, axis=0)
+    def back(self, slope: np.ndarray, vectors: np.ndarray, decay: np.float32) -> np.ndarray:
+        """The slope of the loss for each vector, from that for each mean, and `decay` times the vector."""
+        out, words = decay * vectors, np.zeros((len(self.word_heads) - 1, vectors.shape[1]), np.float32)
+        _sum_segments(words, None, self.in_word_heads, lambda a, b: slope[self.doc[self.by_word[a:b]]] * self.share[self.by_word[a:b]])
+        _sum_segments(out, None, self.feature_heads, lambda a, b: words[self.by_feature[a:b]])
         return out
 
 
@@ -187,9 +232,11 @@ class _Steps:
 
     def take(self, values: np.ndarray, slope: np.ndarray, rate: float) -> None:
         self.t += 1
-        self.mean += 0.1 * (slope - self.mean)
-        self.square += 0.01 * ((slope * slope).sum(axis=-1, keepdims=True) - self.square)
-        values -= (rate / (1 - 0.9**self.t)) * self.mean / (np.sqrt(self.square / (1 - 0.99**self.t)) + 1e-9)
+        for a in range(0, len(values), BLOCK):
+            mean, square, own = (x[a : a + BLOCK] for x in (self.mean, self.square, slope))
+            mean += 0.1 * (own - mean)
+            square += 0.01 * ((own * own).sum(axis=-1, keepdims=True) - square)
+            values[a : a + BLOCK] -= (rate / (1 - 0.9**self.t)) * mean / (np.sqrt(square / (1 - 0.99**self.t)) + 1e-9)
 
 
 def best_cut(z: np.ndarray, y: np.ndarray) -> float:
@@ -222,8 +269,7 @@ def train(texts: list[str], labels: list[int], buckets: int = 1 << 20, dim: int
         aside[:] = False
     rows = np.nonzero(~aside)[0]
     known, y_train = _Training([texts[k] for k in rows], buckets, min_documents if len(rows) > 50 else 1), y[rows]
-    vectors = np.zeros((buckets, dim), np.float32)
-    vectors[known.found] = (rng.random((len(known.found), dim), np.float32) - 0.5) / dim
+    vectors = (rng.random((len(known.found), dim), np.float32) - 0.5) / dim  # the others stay zero
     weights, bias = (rng.random((2, dim), np.float32) - 0.5), np.zeros((2, 1), np.float32)
     # Class weights between none (balance 0) and equal shares of the loss (balance 1).
     prior = float(y_train.mean())
@@ -235,12 +281,14 @@ def train(texts: list[str], labels: list[int], buckets: int = 1 << 20, dim: int
         logits = means @ weights.T + bias.T
         p = np.exp(logits - logits.max(axis=1, keepdims=True))
         slope = ((p / p.sum(axis=1, keepdims=True) - goal) * importance).astype(np.float32)
-        back = known.back(slope @ weights, vectors) + np.float32(decay / len(rows)) * vectors
+        back = known.back(slope @ weights, vectors, np.float32(decay / len(rows)))
         now = rate * (1 - k / rounds)
         for step, values, own in zip(steps, (vectors, weights, bias), (back, slope.T @ means, slope.sum(axis=0)[:, None])):
             step.take(values, own, now)
-    del known
-    model = SubwordSoftmax(vectors, weights.astype(np.float64), bias.ravel().astype(np.float64))
+    everything = np.zeros((buckets, dim), np.float32)
+    everything[known.found] = vectors
+    del known, steps, back
+    model = SubwordSoftmax(everything, weights.astype(np.float64), bias.ravel().astype(np.float64))
     if aside.any():
         rows = np.nonzero(aside)[0]
         z = Scorer(model.shares(), model.offset).logits([texts[k] for k in rows])
@@ -292,9 +340,13 @@ class Scorer:
 
     def _learn(self) -> None:
         new, self.index.pending = self.index.pending, []
-        features, owners = word_features(new, len(self.shares))
-        self.sum = np.concatenate((self.sum, np.bincount(owners, weights=self.shares[features], minlength=len(new))))
-        self.n = np.concatenate((self.n, np.bincount(owners, minlength=len(new))))
+        sums, sizes = [self.sum], [self.n]
+        for a in range(0, len(new), WORDS):
+            part = new[a : a + WORDS]
+            features, owners = word_features(part, len(self.shares))
+            sums.append(np.bincount(owners, weights=self.shares[features], minlength=len(part)))
+            sizes.append(np.bincount(owners, minlength=len(part)))
+        self.sum, self.n = np.concatenate(sums), np.concatenate(sizes)
 
     def logits(self, texts: list[str]) -> np.ndarray:
         if len(self.index) > self.max_words:

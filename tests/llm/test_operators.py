@@ -407,6 +407,26 @@ def test_toxic_words_spelt_anew_in_each_text():
     assert called[toxic].mean() >= 0.9 and called[~toxic].mean() <= 0.05
 
 
+def test_toxicity_trains_in_little_memory(monkeypatch):
+    import tracemalloc
+
+    from rankengine.llm import toxicity
+
+    r = random.Random(5)
+    texts = [" ".join("".join(r.choices("abcdefgh", k=r.randint(6, 12))) for _ in range(150)) for _ in range(300)]
+    n = sum(toxicity._n_features(toxicity.words_of(t)).sum() for t in texts)
+    tracemalloc.start()
+    model = toxicity.train(texts, [k % 2 for k in range(300)], buckets=1 << 18, rounds=2)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 30_000_000 + 16 * n
+    # The size of the blocks changes nothing.
+    monkeypatch.setattr(toxicity, "BLOCK", 1000)
+    monkeypatch.setattr(toxicity, "WORDS", 70)
+    again = toxicity.train(texts, [k % 2 for k in range(300)], buckets=1 << 18, rounds=2)
+    assert np.array_equal(model.vectors, again.vectors) and np.array_equal(model.bias, again.bias)
+
+
 def test_held_out_recall_of_toxicity(spark):
     from rankengine.llm.toxicity import fit, score
 
