@@ -124,6 +124,16 @@ def release() -> None:
         pass
 
 
+def tidy(spark: SparkSession) -> None:
+    """Collect the driver's garbage, in Python and in its JVM.
+
+    A JVM with room left keeps plans of finished jobs, and with them the broadcasts and shuffles
+    that nothing uses any more, here and on the executors.
+    """
+    release()
+    spark.sparkContext._jvm.java.lang.System.gc()
+
+
 def releasing(kernel):
     """A kernel over batches that gives its memory back at its end."""
     def run(batches):

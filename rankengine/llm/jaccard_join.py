@@ -34,7 +34,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import join_facts, materialize, pack, release, releasing, shuffle_partitions, text_or_empty, unpack
+from .common import join_facts, materialize, pack, release, releasing, shuffle_partitions, text_or_empty, unpack, tidy
 from .components import components
 from .hashing import mix, set_print, shingle_sets
 
@@ -372,6 +372,7 @@ def find_links(lists: DataFrame, sets: DataFrame, percent: int, rounds: int = 3)
     n = lists.count()
     found: list[DataFrame] = []
     for seed in range(rounds):
+        tidy(sets.sparkSession)
         # One join tells both which pairs to compare and what stays of the lists.
         met = join_facts(lists, _pivots(lists, seed), "key", n).where("id <> p.id")
         met = materialize(met.select("key", *SET, *(F.col(f"p.{c}").alias(f"p_{c}") for c in SET)), "met", n)
@@ -390,6 +391,7 @@ def find_links(lists: DataFrame, sets: DataFrame, percent: int, rounds: int = 3)
         n = lists.count()
         if not n:
             return _union(found).where(_linked(percent)).select("a", "b")
+    tidy(sets.sparkSession)
     pairs = materialize(_without(_remaining(lists, sets, found, percent), found), "pairs")
     found.append(materialize(_verify(pairs, sets, percent), "compared"))
     return _union(found).where(_linked(percent)).select("a", "b")
@@ -494,6 +496,7 @@ def near_duplicates(df: DataFrame, percent: int = 75, shingle: int = 5, id_colum
     sets = materialize(sets, "sets")
     lists = _candidate_lists(sets, percent)
     links = find_links(lists, sets, percent)
+    tidy(spark)
     label = components(links, links.count()).select(F.col("id").alias("class"), "label")
     named = members.join(classes, ["p", "q", "size"], "left").join(label, "class", "left")
     out = named.select(F.col("id").alias("doc_id"), F.col("size").cast("long").alias("n_shingles"), F.coalesce("label", "class", "id").alias("component_id"))

@@ -35,3 +35,20 @@ def test_run_equals_its_stages(spark):
 
     pieces = corpus_pipeline.run(spark, "/root/testdata/sf0.001")
     assert pieces.count() > 0 and pieces.groupBy("sequence_id").sum("length").where("`sum(length)` > 4096").isEmpty()
+
+
+def test_each_stage_first_collects_the_drivers_garbage(spark, monkeypatch):
+    import corpus_pipeline
+    from rankengine.llm import common
+
+    class Called(Exception):
+        pass
+
+    def called(_):
+        raise Called
+
+    common.tidy(spark)
+    monkeypatch.setattr(corpus_pipeline, "tidy", called)
+    for _, stage in corpus_pipeline.STAGES:
+        with pytest.raises(Called):
+            stage(spark, None, "")
