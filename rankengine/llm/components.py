@@ -1,9 +1,10 @@
 """Connected components of links between ids, by label propagation with shortcuts.
 
 Every round gives each id the smallest label among its neighbours' and then jumps to the
-label's own label, so the rounds follow the logarithm of the longest chain. Each round is
-written to the shared folder; only the number of changed labels comes to the driver. Ids with
-very many links and labels of very many ids are joined by broadcast, so no task gets them whole.
+label's own label, so the rounds follow the logarithm of the longest chain. Each round first
+collects the driver's garbage and is written to the shared folder; only the number of changed
+labels comes to the driver. Ids with very many links and labels of very many ids are joined by
+broadcast, so no task gets them whole.
 """
 
 from __future__ import annotations
@@ -11,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import HOT_ROWS, join_facts, materialize
+from .common import HOT_ROWS, join_facts, materialize, tidy
 
 
 def components(links: DataFrame, rows: int | None = None, max_rounds: int = 60) -> DataFrame:
@@ -24,6 +25,7 @@ def components(links: DataFrame, rows: int | None = None, max_rounds: int = 60)
     labels = materialize(both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("label")).withColumnRenamed("a", "id"), "labels", rows)
     n = 2 * rows if rows is not None else both.count()
     for _ in range(max_rounds):
+        tidy(links.sparkSession)
         near = join_facts(both, labels.select(F.col("id").alias("b"), F.col("label").alias("other")), "b", n).groupBy("a").agg(F.min("other").alias("other"))
         lower = labels.join(near, labels["id"] == near["a"]).select("id", F.col("label").alias("old"), F.least("label", "other").alias("label"))
         # The id that gives its name to a label may itself have a smaller one by now.
