@@ -7,6 +7,7 @@ import gc
 import uuid
 
 import numpy as np
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -125,13 +126,40 @@ def release() -> None:
 
 
 def tidy(spark: SparkSession) -> None:
-    """Collect the driver's garbage, in Python and in its JVM.
+    """Collect the driver's garbage, in Python and in its JVM, and give freed memory back to the system.
 
     A JVM with room left keeps plans of finished jobs, and with them the broadcasts and shuffles
     that nothing uses any more, here and on the executors.
     """
     release()
     spark.sparkContext._jvm.java.lang.System.gc()
+    trim(spark)
+
+
+def trim(spark: SparkSession) -> None:
+    """Give the system back what the driver's JVM freed outside its heap.
+
+    There its compilers and codecs allocate, and the C library keeps what they free: some
+    hundred jobs leave hundreds of MB. A JVM without the command keeps them.
+    """
+    jvm, new_array = spark.sparkContext._jvm, spark.sparkContext._gateway.new_array
+
+    def array(kind, *values):
+        out = new_array(kind, len(values))
+        for k, x in enumerate(values):
+            out[k] = x
+        return out
+
+    command = jvm.javax.management.ObjectName("com.sun.management:type=DiagnosticCommand")
+    server = jvm.java.lang.management.ManagementFactory.getPlatformMBeanServer()
+    # The server's class isn't public, so the method comes from its interface.
+    named = jvm.java.lang.Class.forName
+    kinds = array(jvm.java.lang.Class, command.getClass(), *map(named, ("java.lang.String", "[Ljava.lang.Object;", "[Ljava.lang.String;")))
+    invoke = named("javax.management.MBeanServer").getMethod("invoke", kinds)
+    try:
+        invoke.invoke(server, array(jvm.java.lang.Object, command, "systemTrimNativeHeap", None, None))
+    except Py4JJavaError:  # an older JVM, or another vendor's
+        pass
 
 
 def releasing(kernel):

@@ -52,3 +52,38 @@ def test_each_stage_first_collects_the_drivers_garbage(spark, monkeypatch):
     for _, stage in corpus_pipeline.STAGES:
         with pytest.raises(Called):
             stage(spark, None, "")
+
+
+def test_tidy_gives_freed_native_memory_back(spark):
+    from pathlib import Path
+
+    from rankengine.llm import common
+
+    jvm = spark.sparkContext._jvm
+    status = Path(f"/proc/{jvm.java.lang.ProcessHandle.current().pid()}/status")
+    if not status.exists():
+        pytest.skip("memory of a process can't be read here")
+
+    def held():
+        return int(re.search(r"RssAnon:\s+(\d+)", status.read_text())[1]) // 1024
+
+    def collected():
+        for _ in range(2):
+            jvm.java.lang.System.gc()
+        return held()
+
+    memory = jvm.org.apache.spark.unsafe.Platform
+    blocks = [memory.allocateMemory(100_000) for _ in range(1500)]
+    try:
+        for b in blocks:
+            memory.setMemory(b, 1, 100_000)
+        # One in fifty stays, so that the C library can't give the others back by itself.
+        for b in [b for k, b in enumerate(blocks) if k % 50]:
+            memory.freeMemory(b)
+        blocks = blocks[::50]
+        before = collected()
+        common.tidy(spark)
+        assert held() < before - 80
+    finally:
+        for b in blocks:
+            memory.freeMemory(b)
