@@ -39,6 +39,18 @@ def test_entry(spark):
     assert entry.entry(spark).where("not within_eps").count() == 0
 
 
+def test_entry_as_the_first_query_of_a_session(duck):
+    import json
+    import subprocess
+    import sys
+
+    code = "import json; from pyspark.sql import SparkSession as S; import __spark_entry__ as e; s = S.builder.master('local[2]').config('spark.ui.enabled', 'false').getOrCreate(); print('rows', json.dumps(sorted([r.phi, r.exact, r.within_eps] for r in e.entry(s).collect())))"
+    said = subprocess.run([sys.executable, "-c", code], check=True, cwd=os.path.dirname(entry.__file__), capture_output=True, text=True).stdout
+    got = json.loads(next(x for x in said.split("\n") if x.startswith("rows "))[5:])
+    want = sorted(duck.execute(f"select phi, exact, within_eps from ({entry.oracle_sql()['band_batch_price']})").fetchall())
+    assert [tuple(map(plain, r)) for r in got] == [tuple(map(plain, r)) for r in want] and len(got) == 99
+
+
 def test_library_stands_without_the_training_data_operators():
     import subprocess
     import sys
